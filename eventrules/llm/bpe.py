@@ -15,7 +15,7 @@ from __future__ import annotations
 import hashlib
 import json
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -231,6 +231,35 @@ def encoder(path: str) -> BacktrackingBpe:
     return BacktrackingBpe(path)
 
 
+#: Texts beyond this many characters go to the backtracking encoder, which needs no stack.
+_LIBRARY_CHARS = 200_000
+
+
+@lru_cache(maxsize=2)
+def ids_of(path: str | None = None) -> Callable[[str], bytes]:
+    """Text -> packed ids for consumers that only want the ids: the public 50k vocabulary by its rank
+    file and the tiktoken library (the same ids, in less time), any other by ``encoder``."""
+    if path is not None:
+        return encoder(path).encode_text
+    import base64
+
+    from eventrules import _tokenizer_assets
+    import tiktoken
+
+    with open(_tokenizer_assets.path("byte_bpe_50k.tiktoken"), "rb") as f:
+        ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, f)}
+    plain = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+    with open(tokenizer_path(), encoding="utf-8") as f:
+        special = [t["content"] for t in json.load(f)["added_tokens"]]
+
+    def run(text: str) -> bytes:
+        if len(text) > _LIBRARY_CHARS or any(s in text for s in special):
+            return encoder(tokenizer_path()).encode_text(text)
+        return np.array(plain(text), dtype="<u4").tobytes()
+
+    return run
+
+
 def texts_of(column: pa.Array) -> list[str]:
     return [t or "" for t in column.to_pylist()]
 

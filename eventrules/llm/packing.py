@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from eventrules.llm.bpe import encoder, texts_of, tokenizer_path
+from eventrules.llm.bpe import ids_of, texts_of
 from eventrules.llm.common import bounded_batches, documents
 
 WINDOW = 1024
@@ -119,7 +119,7 @@ def pack(docs: DataFrame, *, window: int = WINDOW, tiers: tuple[int, ...] = TIER
     schema = f"doc_id {kind}, " + ", ".join(f"{n} long" for n in names[1:9]) + ", ids array<int>" * with_ids
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe = encoder(tokenizer or tokenizer_path())
+        ids = ids_of(tokenizer)
         packer = _Packer(TaskContext.get().partitionId(), window, tiers, pool, step_tokens, with_ids)
         key_type: pa.DataType = pa.int64()
 
@@ -132,7 +132,7 @@ def pack(docs: DataFrame, *, window: int = WINDOW, tiers: tuple[int, ...] = TIER
         for batch in batches:
             key_type = batch.column(0).type
             for doc_id, text in zip(batch.column(0).to_pylist(), texts_of(batch.column(1)), strict=True):
-                packer.add(doc_id, bpe.encode_text(text) + _SEPARATOR)
+                packer.add(doc_id, ids(text) + _SEPARATOR)
             yield taken()
         packer.finish()
         if packer.rows:
