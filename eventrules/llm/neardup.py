@@ -6,10 +6,11 @@
 2. The signature is cut into trees.  A tree orders the representatives by its part of the
    signature; those that share its first ``least_depth`` values are one *region* of neighbours by
    common prefix.
-3. First the members of a region are compared with its most central member, which binds groups of
-   near copies with a linear number of comparisons.  Then members that this left in another
-   component than most of the region are compared with the others; a region where that would be
-   many pairs is split by the next signature value, and so on down the tree.
+3. First the members of a region are compared with a few central members, which binds groups of
+   near copies with a linear number of comparisons.  Then members that this left in different
+   components are compared.  Against a large component a document is compared in blocks with all
+   its members, and only links come out.  Between small ones candidates are pairs of a region; a
+   region where that would be many is split by the next signature value, and so on down the tree.
 4. Candidates are confirmed on their full sets, and links are contracted to components.
 """
 
@@ -31,14 +32,20 @@ from eventrules.llm.wordhash import column_words, mix, shingles
 @dataclass(frozen=True)
 class Forest:
     """``percent``: a link needs 100 * common >= percent * union.  ``trees`` orders of ``depth``
-    values; regions begin at ``least_depth``; ``crowd``: pairs beyond which a region is split."""
+    values; regions begin at ``least_depth``; ``crowd``: pairs beyond which a region is split;
+    ``hubs``: central members of a region with which the others are compared first;
+    ``small``: members up to which a component is compared pair by pair, beyond that in blocks of
+    ``block_bytes``."""
 
     size: int = 5
     percent: int = 85
     trees: int = 16
     depth: int = 8
     least_depth: int = 4
-    crowd: int = 20_000
+    crowd: int = 500
+    hubs: int = 4
+    small: int = 16
+    block_bytes: int = 1 << 20
     seed: int = 7
 
     @property
@@ -141,6 +148,41 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.select("a", "b").join(one, "a").join(two, "b").select("a", "b", "x", "y").mapInArrow(run, pairs.select("a", "b").schema)
 
 
+def _against_large(frontier: DataFrame, key: str, sets: DataFrame, forest: Forest) -> DataFrame:
+    """Links (a, b) between members of large components and the other documents that share a region
+    with them.  ``frontier``: ``key``, rep, component, size."""
+    large = frontier.where(F.col("size") > forest.small).select(key, F.col("component").alias("target"), F.col("size").alias("target_size")).distinct()
+    smaller = (F.col("size") < F.col("target_size")) | ((F.col("size") == F.col("target_size")) & (F.col("component") < F.col("target")))
+    asked = frontier.join(large, key).where((F.col("component") != F.col("target")) & smaller).select("target", "rep").distinct()
+    asked = materialize(asked, "asked")
+    members = frontier.where(F.col("size") > forest.small).select(F.col("component").alias("target"), "rep").distinct().join(asked.select("target").distinct(), "target", "left_semi")
+
+    def blocks(rows: DataFrame, name: str) -> DataFrame:
+        """(target, name): arrays of (rep, set) of about ``block_bytes`` each."""
+        full = rows.join(sets.select(F.col("doc_id").alias("rep"), "shingle_set"), "rep")
+        count = full.groupBy("target").agg((F.sum(F.length("shingle_set") + 32) / forest.block_bytes + 1).cast("int").alias("blocks"))
+        dealt = full.join(count, "target").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")))
+        return dealt.groupBy("target", "block").agg(F.collect_list("rep").alias(f"{name}_reps"), F.collect_list("shingle_set").alias(f"{name}_sets")).drop("block")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found_a, found_b = [], []
+            for _, xs, x_sets, ys, y_sets in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                parts = [np.frombuffer(s, np.uint64) for s in x_sets]
+                sizes = np.array([len(p) for p in parts])
+                starts, all_x = np.concatenate([[0], np.cumsum(sizes)[:-1]]), np.concatenate(parts)
+                for y, y_set in zip(ys, y_sets, strict=True):
+                    values = np.frombuffer(y_set, np.uint64)
+                    at = np.minimum(np.searchsorted(values, all_x), len(values) - 1)
+                    common = np.add.reduceat((values[at] == all_x).astype(np.int64), starts)
+                    for i in np.flatnonzero(100 * common >= forest.percent * (sizes + len(values) - common)):
+                        found_a.append(min(xs[i], y))
+                        found_b.append(max(xs[i], y))
+            yield pa.RecordBatch.from_arrays([pa.array(found_a, pa.int64()), pa.array(found_b, pa.int64())], names=["a", "b"])
+
+    return blocks(asked, "asked").join(blocks(members, "member"), "target").mapInArrow(run, "a long, b long").distinct()
+
+
 def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept, class_id.
 
@@ -161,7 +203,9 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     ).select("rep", "k.*")
     shared = rows.groupBy(depths[0]).agg(F.count("*").alias("n")).where("n > 1")
     regions = materialize(rows.join(shared, depths[0]), "regions")
-    central = regions.groupBy("rep").agg(F.sum("n").alias("weight"))
+    # central: shares long prefixes with many; a copy that is merely lucky at the short ones is not
+    deep = regions.groupBy(depths[-1]).agg(F.count("*").alias("m"))
+    central = regions.join(deep, depths[-1]).groupBy("rep").agg(F.sum("m").alias("deep"), F.sum("n").alias("wide")).select("rep", F.struct("deep", "wide").alias("weight"))
     candidates = materialize(central, "candidates")
     needed = candidates.select(F.col("rep").alias("doc_id"))
     signatures = made.join(broadcast_if_small(needed), "doc_id", "left_semi").dropDuplicates(["doc_id"]).select("doc_id", "signature")
@@ -170,13 +214,20 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     signatures = materialize(signatures, "signatures")
 
     weighed = regions.join(candidates, "rep")
-    hubs = weighed.groupBy(depths[0]).agg(F.max(F.struct("weight", (-F.col("rep")).alias("minus"))).alias("hub")).select(depths[0], (-F.col("hub.minus")).alias("hub"))
+    # the best of each share of a region, so that several central members are tried
+    share = F.pmod(F.xxhash64("rep"), F.lit(forest.hubs))
+    hubs = weighed.groupBy(depths[0], share.alias("share")).agg(F.max(F.struct("weight", (-F.col("rep")).alias("minus"))).alias("hub")).select(depths[0], (-F.col("hub.minus")).alias("hub"))
     pairs = regions.join(hubs, depths[0]).where("rep <> hub").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b")).distinct()
     links = materialize(_confirmed(_alike(pairs, signatures, forest.floor()), sets, forest.percent), "confirmed")
 
     # what the hubs left apart
     label = components(links)
-    frontier = regions.drop("n").join(label.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    sizes = label.groupBy("component").agg(F.count("*").alias("size"))
+    label = label.join(sizes, "component").withColumnRenamed("node", "rep")
+    frontier = regions.drop("n").join(label, "rep", "left").withColumn("component", F.coalesce("component", "rep")).withColumn("size", F.coalesce("size", F.lit(1)))
+    frontier = materialize(frontier, "frontier")
+    links = links.unionByName(materialize(_against_large(frontier, depths[0], sets, forest), "block-links"))
+    frontier = frontier.where(F.col("size") <= forest.small).drop("size")
     emitted = None
     for at, key in enumerate(depths):
         frontier = materialize(frontier, "frontier")
