@@ -6,7 +6,7 @@ into edits + 1 segments: whichever line is near must hold one of them unchanged,
 place.  Segment keys and the keys of the substrings where a segment of a line of each possible
 length may lie meet in one aggregation, which leaves the few keys that join different lines.  There,
 lines are first tried against the earliest line under their key, then those still unresolved
-against the rest.  A pair is decided by a bit-parallel automaton over the 2 * edits + 1 diagonals,
+against the rest, where crowded keys are first refined by segments of what is left of the lines.  A pair is decided by a bit-parallel automaton over the 2 * edits + 1 diagonals,
 after the common head and tail have been cut off.
 """
 
@@ -14,12 +14,15 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from eventrules.llm.common import broadcast_if_small, documents, materialize
 
 _BLANKS = r" \t\n\u000b\f\r"
+_PROBE_STEPS = 12  # characters after which a hopeless pair is given up
+CROWD = 400  # pairs under one key beyond which the key is refined
+LEVELS = 3
 
 
 @dataclass(frozen=True)
@@ -30,28 +33,28 @@ class LineRule:
     least: int = 24
 
 
-def _length_of(i: int, m: int, length: str) -> str:
-    return f"cast({length} div {m} as int) + if({i} >= {m} - {length} % {m}, 1, 0)"
+def _combinations(rule: LineRule, probe: bool) -> str:
+    """SQL: array<struct<i, shorter, shift, probe>> of a line's segments, or of the substrings where a
+    segment of a line of each possible length may lie.  A match shifts a segment by at most the
+    edits to its left, and leaves at most the edits to its right for the difference in length."""
+    k, rows = rule.edits, []
+    for i in range(k + 1):
+        if not probe:
+            rows.append((i, 0, 0))
+        else:
+            rows += [(i, d, s) for d in range(k + 1) for s in range(max(-i, d - (k - i)), min(i, d + (k - i)) + 1)]
+    return ", ".join(f"named_struct('i', {i}, 'shorter', {d}, 'shift', {s}, 'probe', {str(probe).lower()})" for i, d, s in rows)
 
 
-def _start_of(i: int, m: int, length: str) -> str:
-    return f"{i} * cast({length} div {m} as int) + greatest(0, {i} - ({m} - {length} % {m}))"
-
-
-def segment_keys(rule: LineRule, line: str = "line") -> str:
-    """SQL: array<struct<key, probe>> of a line's segment and substring keys."""
-    m, parts = rule.edits + 1, []
-    for i in range(m):
-        parts.append(f"named_struct('key', xxhash64({i}, n, substring({line}, {_start_of(i, m, 'n')} + 1, {_length_of(i, m, 'n')})), 'probe', false)")
-    for shorter in range(rule.edits + 1):
-        length = f"(n - {shorter})"
-        for i in range(m):
-            # a match shifts a segment by at most the edits to its left, and leaves at most the
-            # edits to its right for the difference in length
-            for shift in range(max(-i, shorter - (rule.edits - i)), min(i, shorter + (rule.edits - i)) + 1):
-                start, size = f"({_start_of(i, m, length)} + {shift})", _length_of(i, m, length)
-                parts.append(f"if({length} >= {rule.least} and {start} >= 0 and {start} + {size} <= n, named_struct('key', xxhash64({i}, {length}, substring({line}, {start} + 1, {size})), 'probe', true), null)")
-    return f"filter(array({', '.join(parts)}), x -> x is not null)"
+def _keyed(rows: DataFrame, rule: LineRule, least: int, *carry: str | Column) -> DataFrame:
+    """Explodes ``rows`` (u: code points of four bytes each, n: their number, c: a combination) to
+    ``carry``, probe, key, start, size."""
+    m = rule.edits + 1
+    cut = rows.select(*carry, "u", "n", F.col("c.i").alias("i"), F.col("c.shift").alias("shift"), F.col("c.probe").alias("probe"), (F.col("n") - F.col("c.shorter")).alias("length"))
+    cut = cut.where(F.col("length") >= least).withColumn("each", F.expr(f"cast(length div {m} as int)")).withColumn("longer", F.expr(f"{m} - length % {m}"))
+    cut = cut.withColumn("start", F.expr("i * each + greatest(0, i - longer) + shift")).withColumn("size", F.expr("each + if(i >= longer, 1, 0)"))
+    cut = cut.where("start >= 0 and start + size <= n")
+    return cut.select(*carry, "probe", F.expr("xxhash64(i, length, substring(u, 4 * start + 1, 4 * size))").alias("key"), "start", "size")
 
 
 def within_edits(a: str, b: str, edits: int) -> str:
@@ -68,8 +71,10 @@ def within_edits(a: str, b: str, edits: int) -> str:
     for e in range(1, k + 1):
         new.append(f"(((s.r{e} & x) | s.r{e - 1} | shiftright(s.r{e - 1}, 1) | shiftleft({new[-1]}, 1)) & {full})")
     step = bound(match, "x", "named_struct(" + ", ".join(f"'r{e}', {v}" for e, v in enumerate(new)) + ")")
-    run = f"aggregate(sequence(1, length(r.b)), named_struct({first}), (s, j) -> {step}, s -> s.r{k})"
-    decide = f"if(length(r.b) = 0 or length(r.a) = 0, greatest(length(r.a), length(r.b)) <= {k}, (shiftright({run}, length(r.a) - length(r.b) + {k}) & 1) = 1)"
+    run = lambda upto: f"aggregate(sequence(1, {upto}), named_struct({first}), (s, j) -> {step}, s -> s.r{k})"
+    # an automaton without a state after the first characters never gets one again
+    whole = f"(shiftright({run('length(r.b)')}, length(r.a) - length(r.b) + {k}) & 1) = 1"
+    decide = f"if(length(r.b) = 0 or length(r.a) = 0, greatest(length(r.a), length(r.b)) <= {k}, if(length(r.b) > {_PROBE_STEPS} and {run(_PROBE_STEPS)} = 0, false, {whole}))"
     no_tail = bound(tail, "h", "named_struct('a', substring(q.a, 1, length(q.a) - h), 'b', substring(q.b, 1, length(q.b) - h))")
     no_head = bound(head, "h", "named_struct('a', substring(q.a, h + 1), 'b', substring(q.b, h + 1))")
     cut = bound(f"named_struct('a', {a}, 'b', {b})", "q", bound(no_head, "q", bound(no_tail, "r", decide)))
@@ -86,27 +91,56 @@ def _lines(docs: DataFrame, rule: LineRule) -> DataFrame:
 
 def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
     """k1, k2 of the lines that have an earlier different line within the edits."""
-    keyed = lines.select("ord", "k1", "k2", F.explode(F.expr(segment_keys(rule))).alias("s")).select("ord", "k1", "k2", "s.key", "s.probe")
-    met = keyed.groupBy("key").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi"), F.min("probe").alias("some"), F.max("probe").alias("all"))
-    keys = materialize(met.where("lo < hi and some <> all").select("key"), "segment-keys")
-    cand = keyed.join(broadcast_if_small(keys), "key").groupBy("key", "probe", "k1", "k2").agg(F.min("ord").alias("ord"))
-    cand = materialize(cand, "segment-lines")
+    coded = lines.select("ord", "k1", "k2", "n", F.encode("line", "UTF-32").alias("u"))
+    both = f"array({_combinations(rule, False)}, {_combinations(rule, True)})"
+    keyed = _keyed(coded.withColumn("c", F.explode(F.expr(both))), rule, rule.least, "ord", "k1", "k2")
+    met = keyed.groupBy("key").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi"), F.bit_or(F.when(F.col("probe"), 2).otherwise(1)).alias("sides"))
+    keys = materialize(met.where("lo < hi and sides = 3").select("key"), "segment-keys")
+    cand = materialize(keyed.join(broadcast_if_small(keys), "key").groupBy("key", "probe", "k1", "k2", "start", "size").agg(F.min("ord").alias("ord")), "segment-lines")
     wanted = cand.select("k1", "k2").distinct()
     texts = materialize(lines.select("k1", "k2", "line").join(broadcast_if_small(wanted), ["k1", "k2"], "left_semi").dropDuplicates(["k1", "k2"]), "segment-texts")
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         """Of pairs (k1, k2, e1, e2) the later lines that are near their earlier one."""
         early = texts.select(F.col("k1").alias("e1"), F.col("k2").alias("e2"), F.col("line").alias("early"))
-        both = pairs.join(texts, ["k1", "k2"]).join(early, ["e1", "e2"])
-        return both.where(F.expr(within_edits("line", "early", rule.edits))).select("k1", "k2").distinct()
+        met = pairs.join(texts, ["k1", "k2"]).join(early, ["e1", "e2"])
+        return met.where(F.expr(within_edits("line", "early", rule.edits))).select("k1", "k2").distinct()
 
+    # first against the earliest line under each key
     heads = cand.groupBy("key", "probe").agg(F.min(F.struct("ord", "k1", "k2")).alias("head")).select("key", (~F.col("probe")).alias("probe"), F.col("head.ord").alias("early_ord"), F.col("head.k1").alias("e1"), F.col("head.k2").alias("e2"))
-    tried = cand.join(heads, ["key", "probe"]).where("early_ord < ord and not (k1 = e1 and k2 = e2)")
-    near = materialize(confirmed(tried.select("k1", "k2", "e1", "e2").distinct()), "near-lines")
-    open_rows = tried.join(broadcast_if_small(near), ["k1", "k2"], "left_anti").select("key", "probe", "k1", "k2", "ord", F.col("e1").alias("h1"), F.col("e2").alias("h2"))
-    others = cand.select("key", (~F.col("probe")).alias("probe"), F.col("k1").alias("e1"), F.col("k2").alias("e2"), F.col("ord").alias("early_ord"))
-    rest = open_rows.join(others, ["key", "probe"]).where("early_ord < ord and not (e1 = h1 and e2 = h2) and not (k1 = e1 and k2 = e2)")
-    return near.unionByName(confirmed(rest.select("k1", "k2", "e1", "e2").distinct())).distinct()
+    tried = cand.join(heads, ["key", "probe"]).where("early_ord < ord and not (k1 = e1 and k2 = e2)").select("k1", "k2", "e1", "e2").distinct()
+    tried = materialize(tried, "head-pairs")
+    near = materialize(confirmed(tried), "near-lines")
+
+    # the rest, with keys under which many lines meet refined by segments of what their common
+    # segment leaves of the lines
+    opened = wanted.join(broadcast_if_small(near), ["k1", "k2"], "left_anti").withColumn("open", F.lit(True))
+    rows = cand.join(broadcast_if_small(opened), ["k1", "k2"], "left").withColumn("open", F.coalesce("open", F.lit(False)))
+    pairs = None
+    for level in range(LEVELS):
+        rows = materialize(rows, "segment-level")
+        stats = rows.groupBy("key").agg(F.count_if(~F.col("probe")).alias("cut"), F.count_if("probe").alias("probed"), F.count_if("open").alias("n_open"), F.min("k1").alias("lo"), F.max("k1").alias("hi")).where("cut > 0 and probed > 0 and n_open > 0 and lo < hi").select("key", (F.col("cut") * F.col("probed")).alias("cost"))
+        live = rows.join(stats, "key")
+        last = level == LEVELS - 1
+        few = live if last else live.where(F.col("cost") <= CROWD)
+        side = lambda probe, mark: few.where(F.col("probe") == probe).select("key", *[F.col(c).alias(f"{c}_{mark}") for c in ("k1", "k2", "ord", "open")])  # noqa: B023, E731
+        met = side(False, "a").join(side(True, "b"), "key").where("not (k1_a = k1_b and k2_a = k2_b) and if(ord_a < ord_b, open_b, open_a)")
+        pick = lambda late, name: F.when(F.col("ord_a") < F.col("ord_b"), F.col(f"{name}_{'b' if late else 'a'}")).otherwise(F.col(f"{name}_{'a' if late else 'b'}"))
+        now = met.select(pick(True, "k1").alias("k1"), pick(True, "k2").alias("k2"), pick(False, "k1").alias("e1"), pick(False, "k2").alias("e2"))
+        pairs = now if pairs is None else pairs.unionByName(now)
+        if last:
+            break
+        many = live.where(F.col("cost") > CROWD).drop("cost")
+        if many.isEmpty():
+            break
+        if level == 0:
+            many = many.join(texts, ["k1", "k2"]).withColumn("u", F.encode("line", "UTF-32")).drop("line")
+        left = many.withColumn("u", F.expr("concat(substring(u, 1, 4 * start), substring(u, 4 * (start + size) + 1))")).withColumn("n", F.expr("cast(length(u) / 4 as int)"))
+        combined = F.expr(f"if(probe, array({_combinations(rule, True)}), array({_combinations(rule, False)}))")
+        finer = left.withColumnRenamed("key", "outer").drop("start", "size").withColumn("c", F.explode(combined)).drop("probe")
+        rows = _keyed(finer, rule, 0, "outer", "k1", "k2", "ord", "open", F.col("u").alias("text")).withColumn("key", F.xxhash64("outer", "key")).drop("outer").withColumnRenamed("text", "u")
+    rest = pairs.distinct().join(tried, ["k1", "k2", "e1", "e2"], "left_anti")
+    return near.unionByName(confirmed(rest)).distinct()
 
 
 def duplicate_lines(docs: DataFrame, rule: LineRule = LineRule()) -> DataFrame:

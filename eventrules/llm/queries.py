@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from eventrules.llm import bpe, exactdup, hostrules, language, linedup, neardup, packing, pii, secretscan
+from eventrules.llm import bpe, exactdup, hostrules, language, linedup, neardup, packing, pii, quality, secretscan
 from eventrules.llm.common import load
 
 
@@ -18,6 +18,10 @@ def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(load(spark, sf_dir, "documents"))
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
 def op4_exactdup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exactdup.exact_duplicates(load(spark, sf_dir, "documents"))
 
@@ -47,7 +51,7 @@ def op10_linedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_bpe, op2_neardup, op4_exactdup, op5_pii, op6_language, op7_secrets, op8_hostrules, op9_packing, op10_linedup)}
+    return {f.__name__: f for f in (op1_bpe, op2_neardup, op3_quality, op4_exactdup, op5_pii, op6_language, op7_secrets, op8_hostrules, op9_packing, op10_linedup)}
 
 
 def oracle_sql() -> dict[str, str]:
