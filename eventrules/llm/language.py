@@ -135,17 +135,20 @@ def train(labelled: DataFrame, max_documents: int = TRAINING_DOCUMENTS) -> Langu
             bucket, count = np.append(where, -1), np.append(table[where], seen[lang])  # -1: documents
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(bucket), pa.string()), pa.array(bucket, pa.int32()), pa.array(count, pa.int64())], names=["lang", "bucket", "n"])
 
-    counted = rows.mapInArrow(run, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
-    languages = tuple(sorted(counted.lang.unique()))
+    counted = rows.mapInArrow(run, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toArrow()
+    names = counted["lang"].combine_chunks().dictionary_encode() if len(counted) else None
+    languages = tuple(sorted(names.dictionary.to_pylist())) if names is not None else ()
     if len(languages) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} languages")
     table, prior = np.full((BUCKETS, len(languages)), SMOOTHING), np.ones(len(languages))
-    column = counted.lang.map({x: i for i, x in enumerate(languages)}).to_numpy(dtype=np.int64)
-    bucket, n = counted.bucket.to_numpy(), counted.n.to_numpy()
+    if not languages:
+        return LanguageModel((), table.astype(np.float32), prior)
+    column = np.array([languages.index(x) for x in names.dictionary.to_pylist()])[names.indices.to_numpy()]
+    bucket, n = counted["bucket"].to_numpy(), counted["n"].to_numpy()
     gram = bucket >= 0
     table[bucket[gram], column[gram]] += n[gram]
     prior[column[~gram]] += n[~gram]
-    return LanguageModel(languages, np.log(table / table.sum(axis=0)).astype(np.float32), np.log(prior / prior.sum()).astype(np.float32) if len(languages) else prior)
+    return LanguageModel(languages, np.log(table / table.sum(axis=0)).astype(np.float32), np.log(prior / prior.sum()).astype(np.float32))
 
 
 def predict(docs: DataFrame, model: LanguageModel, *carry: str) -> DataFrame:

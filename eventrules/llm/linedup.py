@@ -21,8 +21,8 @@ from eventrules.llm.common import broadcast_if_small, documents, materialize
 
 _BLANKS = r" \t\n\u000b\f\r"
 _PROBE_STEPS = 12  # characters after which a hopeless pair is given up
-CROWD = 400  # pairs under one key beyond which the key is refined
-LEVELS = 3
+CROWD = 64  # pairs under one key beyond which the key is refined
+LEVELS = 4
 
 
 @dataclass(frozen=True)
@@ -147,9 +147,10 @@ def duplicate_lines(docs: DataFrame, rule: LineRule = LineRule()) -> DataFrame:
     """doc_id, at (position from 0), near: the line occurrences that go."""
     lines = _lines(docs, rule)
     near = near_lines(lines, rule).withColumn("near", F.lit(True))
-    first = lines.groupBy("k1", "k2").agg(F.min("ord").alias("first"), F.count("*").alias("copies"))
+    hashed = materialize(lines.select("doc_id", "at", "ord", "k1", "k2"), "line-keys")
+    first = hashed.groupBy("k1", "k2").agg(F.min("ord").alias("first"), F.count("*").alias("copies"))
     verdict = materialize(first.join(near, ["k1", "k2"], "left").where("copies > 1 or near").select("k1", "k2", "first", F.coalesce("near", F.lit(False)).alias("near")), "line-verdicts")
-    marked = lines.select("doc_id", "at", "ord", "k1", "k2").join(broadcast_if_small(verdict), ["k1", "k2"])
+    marked = hashed.join(broadcast_if_small(verdict), ["k1", "k2"])
     return marked.where("near or ord <> first").select("doc_id", "at", "near")
 
 

@@ -152,8 +152,8 @@ def train(trusted: DataFrame, max_characters: int = TRAINING_CHARACTERS) -> Qual
     }
     tables = {}
     for name, part in parts.items():
-        got = part.select("key", F.col("value").cast("float")).toPandas()
-        tables[name] = (got["key"].to_numpy(np.int64).view(np.uint64), got["value"].to_numpy(np.float32))
+        got = part.select("key", F.col("value").cast("float")).toArrow()
+        tables[name] = (got["key"].to_numpy().view(np.uint64), got["value"].to_numpy().astype(np.float32))
     return QualityModel(tables, unknown)
 
 
