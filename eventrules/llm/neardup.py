@@ -10,7 +10,8 @@
    near copies with a linear number of comparisons.  Then members that this left in different
    components are compared.  Against a large component a document is compared in blocks with all
    its members, and only links come out.  Between small ones candidates are pairs of a region; a
-   region where that would be many is split by the next signature value, and so on down the tree.
+   region where that would be many is split by the next signature value, and so on down the tree;
+   what is still crowded at its end is compared in blocks too.
 4. Candidates are confirmed on their full sets, and links are contracted to components.
 """
 
@@ -42,7 +43,7 @@ class Forest:
     trees: int = 16
     depth: int = 8
     least_depth: int = 4
-    crowd: int = 500
+    crowd: int = 100
     hubs: int = 4
     small: int = 16
     block_bytes: int = 1 << 20
@@ -156,6 +157,12 @@ def _against_large(frontier: DataFrame, key: str, sets: DataFrame, forest: Fores
     asked = frontier.join(large, key).where((F.col("component") != F.col("target")) & smaller).select("target", "rep").distinct()
     asked = materialize(asked, "asked")
     members = frontier.where(F.col("size") > forest.small).select(F.col("component").alias("target"), "rep").distinct().join(asked.select("target").distinct(), "target", "left_semi")
+    return _in_blocks(asked, members, sets, forest)
+
+
+def _in_blocks(asked: DataFrame, members: DataFrame, sets: DataFrame, forest: Forest) -> DataFrame:
+    """Links (a, b) between ``asked`` and ``members`` (target, rep) of one target, found by comparing
+    blocks of them; no pair leaves the comparison but a link."""
 
     def blocks(rows: DataFrame, name: str) -> DataFrame:
         """(target, name): arrays of (rep, set) of about ``block_bytes`` each."""
@@ -176,8 +183,9 @@ def _against_large(frontier: DataFrame, key: str, sets: DataFrame, forest: Fores
                     at = np.minimum(np.searchsorted(values, all_x), len(values) - 1)
                     common = np.add.reduceat((values[at] == all_x).astype(np.int64), starts)
                     for i in np.flatnonzero(100 * common >= forest.percent * (sizes + len(values) - common)):
-                        found_a.append(min(xs[i], y))
-                        found_b.append(max(xs[i], y))
+                        if xs[i] != y:
+                            found_a.append(min(xs[i], y))
+                            found_b.append(max(xs[i], y))
             yield pa.RecordBatch.from_arrays([pa.array(found_a, pa.int64()), pa.array(found_b, pa.int64())], names=["a", "b"])
 
     return blocks(asked, "asked").join(blocks(members, "member"), "target").mapInArrow(run, "a long, b long").distinct()
@@ -234,13 +242,14 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
         sizes = frontier.groupBy(key, "component").agg(F.count("*").alias("n"))
         stats = sizes.groupBy(key).agg(F.sum("n").alias("total"), F.max(F.struct("n", (-F.col("component")).alias("minus"))).alias("top")).select(key, "total", (-F.col("top.minus")).alias("major"), (F.col("total") - F.col("top.n")).alias("apart")).where("apart > 0")
         open_rows = frontier.join(stats, key)
-        last = at == len(depths) - 1
-        now = open_rows if last else open_rows.where(F.col("apart") * F.col("total") <= forest.crowd)
+        now = open_rows.where(F.col("apart") * F.col("total") <= forest.crowd)
         minor = now.where("component <> major").select(key, F.col("rep").alias("p"), F.col("component").alias("pc"))
         other = now.select(key, F.col("rep").alias("q"), F.col("component").alias("qc"))
         met = minor.join(other, key).where("pc <> qc").select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b")).distinct()
         emitted = met if emitted is None else emitted.unionByName(met)
-        if last:
+        if at == len(depths) - 1:  # alike in all values and still many: compared in blocks
+            dense = materialize(open_rows.where(F.col("apart") * F.col("total") > forest.crowd).select(F.col(key).alias("target"), "rep"), "dense")
+            links = links.unionByName(materialize(_in_blocks(dense, dense, sets, forest), "dense-links"))
             break
         frontier = open_rows.where(F.col("apart") * F.col("total") > forest.crowd).select("rep", "component", *depths[at + 1 :])
         if frontier.isEmpty():
