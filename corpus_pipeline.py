@@ -12,38 +12,45 @@ from pyspark.sql import functions as F
 from eventrules.llm import language, linedup, neardup, packing, secretscan
 from eventrules.llm.common import broadcast_if_small, load, materialize
 
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
 #: Confidence under which a document's language counts as not identified.
 LEAST_SCORE = 0.5
 
 
+def _own(docs: DataFrame) -> DataFrame:
+    """The columns of documents alone, so that no other one can clash."""
+    return docs.select(*COLUMNS)
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without an identifiable language: no letter, or no clear winner."""
-    columns = [F.col(f"`{c}`") for c in docs.columns]
+    docs = _own(docs)
     model = language.train(docs.where(~F.coalesce(language.held_out(), F.lit(False))))
     if not model.languages:
-        return docs.select(*columns).where(F.col("text").rlike(r"\p{L}"))
-    judged = language.predict(docs, model, *docs.columns)
-    return judged.where((F.col("lang_pred") != language.UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(*columns)
+        return docs.where(F.col("text").rlike(r"\p{L}"))
+    judged = language.predict(docs, model, *COLUMNS)
+    return judged.where((F.col("lang_pred") != language.UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(*COLUMNS)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Removes lines seen before in the corpus; documents of which no word is left go."""
-    columns = docs.columns
-    cleaned = linedup.clean(docs)
+    cleaned = linedup.clean(_own(docs))
     emptied = (F.col("n_removed") > 0) & ~F.coalesce(F.col("text").rlike(r"[^\x20\x09-\x0D]"), F.lit(False))
     size = F.when(F.col("n_removed") > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType)
-    return cleaned.where(~emptied).withColumn("n_chars", size).select(*[F.col(f"`{c}`") for c in columns])
+    return cleaned.where(~emptied).withColumn("n_chars", size).select(*COLUMNS)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays: the smallest doc_id."""
+    docs = _own(docs)
     gone = materialize(neardup.near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct(), "near-gone")
-    return docs.join(broadcast_if_small(gone), "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return docs.join(broadcast_if_small(gone), "doc_id", "left_anti").select(*COLUMNS)
 
 
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replaces live-looking secrets; every document stays."""
-    return secretscan.redact(docs)
+    return secretscan.redact(_own(docs))
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -39,9 +39,9 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
 
 def bounded_batches(spark: SparkSession) -> None:
     """Arrow batches by bytes, so that a run of very long documents stays small in Python."""
-    spark.conf.set(ARROW_ROWS, "2000")
+    spark.conf.set(ARROW_ROWS, "1000")
     try:
-        spark.conf.set(ARROW_BYTES, str(8 << 20))
+        spark.conf.set(ARROW_BYTES, str(4 << 20))
     except Exception:  # an older runtime has the row bound alone
         pass
 

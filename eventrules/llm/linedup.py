@@ -25,6 +25,9 @@ CROWD = 64  # pairs under one key beyond which the key is refined
 LEVELS = 4
 
 
+ADDED = ("n_lines", "n_removed", "n_near")
+
+
 @dataclass(frozen=True)
 class LineRule:
     """``edits``: allowed edit distance; ``least``: code points from which a line is judged."""
@@ -160,13 +163,14 @@ def clean(docs: DataFrame, rule: LineRule = LineRule()) -> DataFrame:
 
     Lines under ``rule.least`` code points or without a word always stay.  Null text stays null,
     with 0 lines; of rows that repeat a doc_id each keeps what the first would keep; an empty table
-    gives no rows; all other columns are carried along."""
+    gives no rows; all other columns are carried along, but for ones
+    of the added names."""
     gone = duplicate_lines(docs, rule).groupBy("doc_id").agg(F.collect_set("at").alias("_gone"), F.count_if("near").alias("_near"))
     gone = materialize(gone, "gone-lines")
     joined = docs.join(broadcast_if_small(gone, 500_000), "doc_id", "left")
     kept = F.expr("if(_gone is null, text, array_join(filter(split(text, '\\n', -1), (l, i) -> not array_contains(_gone, i)), '\\n'))")
     return joined.select(
-        *[F.col(f"`{c}`") if c != "text" else kept.alias("text") for c in docs.columns],
+        *[F.col(f"`{c}`") if c != "text" else kept.alias("text") for c in docs.columns if c not in ADDED],
         F.coalesce(F.size(F.split("text", "\n", -1)), F.lit(0)).cast("long").alias("n_lines"),
         F.coalesce(F.size("_gone"), F.lit(0)).cast("long").alias("n_removed"),
         F.coalesce("_near", F.lit(0)).cast("long").alias("n_near"),

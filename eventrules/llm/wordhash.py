@@ -2,7 +2,7 @@
 
 A word is a run of bytes other than space and \\t-\\r, with A-Z lowered.  Its hash is a polynomial
 in its bytes (read from one running sum over the buffer), mixed at the end.  Words beyond a
-megabyte are hashed by BLAKE2 instead, so that buffers stay small."""
+quarter of a megabyte are hashed by BLAKE2 instead, so that buffers stay small."""
 
 from __future__ import annotations
 
@@ -12,8 +12,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-BLOCK = 1 << 21  # bytes looked at in one go
-_LONG_WORD = 1 << 20
+BLOCK = 1 << 19  # bytes looked at in one go
+_LONG_WORD = 1 << 18
 _MASK = (1 << 64) - 1
 _RADIX = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_RADIX, -1, 1 << 64)
