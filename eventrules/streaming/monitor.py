@@ -33,7 +33,8 @@ def focus_events(edges: DataFrame, lhs: str, rhs: str) -> DataFrame:
     return edges.where(F.col("elabel").isin(lhs, rhs)).select("node", "t", F.when(F.col("elabel") == lhs, 0).otherwise(1).alias("side"), "ts")
 
 
-STATE = "last int, n_min long, n_lhs long, settled int, waiting array<struct<t:int,side:int>>"
+#: ``waiting``: open ticks as 2 * t + side
+STATE = "last int, n_min long, n_lhs long, settled long, waiting array<long>"
 
 
 def _settle(last: int | None, ticks: list[tuple[int, int]], delta: int) -> tuple[int | None, int, int]:
@@ -57,7 +58,7 @@ def rule_counters(events: DataFrame, delta: int, tick_ms: int, origin_ms: int) -
 
     def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         last, n_min, n_lhs, settled, waiting = state.get if state.exists else (None, 0, 0, 0, [])
-        pending = {(w["t"], w["side"]) if isinstance(w, dict) else (w[0], w[1]) for w in waiting}
+        pending = {(int(w) // 2, int(w) % 2) for w in waiting}
         for frame in frames:
             pending |= {(int(t), int(s)) for t, s in zip(frame.t, frame.side, strict=True) if int(t) > settled}
         mark = state.getCurrentWatermarkMs()
@@ -66,7 +67,7 @@ def rule_counters(events: DataFrame, delta: int, tick_ms: int, origin_ms: int) -
         last, more_min, more_lhs = _settle(last, ready, delta)
         pending -= set(ready)
         n_min, n_lhs = n_min + more_min, n_lhs + more_lhs
-        state.update((last, n_min, n_lhs, int(closed), [{"t": t, "side": s} for t, s in sorted(pending)]))
+        state.update((last, n_min, n_lhs, int(closed), sorted(2 * t + s for t, s in pending)))
         if pending:
             state.setTimeoutTimestamp(max(origin_ms + (min(t for t, _ in pending) + 1) * tick_ms, mark + 1))
         if ready:
