@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from eventrules.llm.common import broadcast_if_small, documents, materialize
 
-_BLANKS = r" \t\n\u000b\f\r"
+_BLANKS = r" \t\n\u000b\u000c\r"
 SYMBOLS = "#*$%&|<>"
 
 

@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 
 from eventrules.llm.common import broadcast_if_small, documents, materialize
 
-_BLANKS = r" \t\n\u000b\f\r"
+_BLANKS = r" \t\n\u000b\u000c\r"
 _PROBE_STEPS = 12  # characters after which a hopeless pair is given up
 CROWD = 64  # pairs under one key beyond which the key is refined
 LEVELS = 4

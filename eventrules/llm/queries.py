@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from eventrules.llm import bpe, exactdup, hostrules, language, linedup, neardup, packing, pii, quality, secretscan
+from eventrules.llm import bpe, exactdup, hostrules, language, linedup, neardup, packing, pii, quality, secretscan, sql
 from eventrules.llm.common import load
 
 
@@ -55,4 +55,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_neardup": sql.NEARDUP, "op4_exactdup": sql.EXACTDUP, "op8_hostrules": sql.host_rules()}
