@@ -11,7 +11,7 @@ from eventrules.functions import sqlapi, udf
 from eventrules.graph import TemporalGraph, node_key
 from eventrules.operators import measures, occurrence, relational
 from eventrules.operators.focus import Focus
-from eventrules.plans import anytime, baselines, lattice, matching, maximal, miner, packing, predict
+from eventrules.plans import anytime, baselines, lattice, matching, maximal, miner, neighbourhood, packing, predict
 from eventrules.plans.pattern import Pattern
 from eventrules.sources import adapters, synth
 from eventrules.sources.store import load, scratch_dir
@@ -275,6 +275,14 @@ def definition_vs_dual(spark: SparkSession, d: str) -> DataFrame:
     return _semantics(spark, d, "definition")
 
 
+@query(CO_SQL + " AND a.u % 10 = 0")
+def match_neighbourhood(spark: SparkSession, d: str) -> DataFrame:
+    """The co-item pattern at a tenth of the users, matched on what lies within two steps of them."""
+    g = adapters.activity(spark, d)
+    some = g.candidates_of("user").where(node_key(F.col("node")) % 10 == 0)
+    return named(matching.focus_occurrences(neighbourhood.around(g, some, 2), {"p": CO_ITEM}, focus=some))
+
+
 # -- measures ----------------------------------------------------------------------------------------
 @query(f"WITH {EV}, o AS (SELECT DISTINCT e, u, t FROM ev) SELECT e AS pattern_id, CAST(count(*) AS BIGINT) AS n_occ, round(count(*) / {USERS_DAYS}, 6) AS supp FROM o GROUP BY e")
 def event_support(spark: SparkSession, d: str) -> DataFrame:
@@ -619,6 +627,12 @@ def rule_matrix_pivot(spark: SparkSession, d: str) -> DataFrame:
     return relational.rule_matrix(_all_rules(spark, d), "n_min", list(TYPES))
 
 
+@query(pairs_sql(EV, "5", "SELECT lhs_id, measure, CAST(value AS DOUBLE) AS value FROM (SELECT lhs_id, 'windows' AS measure, sum(n_min) AS value FROM m GROUP BY lhs_id UNION ALL SELECT lhs_id, 'antecedents', max(n_lhs) FROM m GROUP BY lhs_id)"))
+def measures_unpivot(spark: SparkSession, d: str) -> DataFrame:
+    wide = _all_rules(spark, d).groupBy("lhs_id").agg(F.sum("n_min").cast("double").alias("windows"), F.max("n_lhs").cast("double").alias("antecedents"))
+    return relational.long_form(wide, ["lhs_id"], ["windows", "antecedents"])
+
+
 @query(pairs_sql(EV, "5", "SELECT lhs_id, rhs_id, n_min, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY lhs_id ORDER BY n_min / n_lhs DESC, rhs_id) AS INTEGER) AS rank FROM m) WHERE rank <= 2"))
 def topk_per_lhs(spark: SparkSession, d: str) -> DataFrame:
     return maximal.top_per_lhs(_all_rules(spark, d), 2).select("lhs_id", "rhs_id", "n_min", "rank")

@@ -102,6 +102,11 @@ def rule_matrix(rules: DataFrame, value: str, columns: list[str]) -> DataFrame:
     return rules.groupBy("lhs_id").pivot("rhs_id", columns).agg(F.first(value))
 
 
+def long_form(wide: DataFrame, keys: list[str], values: list[str]) -> DataFrame:
+    """(keys, measure, value) from one column per measure."""
+    return wide.unpivot(keys, values, "measure", "value")
+
+
 # -- windows ----------------------------------------------------------------------------------------
 def rhs_within(occ: DataFrame, rhs: str, delta: int) -> DataFrame:
     """Every occurrence with the number of ``rhs`` occurrences of its node in the next ``delta`` ticks."""

@@ -89,5 +89,29 @@ def test_registered_queries(spark, name):
     assert sorted(map(key, got.select(*[f"`{c}`" for c in columns]).collect())) == sorted(map(key, want.fetchall()))
 
 
+def test_neighbourhood_keeps_tree_matches(spark):
+    from eventrules.plans.neighbourhood import around
+
+    g, one = example(spark, static=True), spark.createDataFrame([(3,)], "node long")
+    near = around(g, one, 2)
+    assert near.edges.count() < g.edges.count()
+    for p in (A, B):
+        key = lambda df: {(r.node, r.t) for r in df.collect()}
+        assert key(focus_occurrences(near, {"p": p}, focus=one)) == key(focus_occurrences(g, {"p": p}, focus=one))
+
+
+def test_stream_alerts(spark, tmp_path):
+    from eventrules.streaming import monitor
+
+    events = spark.sql("""SELECT cast(user as long) user_id, kind event_type, '{"k": 1}' props, cast(ts as timestamp) ts FROM VALUES
+        (1, 'click', '2024-01-01 10:00:00'), (1, 'signup', '2024-01-02 09:00:00'), (2, 'click', '2024-01-01 08:00:00'), (3, 'view', '2024-01-20 00:00:00') t(user, kind, ts)""")
+    events.coalesce(1).write.parquet(str(tmp_path / "events"))
+    stream = monitor.tick_edges(monitor.replay(spark, str(tmp_path / "events"), events.schema), "2024-01-01", lateness="0 seconds")
+    sides = [monitor.focus_events(stream, "click", "signup").where(f"side = {s}") for s in (0, 1)]
+    run = monitor.alerts(*sides, delta=2).writeStream.format("memory").queryName("alerts").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    assert [tuple(r) for r in spark.sql("SELECT node, t1, deadline, t2 FROM alerts").collect()] == [(1, 1, 3, 2)]
+
+
 def test_entry(spark):
     assert catalog.entry(spark, SF_TINY).count() == 20
