@@ -33,7 +33,7 @@ from eventrules.llm.wordhash import column_words, mix, shingles
 @dataclass(frozen=True)
 class Forest:
     """``percent``: a link needs 100 * common >= percent * union.  ``trees`` orders of ``depth``
-    values; regions begin at ``least_depth``; ``crowd``: pairs beyond which a region is split;
+    values; regions begin at ``least_depth`` and are split by ``stride`` values; ``crowd``: pairs beyond which a region is split;
     ``hubs``: central members of a region with which the others are compared first;
     ``small``: members up to which a component is compared pair by pair, beyond that in blocks of
     ``block_bytes``."""
@@ -43,6 +43,7 @@ class Forest:
     trees: int = 16
     depth: int = 8
     least_depth: int = 4
+    stride: int = 2
     crowd: int = 100
     hubs: int = 4
     small: int = 16
@@ -53,6 +54,11 @@ class Forest:
     def hashes(self) -> int:
         return self.trees * self.depth
 
+    @property
+    def levels(self) -> list[int]:
+        """Prefix lengths at which regions are formed; the last is the whole depth."""
+        return sorted({*range(self.least_depth, self.depth + 1, self.stride), self.depth})
+
     def floor(self) -> float:
         """Share of equal signature values under which a pair is not confirmed: five standard
         deviations below the threshold, which a linked pair misses about once in a million."""
@@ -81,7 +87,7 @@ def profiles(docs: DataFrame, forest: Forest, *, with_set: bool) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b = _coefficients(forest)
-        trees, depth = forest.trees, forest.depth
+        trees, depth, levels = forest.trees, forest.depth, set(forest.levels)
         for batch in batches:
             n = len(batch)
             sets: list[np.ndarray] = [np.empty(0, np.uint64)] * n
@@ -106,7 +112,7 @@ def profiles(docs: DataFrame, forest: Forest, *, with_set: bool) -> DataFrame:
                 per_depth = []
                 for d, column in enumerate(signature.reshape(trees, depth).T.astype(np.uint64), 1):
                     running = mix(running ^ (column + np.uint64(d << 40)))
-                    if d >= forest.least_depth:
+                    if d in levels:
                         per_depth.append(running)
                 keys.append(np.stack(per_depth, axis=1).ravel().view(np.int64))
             yield pa.RecordBatch.from_arrays(
@@ -202,8 +208,7 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     made = materialize(profiles(docs, forest, with_set=False), "profiles")
     classes = made.where("n_shingles > 0").groupBy("n_shingles", "set_a", "set_b").agg(F.min("doc_id").alias("class_id"))
     heads = classes.select(F.col("class_id").alias("doc_id"))
-    first, steps = forest.least_depth, forest.depth - forest.least_depth + 1
-    depths = [f"r{d}" for d in range(first, forest.depth + 1)]
+    depths, steps = [f"r{d}" for d in forest.levels], len(forest.levels)
     # one row per representative and tree; copies of a head's row are the head's
     rows = made.join(heads, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(
         F.col("doc_id").alias("rep"),
@@ -226,7 +231,10 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     share = F.pmod(F.xxhash64("rep"), F.lit(forest.hubs))
     hubs = weighed.groupBy(depths[0], share.alias("share")).agg(F.max(F.struct("weight", (-F.col("rep")).alias("minus"))).alias("hub")).select(depths[0], (-F.col("hub.minus")).alias("hub"))
     pairs = regions.join(hubs, depths[0]).where("rep <> hub").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b")).distinct()
-    links = materialize(_confirmed(_alike(pairs, signatures, forest.floor()), sets, forest.percent), "confirmed")
+    # each step is written: plans stay small, and with them what the driver holds
+    pairs = materialize(pairs, "hub-pairs")
+    alike = materialize(_alike(pairs, signatures, forest.floor()), "alike")
+    links = materialize(_confirmed(alike, sets, forest.percent), "confirmed")
 
     # what the hubs left apart
     label = components(links)
@@ -246,6 +254,7 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
         minor = now.where("component <> major").select(key, F.col("rep").alias("p"), F.col("component").alias("pc"))
         other = now.select(key, F.col("rep").alias("q"), F.col("component").alias("qc"))
         met = minor.join(other, key).where("pc <> qc").select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b")).distinct()
+        met = materialize(met, "region-pairs")
         emitted = met if emitted is None else emitted.unionByName(met)
         if at == len(depths) - 1:  # alike in all values and still many: compared in blocks
             dense = materialize(open_rows.where(F.col("apart") * F.col("total") > forest.crowd).select(F.col(key).alias("target"), "rep"), "dense")
@@ -254,9 +263,10 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
         frontier = open_rows.where(F.col("apart") * F.col("total") > forest.crowd).select("rep", "component", *depths[at + 1 :])
         if frontier.isEmpty():
             break
-    rest = emitted.distinct().join(pairs, ["a", "b"], "left_anti")
-    more = _confirmed(_alike(rest, signatures, forest.floor()), sets, forest.percent)
-    label = components(links.unionByName(more))
+    rest = materialize(emitted.distinct().join(pairs, ["a", "b"], "left_anti"), "rest-pairs")
+    alike = materialize(_alike(rest, signatures, forest.floor()), "alike")
+    more = materialize(_confirmed(alike, sets, forest.percent), "confirmed")
+    label = materialize(components(links.unionByName(more)), "components")
 
     of_class = classes.join(label.withColumnRenamed("node", "class_id"), "class_id", "left").withColumn("component_id", F.coalesce("component", "class_id")).drop("component")
     result = made.select("doc_id", "n_shingles", "set_a", "set_b").join(of_class, ["n_shingles", "set_a", "set_b"], "left")
