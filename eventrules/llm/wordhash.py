@@ -110,7 +110,7 @@ def column_words(column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray
                 if cut < hi:
                     blank = np.flatnonzero(_SPACE[data[lo:cut]])
                     while not len(blank) and cut < hi:
-                        blank = np.flatnonzero(_SPACE[data[cut : cut + BLOCK]]) + (cut - lo)
+                        blank = np.flatnonzero(_SPACE[data[cut : min(cut + BLOCK, hi)]]) + (cut - lo)
                         cut = min(cut + BLOCK, hi)
                     cut = lo + int(blank[-1]) + 1 if len(blank) else hi
                 parts.append(_block(data[lo:cut], np.zeros(1, np.int64))[0])
