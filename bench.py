@@ -53,6 +53,7 @@ def main() -> None:
     found = experiments.problems(spark, directory)
     stars = replace(found["activity"], rule_class="itemset", sigma=0.03)
     verified = {}
+    experiments.MINERS["interleaved"](stars)  # warms what all miners share
     for name, mine in experiments.MINERS.items():
         for dataset, problem in (("activity_b2", stars), ("trade_b1", replace(found["trade"], b=1))):
             seconds, out = experiments.timed(lambda m=mine, p=problem: m(p))

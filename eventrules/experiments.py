@@ -22,7 +22,8 @@ MINERS: dict[str, Callable[[miner.Problem], miner.Outcome]] = {
     "interleaved": miner.mine,
     "unpruned": baselines.mine_unpruned,
     "mine-then-pair": baselines.mine_then_pair,
-    "isolated": baselines.mine_isolated,
+    "isolated": baselines.mine_one_by_one,
+    "isolated, parallel": baselines.mine_isolated,
 }
 FOCUS_LIMIT = 150
 
@@ -39,9 +40,9 @@ def problems(spark: SparkSession, directory: str) -> dict[str, miner.Problem]:
     """The datasets' stand-ins: sparse trade, dense shipping, activity, and synthetic traffic."""
     size = adapters.load(spark, directory, "orders").count()
     return {
-        "trade": _sampled(miner.Problem(adapters.trade(spark, directory), "customer", 5, 2, 0.03, 0.3)),
-        "shipping": _sampled(miner.Problem(adapters.shipping(spark, directory), "supplier", 5, 2, 0.4, 0.75)),
-        "activity": _sampled(miner.Problem(adapters.activity(spark, directory), "user", 5, 2, 0.09, 0.6)),
+        "trade": _sampled(miner.Problem(adapters.trade(spark, directory), "customer", 5, 2, 0.03, 0.3, width=64)),
+        "shipping": _sampled(miner.Problem(adapters.shipping(spark, directory), "supplier", 5, 2, 0.4, 0.75, width=64)),
+        "activity": _sampled(miner.Problem(adapters.activity(spark, directory), "user", 5, 2, 0.09, 0.6, width=64)),
         "synthetic": _sampled(miner.Problem(synth.traffic(spark, 2_000, max(500, size // 20), 30, persistence=3), "vehicle", 5, 2, 0.02, 0.15)),
     }
 

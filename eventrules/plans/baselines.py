@@ -21,9 +21,14 @@ def mine_unpruned(problem: Problem) -> Outcome:
     return mine(replace(problem, prune=frozenset()))
 
 
-def mine_isolated(problem: Problem) -> Outcome:
-    """All prunings, but snapshots are matched one by one."""
-    return mine(replace(problem, matcher="isolated"))
+def mine_isolated(problem: Problem, parallel: bool = True) -> Outcome:
+    """All prunings, but each snapshot is matched on its own: in a task of its own, or with
+    ``parallel`` off one after the other."""
+    return mine(replace(problem, matcher="isolated" if parallel else "one-by-one"))
+
+
+def mine_one_by_one(problem: Problem) -> Outcome:
+    return mine_isolated(problem, parallel=False)
 
 
 def mine_then_pair(problem: Problem, chunk: int = 2_000) -> Outcome:

@@ -122,10 +122,14 @@ class Lattice:
             if single:
                 rest = focus_occurrences(self.graph, single, focus=self.focus)
                 occ = rest if occ is None else occ.unionByName(rest)
+        elif self.matcher == "one-by-one":
+            occ = None
+            self._match_snapshots(todo, f"{self.base}/{self.stats.match_jobs}")
         else:
             occ = focus_occurrences(self.graph, todo, semantics=self.semantics, encoding=self.encoding, focus=self.focus)
         batch = f"{self.base}/{self.stats.match_jobs}"
-        occ.write.parquet(batch)
+        if occ is not None:
+            occ.write.parquet(batch)
         counts = dict(self._read([batch]).groupBy("pattern_id").count().collect())
         self.stats.match_jobs += 1
         self.stats.events_verified += len(todo)
@@ -134,6 +138,13 @@ class Lattice:
             entry.n_occ, entry.batch = counts.get(code, 0), batch
             self.stats.occ_bits += entry.n_occ
 
+    def _match_snapshots(self, todo: dict[str, Pattern], path: str) -> None:
+        """A matching of its own for every snapshot, one after the other."""
+        ticks = sorted(r[0] for r in self.graph.edges.select("t").distinct().collect())
+        for t in ticks or [1]:
+            snapshot = TemporalGraph(self.graph.snapshot(t), self.graph.horizon)
+            focus_occurrences(snapshot, todo, semantics=self.semantics, focus=self.focus).write.mode("append").parquet(path)
+
     def _read(self, paths: list[str]) -> DataFrame:
         return self.graph.edges.sparkSession.read.schema("pattern_id string, node long, t int").parquet(*paths)
 

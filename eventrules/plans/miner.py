@@ -27,7 +27,8 @@ RULE_SCHEMA = "lhs_id string, rhs_id string, delta int, n_min long, n_lhs long,
 @dataclass(frozen=True)
 class Problem:
     """What to mine.  ``focus``: allowed focus nodes (column ``node``), None for all of the label;
-    ``n_candidates``: normaliser of support, counted when not given.  ``prune``: which of the three
+    ``n_candidates``: normaliser of support, counted when not given.  ``matcher``: 'batch', 'isolated' (a
+    Python task per snapshot) or 'one-by-one' (a job per snapshot).  ``prune``: which of the three
     prunings are on.  ``among``: maximal among rules that pass both thresholds ('qualified') or
     support alone ('supported')."""
 
@@ -47,7 +48,7 @@ class Problem:
     counting: str = "minimal"
     matcher: str = "batch"
     encoding: str = "rows"
-    width: int = 8
+    width: int = 32
 
     def __post_init__(self) -> None:
         if self.b < 1 or self.delta < 0 or self.width < 1:

@@ -27,6 +27,7 @@ def test_all_miners_agree(spark, reference):
         "unpruned": baselines.mine_unpruned(problem(spark)),
         "paired": baselines.mine_then_pair(problem(spark)),
         "isolated": baselines.mine_isolated(problem(spark)),
+        "one by one": baselines.mine_one_by_one(problem(spark)),
         "only a": miner.mine(problem(spark, prune=frozenset("a"))),
         "only b": miner.mine(problem(spark, prune=frozenset("b"))),
         "only c": miner.mine(problem(spark, prune=frozenset("c"))),
