@@ -119,31 +119,28 @@ def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
     # segment leaves of the lines
     opened = wanted.join(broadcast_if_small(near), ["k1", "k2"], "left_anti").withColumn("open", F.lit(True))
     rows = cand.join(broadcast_if_small(opened), ["k1", "k2"], "left").withColumn("open", F.coalesce("open", F.lit(False)))
-    pairs = None
+    rows = rows.join(texts, ["k1", "k2"]).withColumn("u", F.encode("line", "UTF-32"))
     for level in range(LEVELS):
         rows = materialize(rows, "segment-level")
         stats = rows.groupBy("key").agg(F.count_if(~F.col("probe")).alias("cut"), F.count_if("probe").alias("probed"), F.count_if("open").alias("n_open"), F.min("k1").alias("lo"), F.max("k1").alias("hi")).where("cut > 0 and probed > 0 and n_open > 0 and lo < hi").select("key", (F.col("cut") * F.col("probed")).alias("cost"))
         live = rows.join(stats, "key")
         last = level == LEVELS - 1
         few = live if last else live.where(F.col("cost") <= CROWD)
-        side = lambda probe, mark: few.where(F.col("probe") == probe).select("key", *[F.col(c).alias(f"{c}_{mark}") for c in ("k1", "k2", "ord", "open")])  # noqa: B023, E731
-        met = side(False, "a").join(side(True, "b"), "key").where("not (k1_a = k1_b and k2_a = k2_b) and if(ord_a < ord_b, open_b, open_a)")
-        pick = lambda late, name: F.when(F.col("ord_a") < F.col("ord_b"), F.col(f"{name}_{'b' if late else 'a'}")).otherwise(F.col(f"{name}_{'a' if late else 'b'}"))
-        now = met.select(pick(True, "k1").alias("k1"), pick(True, "k2").alias("k2"), pick(False, "k1").alias("e1"), pick(False, "k2").alias("e2"))
-        pairs = now if pairs is None else pairs.unionByName(now)
+        side = lambda probe, mark: few.where(F.col("probe") == probe).select("key", *[F.col(c).alias(f"{c}_{mark}") for c in ("k1", "k2", "ord", "open", "line")])  # noqa: B023, E731
+        # lines are compared where they meet: a pair leaves the join only if it is near
+        met = side(False, "a").join(side(True, "b"), "key").where(f"not (k1_a = k1_b and k2_a = k2_b) and if(ord_a < ord_b, open_b, open_a) and {within_edits('line_a', 'line_b', rule.edits)}")
+        later = [F.when(F.col("ord_a") < F.col("ord_b"), F.col(f"{k}_b")).otherwise(F.col(f"{k}_a")).alias(k) for k in ("k1", "k2")]
+        near = near.unionByName(materialize(met.select(*later).distinct(), "near-lines"))
         if last:
             break
         many = live.where(F.col("cost") > CROWD).drop("cost")
         if many.isEmpty():
             break
-        if level == 0:
-            many = many.join(texts, ["k1", "k2"]).withColumn("u", F.encode("line", "UTF-32")).drop("line")
         left = many.withColumn("u", F.expr("concat(substring(u, 1, 4 * start), substring(u, 4 * (start + size) + 1))")).withColumn("n", F.expr("cast(length(u) / 4 as int)"))
         combined = F.expr(f"if(probe, array({_combinations(rule, True)}), array({_combinations(rule, False)}))")
         finer = left.withColumnRenamed("key", "outer").drop("start", "size").withColumn("c", F.explode(combined)).drop("probe")
-        rows = _keyed(finer, rule, 0, "outer", "k1", "k2", "ord", "open", F.col("u").alias("text")).withColumn("key", F.xxhash64("outer", "key")).drop("outer").withColumnRenamed("text", "u")
-    rest = pairs.distinct().join(tried, ["k1", "k2", "e1", "e2"], "left_anti")
-    return near.unionByName(confirmed(rest)).distinct()
+        rows = _keyed(finer, rule, 0, "outer", "k1", "k2", "ord", "open", "line", F.col("u").alias("text")).withColumn("key", F.xxhash64("outer", "key")).drop("outer").withColumnRenamed("text", "u")
+    return near.distinct()
 
 
 def duplicate_lines(docs: DataFrame, rule: LineRule = LineRule()) -> DataFrame:
