@@ -6,7 +6,7 @@ into edits + 1 segments: whichever line is near must hold one of them unchanged,
 place.  Segment keys and the keys of the substrings where a segment of a line of each possible
 length may lie meet in one aggregation, which leaves the few keys that join different lines.  There,
 lines are first tried against the earliest line under their key, then those still unresolved
-against the rest, where crowded keys are first refined by segments of what is left of the lines.  A pair is decided by a bit-parallel automaton over the 2 * edits + 1 diagonals,
+against all that share a key.  A pair is decided by a bit-parallel automaton over the 2 * edits + 1 diagonals,
 after the common head and tail have been cut off.
 """
 
@@ -14,15 +14,14 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from eventrules.llm.common import broadcast_if_small, documents, materialize
 
 _BLANKS = r" \t\n\u000b\u000c\r"
 _PROBE_STEPS = 12  # characters after which a hopeless pair is given up
-CROWD = 64  # pairs under one key beyond which the key is refined
-LEVELS = 4
+SHARE_PAIRS = 20_000  # pairs under one key that one share of it compares
 
 
 ADDED = ("n_lines", "n_removed", "n_near")
@@ -49,15 +48,15 @@ def _combinations(rule: LineRule, probe: bool) -> str:
     return ", ".join(f"named_struct('i', {i}, 'shorter', {d}, 'shift', {s}, 'probe', {str(probe).lower()})" for i, d, s in rows)
 
 
-def _keyed(rows: DataFrame, rule: LineRule, least: int, *carry: str | Column) -> DataFrame:
-    """Explodes ``rows`` (u: code points of four bytes each, n: their number, c: a combination) to
-    ``carry``, probe, key, start, size."""
+def _keyed(rows: DataFrame, rule: LineRule, least: int, *carry: str) -> DataFrame:
+    """``carry``, probe and key of ``rows`` (u: code points of four bytes each, n: their number, c: a
+    combination)."""
     m = rule.edits + 1
     cut = rows.select(*carry, "u", "n", F.col("c.i").alias("i"), F.col("c.shift").alias("shift"), F.col("c.probe").alias("probe"), (F.col("n") - F.col("c.shorter")).alias("length"))
     cut = cut.where(F.col("length") >= least).withColumn("each", F.expr(f"cast(length div {m} as int)")).withColumn("longer", F.expr(f"{m} - length % {m}"))
     cut = cut.withColumn("start", F.expr("i * each + greatest(0, i - longer) + shift")).withColumn("size", F.expr("each + if(i >= longer, 1, 0)"))
     cut = cut.where("start >= 0 and start + size <= n")
-    return cut.select(*carry, "probe", F.expr("xxhash64(i, length, substring(u, 4 * start + 1, 4 * size))").alias("key"), "start", "size")
+    return cut.select(*carry, "probe", F.expr("xxhash64(i, length, substring(u, 4 * start + 1, 4 * size))").alias("key"))
 
 
 def within_edits(a: str, b: str, edits: int) -> str:
@@ -99,7 +98,7 @@ def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
     keyed = _keyed(coded.withColumn("c", F.explode(F.expr(both))), rule, rule.least, "ord", "k1", "k2")
     met = keyed.groupBy("key").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi"), F.bit_or(F.when(F.col("probe"), 2).otherwise(1)).alias("sides"))
     keys = materialize(met.where("lo < hi and sides = 3").select("key"), "segment-keys")
-    cand = materialize(keyed.join(broadcast_if_small(keys), "key").groupBy("key", "probe", "k1", "k2", "start", "size").agg(F.min("ord").alias("ord")), "segment-lines")
+    cand = materialize(keyed.join(broadcast_if_small(keys), "key").groupBy("key", "probe", "k1", "k2").agg(F.min("ord").alias("ord")), "segment-lines")
     wanted = cand.select("k1", "k2").distinct()
     texts = materialize(lines.select("k1", "k2", "line").join(broadcast_if_small(wanted), ["k1", "k2"], "left_semi").dropDuplicates(["k1", "k2"]), "segment-texts")
 
@@ -115,32 +114,19 @@ def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
     tried = materialize(tried, "head-pairs")
     near = materialize(confirmed(tried), "near-lines")
 
-    # the rest, with keys under which many lines meet refined by segments of what their common
-    # segment leaves of the lines
+    # then the lines still unresolved against all that share a key.  They are compared where they
+    # meet: a pair leaves the join only if it is near.  Keys with many pairs are dealt over shares
     opened = wanted.join(broadcast_if_small(near), ["k1", "k2"], "left_anti").withColumn("open", F.lit(True))
     rows = cand.join(broadcast_if_small(opened), ["k1", "k2"], "left").withColumn("open", F.coalesce("open", F.lit(False)))
-    rows = rows.join(texts, ["k1", "k2"]).withColumn("u", F.encode("line", "UTF-32"))
-    for level in range(LEVELS):
-        rows = materialize(rows, "segment-level")
-        stats = rows.groupBy("key").agg(F.count_if(~F.col("probe")).alias("cut"), F.count_if("probe").alias("probed"), F.count_if("open").alias("n_open"), F.min("k1").alias("lo"), F.max("k1").alias("hi")).where("cut > 0 and probed > 0 and n_open > 0 and lo < hi").select("key", (F.col("cut") * F.col("probed")).alias("cost"))
-        live = rows.join(stats, "key")
-        last = level == LEVELS - 1
-        few = live if last else live.where(F.col("cost") <= CROWD)
-        side = lambda probe, mark: few.where(F.col("probe") == probe).select("key", *[F.col(c).alias(f"{c}_{mark}") for c in ("k1", "k2", "ord", "open", "line")])  # noqa: B023, E731
-        # lines are compared where they meet: a pair leaves the join only if it is near
-        met = side(False, "a").join(side(True, "b"), "key").where(f"not (k1_a = k1_b and k2_a = k2_b) and if(ord_a < ord_b, open_b, open_a) and {within_edits('line_a', 'line_b', rule.edits)}")
-        later = [F.when(F.col("ord_a") < F.col("ord_b"), F.col(f"{k}_b")).otherwise(F.col(f"{k}_a")).alias(k) for k in ("k1", "k2")]
-        near = near.unionByName(materialize(met.select(*later).distinct(), "near-lines"))
-        if last:
-            break
-        many = live.where(F.col("cost") > CROWD).drop("cost")
-        if many.isEmpty():
-            break
-        left = many.withColumn("u", F.expr("concat(substring(u, 1, 4 * start), substring(u, 4 * (start + size) + 1))")).withColumn("n", F.expr("cast(length(u) / 4 as int)"))
-        combined = F.expr(f"if(probe, array({_combinations(rule, True)}), array({_combinations(rule, False)}))")
-        finer = left.withColumnRenamed("key", "outer").drop("start", "size").withColumn("c", F.explode(combined)).drop("probe")
-        rows = _keyed(finer, rule, 0, "outer", "k1", "k2", "ord", "open", "line", F.col("u").alias("text")).withColumn("key", F.xxhash64("outer", "key")).drop("outer").withColumnRenamed("text", "u")
-    return near.distinct()
+    rows = materialize(rows.join(texts, ["k1", "k2"]), "segment-rows")
+    stats = rows.groupBy("key").agg(F.count_if(~F.col("probe")).alias("cut"), F.count_if("probe").alias("probed"), F.count_if("open").alias("n_open"), F.min("k1").alias("lo"), F.max("k1").alias("hi")).where("cut > 0 and probed > 0 and n_open > 0 and lo < hi").select("key", F.expr(f"1 + cast(cut * probed div {SHARE_PAIRS} as int)").alias("shares"))
+    live = rows.join(stats, "key")
+    named = lambda mark: ["key", "share", *[F.col(c).alias(f"{c}_{mark}") for c in ("k1", "k2", "ord", "open", "line")]]
+    cut = live.where(~F.col("probe")).withColumn("share", F.pmod("k1", F.col("shares")).cast("int")).select(*named("a"))
+    probed = live.where("probe").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1))).select(*named("b"))
+    met = cut.join(probed, ["key", "share"]).where(f"not (k1_a = k1_b and k2_a = k2_b) and if(ord_a < ord_b, open_b, open_a) and {within_edits('line_a', 'line_b', rule.edits)}")
+    later = [F.when(F.col("ord_a") < F.col("ord_b"), F.col(f"{k}_b")).otherwise(F.col(f"{k}_a")).alias(k) for k in ("k1", "k2")]
+    return near.unionByName(met.select(*later)).distinct()
 
 
 def duplicate_lines(docs: DataFrame, rule: LineRule = LineRule()) -> DataFrame:

@@ -441,8 +441,8 @@ def test_line_duplicates_by_brute_force(spark, monkeypatch):
         texts.append("\n".join(lines))
     gone = brute_lines(texts)
     want = {i: "\n".join(x for at, x in enumerate(t.split("\n")) if at not in gone[i]) for i, t in enumerate(texts)}
-    for crowd in (linedup.CROWD, 2):
-        monkeypatch.setattr(linedup, "CROWD", crowd)
+    for pairs in (linedup.SHARE_PAIRS, 3):
+        monkeypatch.setattr(linedup, "SHARE_PAIRS", pairs)
         got = {r.doc_id: r.text for r in linedup.clean(docs_of(spark, texts)).collect()}
         assert got == want
 
