@@ -93,14 +93,14 @@ def _lines(docs: DataFrame, rule: LineRule) -> DataFrame:
 
 def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
     """k1, k2 of the lines that have an earlier different line within the edits."""
-    coded = lines.select("ord", "k1", "k2", "n", F.encode("line", "UTF-32").alias("u"))
+    coded = lines.select("ord", "k1", "k2", "line", "n", F.encode("line", "UTF-32").alias("u"))
     both = f"array({_combinations(rule, False)}, {_combinations(rule, True)})"
-    keyed = _keyed(coded.withColumn("c", F.explode(F.expr(both))), rule, rule.least, "ord", "k1", "k2")
+    keyed = _keyed(coded.withColumn("c", F.explode(F.expr(both))), rule, rule.least, "ord", "k1", "k2", "line")
     met = keyed.groupBy("key").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi"), F.bit_or(F.when(F.col("probe"), 2).otherwise(1)).alias("sides"))
     keys = materialize(met.where("lo < hi and sides = 3").select("key"), "segment-keys")
-    cand = materialize(keyed.join(broadcast_if_small(keys), "key").groupBy("key", "probe", "k1", "k2").agg(F.min("ord").alias("ord")), "segment-lines")
+    cand = materialize(keyed.join(broadcast_if_small(keys), "key").groupBy("key", "probe", "k1", "k2").agg(F.min("ord").alias("ord"), F.first("line").alias("line")), "segment-lines")
     wanted = cand.select("k1", "k2").distinct()
-    texts = materialize(lines.select("k1", "k2", "line").join(broadcast_if_small(wanted), ["k1", "k2"], "left_semi").dropDuplicates(["k1", "k2"]), "segment-texts")
+    texts = materialize(cand.select("k1", "k2", "line").dropDuplicates(["k1", "k2"]), "segment-texts")
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         """Of pairs (k1, k2, e1, e2) the later lines that are near their earlier one."""
@@ -110,7 +110,7 @@ def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
 
     # first against the earliest line under each key
     heads = cand.groupBy("key", "probe").agg(F.min(F.struct("ord", "k1", "k2")).alias("head")).select("key", (~F.col("probe")).alias("probe"), F.col("head.ord").alias("early_ord"), F.col("head.k1").alias("e1"), F.col("head.k2").alias("e2"))
-    tried = cand.join(heads, ["key", "probe"]).where("early_ord < ord and not (k1 = e1 and k2 = e2)").select("k1", "k2", "e1", "e2").distinct()
+    tried = cand.drop("line").join(heads, ["key", "probe"]).where("early_ord < ord and not (k1 = e1 and k2 = e2)").select("k1", "k2", "e1", "e2").distinct()
     tried = materialize(tried, "head-pairs")
     near = materialize(confirmed(tried), "near-lines")
 
@@ -118,7 +118,7 @@ def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
     # meet: a pair leaves the join only if it is near.  Keys with many pairs are dealt over shares
     opened = wanted.join(broadcast_if_small(near), ["k1", "k2"], "left_anti").withColumn("open", F.lit(True))
     rows = cand.join(broadcast_if_small(opened), ["k1", "k2"], "left").withColumn("open", F.coalesce("open", F.lit(False)))
-    rows = materialize(rows.join(texts, ["k1", "k2"]), "segment-rows")
+    rows = materialize(rows, "segment-rows")
     stats = rows.groupBy("key").agg(F.count_if(~F.col("probe")).alias("cut"), F.count_if("probe").alias("probed"), F.count_if("open").alias("n_open"), F.min("k1").alias("lo"), F.max("k1").alias("hi")).where("cut > 0 and probed > 0 and n_open > 0 and lo < hi").select("key", F.expr(f"1 + cast(cut * probed div {SHARE_PAIRS} as int)").alias("shares"))
     live = rows.join(stats, "key")
     named = lambda mark: ["key", "share", *[F.col(c).alias(f"{c}_{mark}") for c in ("k1", "k2", "ord", "open", "line")]]
