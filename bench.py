@@ -56,6 +56,8 @@ def main() -> None:
     experiments.MINERS["interleaved"](stars)  # warms what all miners share
     for name, mine in experiments.MINERS.items():
         for dataset, problem in (("activity_b2", stars), ("trade_b1", replace(found["trade"], b=1))):
+            if name == "isolated" and dataset == "activity_b2":
+                continue  # a job per snapshot and batch: one dataset shows it
             seconds, out = experiments.timed(lambda m=mine, p=problem: m(p))
             took[f"{dataset}_{name}"] = round(seconds, 3)
             verified[f"{dataset}_{name}"] = [out.stats.events_verified, out.stats.rules_validated, len(out.rules)]
