@@ -1,15 +1,17 @@
 """Quality by perplexity under an interpolated modified Kneser-Ney trigram model of trusted text.
 
-Training counts word trigrams of a bounded sample of trusted documents.  The count tables stay
-sharded by n-gram: a shard's counts meet the totals of their contexts in joins on the context, which
-gives the discounted terms and the interpolation weights.  The sample bounds the finished model,
-which is broadcast as sorted arrays.  Scoring looks the words of whole texts up in it and gives
-each document's perplexity.  A document is kept when its perplexity is at most a threshold of its
-language: a quantile of what trusted documents outside the training fold get, times a slack.
+Training counts the word trigrams of all trusted documents outside the calibration fold.  Counts,
+and the totals and interpolation weights of contexts, are one table of hashed n-grams, dealt over
+shards by their leading bits, and never leave the cluster.  Scoring makes blocks of documents.  A block asks every shard once for its
+distinct n-grams, the shard answers in their order, and the answers meet the block's words again,
+which gives each document's perplexity.  A document is kept when its perplexity is at most a
+threshold of its language: a quantile of what trusted documents outside the training fold get,
+times a slack.
 """
 
 from __future__ import annotations
 
+import os
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -21,8 +23,12 @@ from pyspark.sql import functions as F
 from eventrules.llm.common import bounded_batches, broadcast_if_small, documents, materialize
 from eventrules.llm.wordhash import column_words, mix
 
-#: Characters of trusted text that training reads at most; bounds the model and its broadcast.
-TRAINING_CHARACTERS = 6_000_000
+#: Leading bits of an n-gram's hash that name its shard.
+SHARD_BITS = 10
+#: Words from which a block of documents is full.
+BLOCK_WORDS = 1 << 18
+#: Rows of the model that are packed together.
+PACKED = 1 << 19
 CALIBRATION_FOLD = 5  # one trusted document in five sets thresholds and is not trained on
 QUANTILE = 0.99
 SLACK = 1.25
@@ -30,12 +36,13 @@ SLACK = 1.25
 LEAST_CALIBRATION = 30
 
 _BEGIN = np.uint64(0x5851F42D4C957F2D)
+_ONE = np.array([0x9FB21C651E98DF25], dtype=np.uint64)
 _TWO = np.array([0xA0761D6478BD642F, 0xE7037ED1A0B428DB], dtype=np.uint64)
 _THREE = np.array([0x8EBC6AF09C88C6E3, 0x589965CC75374CC3, 0x1D8E4E27C47D124F], dtype=np.uint64)
 
 
-def _grams(words: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
-    """u, v, w, key(u, v), key(v, w), key(u, v, w) of every word w; documents open with two marks."""
+def _before(words: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The two words before every word; documents open with two marks."""
     v = np.empty_like(words)
     u = np.empty_like(words)
     if len(words):
@@ -44,8 +51,27 @@ def _grams(words: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
         v[opens] = _BEGIN
         u[1:], u[0] = v[:-1], _BEGIN
         u[opens] = _BEGIN
-    two = lambda a, b: mix(a * _TWO[0] + b * _TWO[1])
-    return u, v, words, two(u, v), two(v, words), mix(u * _THREE[0] + v * _THREE[1] + words * _THREE[2])
+    return u, v
+
+
+def _key(*words: np.ndarray) -> np.ndarray:
+    """Hash of n-grams, other for each length."""
+    factors = (_ONE, _TWO, _THREE)[len(words) - 1]
+    return mix(sum(w * f for w, f in zip(words, factors, strict=True)))
+
+
+def _block_keys(words: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct n-grams a block needs, sorted, and where uvw, uv, vw, v and w of each word are."""
+    u, v = _before(words, bounds)
+    keys, at = np.unique(np.concatenate([_key(u, v, words), _key(u, v), _key(v, words), _key(v), _key(words)]), return_inverse=True)
+    return keys, at.reshape(5, -1)
+
+
+def _shards(keys: np.ndarray) -> Iterator[tuple[int, slice]]:
+    """(shard, slice) of sorted keys."""
+    edges = np.searchsorted(keys >> np.uint64(64 - SHARD_BITS), np.arange((1 << SHARD_BITS) + 1, dtype=np.uint64))
+    for i in np.flatnonzero(edges[1:] > edges[:-1]):
+        yield int(i), slice(edges[i], edges[i + 1])
 
 
 def _discounts(counts: DataFrame, column: str) -> tuple[float, float, float]:
@@ -59,129 +85,199 @@ def _discounts(counts: DataFrame, column: str) -> tuple[float, float, float]:
     return tuple(min(max(x, 0.05), i - 0.05) for i, x in enumerate(d, 1))
 
 
-def _discounted(count: str, d: tuple[float, float, float]):
-    c = F.col(count)
-    return c - F.when(c == 1, d[0]).when(c == 2, d[1]).otherwise(d[2])
+def _discounted(c: np.ndarray, d: tuple[float, float, float]) -> np.ndarray:
+    return c - np.array([0.0, *d])[np.minimum(c, 3).astype(np.int64)]
 
 
 def _weight(d: tuple[float, float, float]):
     return (d[0] * F.col("n1") + d[1] * F.col("n2") + d[2] * F.col("n3")) / F.col("total")
 
 
-def _contexts(table: DataFrame, context: str, count: str) -> DataFrame:
-    return table.groupBy(context).agg(F.sum(count).alias("total"), F.count_if(F.col(count) == 1).alias("n1"), F.count_if(F.col(count) == 2).alias("n2"), F.count_if(F.col(count) >= 3).alias("n3"))
+def _contexts(table: DataFrame, context: list[str], count: str) -> DataFrame:
+    return table.groupBy(*context).agg(F.sum(count).alias("total"), F.count_if(F.col(count) == 1).alias("n1"), F.count_if(F.col(count) == 2).alias("n2"), F.count_if(F.col(count) >= 3).alias("n3"))
 
 
-class _Lookup:
-    """64-bit keys -> float32 values: sorted keys with a directory over their leading bits."""
+@dataclass
+class QualityModel:
+    """``table`` (shard, keys, count, total, weight): packed n-grams with their count (of bigrams and
+    words the continuation count) and, as contexts, their total and interpolation weight.  What is
+    missing is 0.  ``discounts`` by length; ``seen``: sum of the words' counts; ``unknown``:
+    probability of a new word."""
+
+    table: DataFrame
+    discounts: tuple[tuple[float, float, float], ...]
+    seen: int
+    unknown: float
 
-    def __init__(self, keys: np.ndarray, values: np.ndarray):
-        order = np.argsort(keys, kind="stable")
-        self.keys, self.values = keys[order], values[order].astype(np.float32)
-        self.bits = max(1, int(len(keys)).bit_length())
-        heads = (self.keys >> np.uint64(64 - self.bits)).astype(np.int64)
-        self.directory = np.searchsorted(heads, np.arange((1 << self.bits) + 1)).astype(np.int32)
 
-    def get(self, keys: np.ndarray, default: float) -> np.ndarray:
-        out = np.full(len(keys), default, dtype=np.float32)
-        if not len(self.keys):
-            return out
-        heads = (keys >> np.uint64(64 - self.bits)).astype(np.int64)
-        at, end = self.directory[heads], self.directory[heads + 1]
-        left = np.flatnonzero(at < end)
-        at, end, wanted = at[left], end[left], keys[left]
-        while len(left):
-            found = self.keys[at]
-            hit = found == wanted
-            out[left[hit]] = self.values[at[hit]]
-            more = (found < wanted) & (at + 1 < end)
-            left, at, end, wanted = left[more], at[more] + 1, end[more], wanted[more]
-        return out
+VALUES = ("count", "total", "weight")
+_PACKED = "shard int, keys binary, " + ", ".join(f"{v} binary" for v in VALUES)
 
 
-@dataclass
-class QualityModel:
-    """p1 by w, a2 by (v, w), g2 by v, a3 by (u, v, w), g3 by (u, v); ``unknown``: p1 of a new word."""
+def _packed(part: DataFrame, *words: str) -> DataFrame:
+    """Rows (words, values; 0 where there is none) as rows of ``QualityModel.table``."""
 
-    tables: dict[str, tuple[np.ndarray, np.ndarray]]
-    unknown: float
-
-    def lookups(self) -> dict[str, _Lookup]:
-        return {k: _Lookup(*v) for k, v in self.tables.items()}
+    def pack(rows: list[pa.RecordBatch]) -> pa.RecordBatch:
+        columns = [np.concatenate([b.column(i).to_numpy(zero_copy_only=False) for b in rows]) for i in range(len(words) + len(VALUES))]
+        keys = _key(*[c.view(np.uint64) for c in columns[: len(words)]])
+        order = np.argsort(keys)
+        keys, values = keys[order], [c[order] for c in columns[len(words) :]]
+        parts = list(_shards(keys))
+        return pa.RecordBatch.from_arrays([pa.array([i for i, _ in parts], pa.int32()), *[pa.array([c[at].tobytes() for _, at in parts], pa.binary()) for c in (keys, *values)]], names=["shard", "keys", *VALUES])
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
+        for batch in batches:
+            held.append(batch)
+            n += len(batch)
+            if n >= PACKED:
+                yield pack(held)
+                held, n = [], 0
+        if n:
+            yield pack(held)
 
-def log_probability(lookups: dict[str, _Lookup], unknown: float, words: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    _, v, w, uv, vw, uvw = _grams(words, bounds)
-    p = lookups["p1"].get(w, unknown)
-    p = lookups["a2"].get(vw, 0.0) + lookups["g2"].get(v, 1.0) * p
-    p = lookups["a3"].get(uvw, 0.0) + lookups["g3"].get(uv, 1.0) * p
-    return np.log(p.astype(np.float64))
+    values = [(F.col(v) if v in part.columns else F.lit(0)).cast("float").alias(v) for v in VALUES]
+    return part.select(*words, *values).mapInArrow(run, _PACKED)
 
 
-def train(trusted: DataFrame, max_characters: int = TRAINING_CHARACTERS) -> QualityModel:
-    """Fits on (doc_id, text) rows: all of them, or, beyond ``max_characters``, the documents with the
-    smallest hashes of doc_id, whole texts."""
+def train(trusted: DataFrame) -> QualityModel:
+    """Fits on all (doc_id, text) rows."""
     bounded_batches(trusted.sparkSession)
-    rows = documents(trusted, "doc_id", "text").where("text is not null")
-    total = rows.agg(F.sum(F.length("text"))).first()[0] or 0
-    if total > max_characters:
-        rows = rows.where(F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1_000_003)) < F.lit(int(1_000_003 * max_characters / total)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for _, words, bounds in column_words(batch.column(1)):
-                _, v, w, uv, vw, uvw = _grams(words, bounds)
-                _, first, n = np.unique(uvw, return_index=True, return_counts=True)
-                yield pa.RecordBatch.from_arrays([*[pa.array(x[first].view(np.int64)) for x in (uvw, uv, vw, v, w)], pa.array(n.astype(np.int64))], names=["uvw", "uv", "vw", "v", "w", "n"])
-
-    counted = rows.mapInArrow(run, "uvw long, uv long, vw long, v long, w long, n long")
-    three = materialize(counted.groupBy("uvw", "uv", "vw", "v", "w").agg(F.sum("n").alias("c")), "trigrams")
-    two = materialize(three.groupBy("vw", "v", "w").agg(F.count("*").alias("c")), "bigrams")
+            for _, words, bounds in column_words(batch.column(0)):
+                u, v = _before(words, bounds)
+                _, first, n = np.unique(_key(u, v, words), return_index=True, return_counts=True)
+                order = np.argsort(u[first])  # equal words side by side: smaller shuffles
+                first, n = first[order], n[order]
+                yield pa.RecordBatch.from_arrays([*[pa.array(x[first].view(np.int64)) for x in (u, v, words)], pa.array(n.astype(np.int64))], names=["u", "v", "w", "n"])
+
+    counted = documents(trusted, "text").where("text is not null").mapInArrow(run, "u long, v long, w long, n long")
+    three = materialize(counted.groupBy("u", "v", "w").agg(F.sum("n").alias("c")), "trigrams")
+    two = materialize(three.groupBy("v", "w").agg(F.count("*").alias("c")), "bigrams")
     one = two.groupBy("w").agg(F.count("*").alias("c"))
     d3, d2, d1 = _discounts(three, "c"), _discounts(two, "c"), _discounts(one, "c")
-    c3, c2 = _contexts(three, "uv", "c"), _contexts(two, "v", "c")
+    c3, c2 = _contexts(three, ["u", "v"], "c"), _contexts(two, ["v"], "c")
     whole = one.agg(F.sum("c").alias("total"), F.count("*").alias("words"), F.count_if(F.col("c") == 1).alias("n1"), F.count_if(F.col("c") == 2).alias("n2"), F.count_if(F.col("c") >= 3).alias("n3")).first()
     seen = whole["total"] or 0
     unknown = (d1[0] * whole["n1"] + d1[1] * whole["n2"] + d1[2] * whole["n3"]) / seen / (whole["words"] + 1) if seen else 1.0
-    parts = {
-        "p1": one.select(F.col("w").alias("key"), (_discounted("c", d1) / F.lit(float(seen or 1)) + F.lit(unknown)).alias("value")),
-        "a2": two.join(c2, "v").select(F.col("vw").alias("key"), (_discounted("c", d2) / F.col("total")).alias("value")),
-        "g2": c2.select(F.col("v").alias("key"), _weight(d2).alias("value")),
-        "a3": three.join(c3, "uv").select(F.col("uvw").alias("key"), (_discounted("c", d3) / F.col("total")).alias("value")),
-        "g3": c3.select(F.col("uv").alias("key"), _weight(d3).alias("value")),
-    }
-    tables = {}
-    for name, part in parts.items():
-        got = part.select("key", F.col("value").cast("float")).toArrow()
-        tables[name] = (got["key"].to_numpy().view(np.uint64), got["value"].to_numpy().astype(np.float32))
-    return QualityModel(tables, unknown)
+    parts = [
+        *[_packed(t.withColumnRenamed("c", "count"), *words) for t, words in ((three, "uvw"), (two, "vw"), (one, "w"))],
+        *[_packed(t.withColumn("weight", _weight(d)), *words) for t, words, d in ((c3, "uv", d3), (c2, "v", d2))],
+    ]
+    table = parts[0]
+    for part in parts[1:]:
+        table = table.unionByName(part)
+    return QualityModel(table, (d1, d2, d3), seen, unknown)
+
+
+def _answers(asked: DataFrame, model: QualityModel) -> DataFrame:
+    """(block, shard, values): those of the n-grams in ``asked`` (block, shard, keys), in their order."""
+
+    def merged(held: list[list[bytes]]) -> tuple[np.ndarray, list[np.ndarray]]:
+        if not held:
+            return np.empty(0, np.uint64), []
+        keys = np.frombuffer(b"".join(h[0] for h in held), np.uint64)
+        keys, index = np.unique(keys, return_inverse=True)  # a bigram or word may be a context too
+        return keys, [np.bincount(index, np.frombuffer(b"".join(h[i] for h in held), np.float32), len(keys)).astype(np.float32) for i in range(1, len(VALUES) + 1)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard, held, table = None, [], None
+        for batch in batches:
+            out = []
+            for at, block, *packed in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                if at != shard:
+                    shard, held, table = at, [], None
+                if block is None:  # the model's rows of a shard come first
+                    held.append(packed)
+                    continue
+                if table is None:
+                    table, held = merged(held), []
+                keys, values = table
+                wanted = np.frombuffer(packed[0], np.uint64)
+                if len(keys):
+                    found = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+                    hit = keys[found] == wanted
+                    got = [np.where(hit, v[found], np.float32(0)).tobytes() for v in values]
+                else:
+                    got = [bytes(4 * len(wanted))] * len(VALUES)
+                out.append((block, at, *got))
+            if out:
+                kinds = (pa.int64(), pa.int32(), *[pa.binary()] * len(VALUES))
+                yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], names=["block", "shard", *VALUES])
+
+    none = F.lit(None)
+    both = model.table.select("shard", none.cast("long").alias("block"), "keys", *VALUES).unionByName(asked.select("shard", "block", "keys", *[none.cast("binary").alias(v) for v in VALUES]))
+    dealt = both.repartition("shard").sortWithinPartitions("shard", F.col("block").asc_nulls_first())
+    return dealt.mapInArrow(run, "block long, shard int, " + ", ".join(f"{v} binary" for v in VALUES))
 
 
 def perplexity(docs: DataFrame, model: QualityModel, *carry: str) -> DataFrame:
     """The ``carry`` columns, n_words and perplexity (null without words) of every whole text."""
     spark = docs.sparkSession
     bounded_batches(spark)
-    shared = spark.sparkContext.broadcast(model)
+    # rows of blocks are large: they are read one by one
+    spark.conf.set("spark.sql.parquet.enableNestedColumnVectorizedReader", "false")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = shared.value
-        lookups = model.__dict__.setdefault("_lookups", None) or model.lookups()
-        model.__dict__["_lookups"] = lookups
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            held, first, n = [], 0, 0
+            for at, words, bounds in column_words(batch.column(0)):
+                held.append((words, np.diff(bounds)))
+                n += len(words)
+                last = at + len(bounds) - 1
+                if n < BLOCK_WORDS and last < len(batch):
+                    continue
+                words, sizes = (np.concatenate(x) for x in zip(*held, strict=True))
+                carried = [c.slice(first, last - first) for c in batch.columns[1:]]
+                lists = [pa.ListArray.from_arrays(pa.array([0, len(c)], pa.int32()), c) for c in (pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)), pa.array(words.view(np.int64)), *carried)]
+                block = int.from_bytes(os.urandom(8), "little", signed=True)
+                yield pa.RecordBatch.from_arrays([pa.array([block], pa.int64()), *lists], names=["block", "bounds", "words", *[f"c{i}" for i in range(len(carry))]])
+                held, first, n = [], last, 0
+
+    kinds = [docs.schema[c].dataType.simpleString() for c in carry]
+    held = ", ".join(f"c{i} array<{k}>" for i, k in enumerate(kinds))
+    rows = docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry])
+    blocks = materialize(rows.mapInArrow(cut, f"block long, bounds array<long>, words array<long>, {held}"), "blocks")
+
+    def arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray]:
+        bounds, words = (batch.column(c)[i].values.to_numpy(zero_copy_only=False) for c in ("bounds", "words"))
+        return words.astype(np.int64).view(np.uint64), bounds.astype(np.int64)
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(len(batch)):
+                keys, _ = _block_keys(*arrays(batch, i))
+                parts = list(_shards(keys))
+                block = pa.array([batch.column("block")[i].as_py()] * len(parts), pa.int64())
+                yield pa.RecordBatch.from_arrays([block, pa.array([s for s, _ in parts], pa.int32()), pa.array([keys[at].tobytes() for _, at in parts], pa.binary())], names=["block", "shard", "keys"])
+
+    (d1, d2, d3), seen, unknown = model.discounts, max(model.seen, 1), model.unknown
+
+    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            n, score = np.zeros(len(batch), np.int64), np.full(len(batch), np.nan)
-            for first, words, bounds in column_words(batch.column(0)):
-                sums = np.concatenate([[0.0], np.cumsum(log_probability(lookups, model.unknown, words, bounds))])
-                size = np.diff(bounds)
-                n[first : first + len(size)] = size
+            for i in range(len(batch)):
+                words, bounds = arrays(batch, i)
+                _, at = _block_keys(words, bounds)
+                got = batch.column("answers")[i].as_py() or []
+                count, total, weight = (np.frombuffer(b"".join(g[v] for g in got), np.float32).astype(np.float64) for v in VALUES)
+                weight, total = np.where(total > 0, weight, 1.0), np.maximum(total, 1.0)
+                p = _discounted(count[at[4]], d1) / seen + unknown
+                p = _discounted(count[at[2]], d2) / total[at[3]] + weight[at[3]] * p
+                p = _discounted(count[at[0]], d3) / total[at[1]] + weight[at[1]] * p
+                sums, n = np.concatenate([[0.0], np.cumsum(np.log(p))]), np.diff(bounds)
                 with np.errstate(divide="ignore", invalid="ignore"):
-                    score[first : first + len(size)] = np.exp(-(sums[bounds[1:]] - sums[bounds[:-1]]) / size)
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(n), pa.array(score, mask=n == 0)], names=[*batch.schema.names[1:], "n_words", "perplexity"])
+                    value = np.exp(-(sums[bounds[1:]] - sums[bounds[:-1]]) / n)
+                yield pa.RecordBatch.from_arrays([*[batch.column(f"c{k}")[i].values for k in range(len(carry))], pa.array(n), pa.array(value, mask=n == 0)], names=[*carry, "n_words", "perplexity"])
 
-    kept = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
-    return docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry]).mapInArrow(run, f"{kept}, n_words long, perplexity double")
+    answers = _answers(blocks.select("block", "bounds", "words").mapInArrow(ask, "block long, shard int, keys binary"), model)
+    answers = answers.groupBy("block").agg(F.array_sort(F.collect_list(F.struct("shard", *VALUES))).alias("answers"))
+    kept = ", ".join(f"`{c}` {k}" for c, k in zip(carry, kinds, strict=True))
+    return blocks.join(answers, "block", "left").mapInArrow(score, f"{kept}, n_words long, perplexity double")
 
 
-def classify(docs: DataFrame, labels: DataFrame, *, max_characters: int = TRAINING_CHARACTERS, quantile: float = QUANTILE, slack: float = SLACK) -> DataFrame:
+def classify(docs: DataFrame, labels: DataFrame, *, quantile: float = QUANTILE, slack: float = SLACK) -> DataFrame:
     """doc_id, lang, n_words, perplexity, threshold, kept for every row.
 
     ``labels`` (doc_id, quality): documents of quality 1 are trusted.  A language with too few
@@ -193,7 +289,7 @@ def classify(docs: DataFrame, labels: DataFrame, *, max_characters: int = TRAINI
     good = broadcast_if_small(labels.where("quality = 1").select("doc_id").distinct())
     trusted = narrow.join(good, "doc_id", "left_semi")
     aside = F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(CALIBRATION_FOLD)) == 0, F.lit(False))
-    model = train(trusted.where(~aside), max_characters)
+    model = train(trusted.where(~aside))
     scored = materialize(perplexity(narrow, model, "doc_id", "lang"), "perplexity")
     held = scored.where(aside & F.col("perplexity").isNotNull()).join(good, "doc_id", "left_semi")
     of_lang = held.where("lang is not null").groupBy("lang").agg(F.count("*").alias("n"), (F.percentile_approx("perplexity", F.lit(quantile), F.lit(10_000)) * slack).alias("own")).where(F.col("n") >= LEAST_CALIBRATION).select("lang", "own")

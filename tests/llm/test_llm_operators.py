@@ -228,6 +228,15 @@ def test_perplexity_is_kneser_ney(spark):
         assert got[i] == pytest.approx(want, rel=1e-4)
 
 
+def test_quality_counts_all_trusted_text(spark):
+    # over six million characters, each document with words of its own: none may score as unseen
+    train = [" ".join(f"d{i}x{j % 9}" for j in range(9000)) for i in range(120)]
+    assert sum(map(len, train)) > 6_000_000
+    model = quality.train(docs_of(spark, train))
+    got = {r.doc_id: r.perplexity for r in quality.perplexity(docs_of(spark, [*train, "never seen words"]), model, "doc_id").collect()}
+    assert max(got[i] for i in range(len(train))) < 2 < got[len(train)]
+
+
 def test_quality_separates_labelled_documents(spark):
     d = "/root/testdata/sf0.01"
     labels = spark.read.parquet(f"{d}/labels.parquet")
