@@ -10,8 +10,8 @@
    near copies with a linear number of comparisons.  Then members that this left in different
    components are compared.  Against a large component a document is compared in blocks with all
    its members, and only links come out.  Between small ones candidates are pairs of a region; a
-   region where that would be many is split by the next signature value, and so on down the tree;
-   what is still crowded at its end is compared in blocks too.
+   region where that would be many is compared in blocks too, so that a pair meets however crowded
+   its region is.
 4. Candidates are confirmed on their full sets, and links are contracted to components.
 """
 
@@ -33,7 +33,7 @@ from eventrules.llm.wordhash import column_words, mix, shingles
 @dataclass(frozen=True)
 class Forest:
     """``percent``: a link needs 100 * common >= percent * union.  ``trees`` orders of ``depth``
-    values; regions begin at ``least_depth`` and are split by ``stride`` values; ``crowd``: pairs beyond which a region is split;
+    values; regions share ``least_depth``; ``crowd``: pairs beyond which a region is compared in blocks;
     ``hubs``: central members of a region with which the others are compared first;
     ``small``: members up to which a component is compared pair by pair, beyond that in blocks of
     ``block_bytes``."""
@@ -43,7 +43,6 @@ class Forest:
     trees: int = 16
     depth: int = 8
     least_depth: int = 4
-    stride: int = 2
     crowd: int = 100
     hubs: int = 4
     small: int = 16
@@ -56,8 +55,8 @@ class Forest:
 
     @property
     def levels(self) -> list[int]:
-        """Prefix lengths at which regions are formed; the last is the whole depth."""
-        return sorted({*range(self.least_depth, self.depth + 1, self.stride), self.depth})
+        """Prefix lengths that get a key: that of regions, and the whole depth."""
+        return sorted({self.least_depth, self.depth})
 
     def floor(self) -> float:
         """Share of equal signature values under which a pair is not confirmed: five standard
@@ -244,26 +243,17 @@ def near_duplicates(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     frontier = materialize(frontier, "frontier")
     links = links.unionByName(materialize(_against_large(frontier, depths[0], sets, forest), "block-links"))
     frontier = frontier.where(F.col("size") <= forest.small).drop("size")
-    emitted = None
-    for at, key in enumerate(depths):
-        frontier = materialize(frontier, "frontier")
-        sizes = frontier.groupBy(key, "component").agg(F.count("*").alias("n"))
-        stats = sizes.groupBy(key).agg(F.sum("n").alias("total"), F.max(F.struct("n", (-F.col("component")).alias("minus"))).alias("top")).select(key, "total", (-F.col("top.minus")).alias("major"), (F.col("total") - F.col("top.n")).alias("apart")).where("apart > 0")
-        open_rows = frontier.join(stats, key)
-        now = open_rows.where(F.col("apart") * F.col("total") <= forest.crowd)
-        minor = now.where("component <> major").select(key, F.col("rep").alias("p"), F.col("component").alias("pc"))
-        other = now.select(key, F.col("rep").alias("q"), F.col("component").alias("qc"))
-        met = minor.join(other, key).where("pc <> qc").select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b")).distinct()
-        met = materialize(met, "region-pairs")
-        emitted = met if emitted is None else emitted.unionByName(met)
-        if at == len(depths) - 1:  # alike in all values and still many: compared in blocks
-            dense = materialize(open_rows.where(F.col("apart") * F.col("total") > forest.crowd).select(F.col(key).alias("target"), "rep"), "dense")
-            links = links.unionByName(materialize(_in_blocks(dense, dense, sets, forest), "dense-links"))
-            break
-        frontier = open_rows.where(F.col("apart") * F.col("total") > forest.crowd).select("rep", "component", *depths[at + 1 :])
-        if frontier.isEmpty():
-            break
-    rest = materialize(emitted.distinct().join(pairs, ["a", "b"], "left_anti"), "rest-pairs")
+    frontier, key = materialize(frontier, "frontier"), depths[0]
+    sizes = frontier.groupBy(key, "component").agg(F.count("*").alias("n"))
+    stats = sizes.groupBy(key).agg(F.sum("n").alias("total"), F.max(F.struct("n", (-F.col("component")).alias("minus"))).alias("top")).select(key, "total", (-F.col("top.minus")).alias("major"), (F.col("total") - F.col("top.n")).alias("apart")).where("apart > 0")
+    open_rows = materialize(frontier.join(stats, key).select(key, "rep", "component", (F.col("component") == F.col("major")).alias("of_major"), (F.col("apart") * F.col("total") > forest.crowd).alias("crowded")), "open")
+    now, dense = open_rows.where("not crowded"), open_rows.where("crowded").withColumnRenamed(key, "target")
+    minor = now.where("not of_major").select(key, F.col("rep").alias("p"), F.col("component").alias("pc"))
+    other = now.select(key, F.col("rep").alias("q"), F.col("component").alias("qc"))
+    met = minor.join(other, key).where("pc <> qc").select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b")).distinct()
+    rest = materialize(met.join(pairs, ["a", "b"], "left_anti"), "rest-pairs")
+    asked, members = dense.where("not of_major").select("target", "rep"), dense.select("target", "rep")
+    links = links.unionByName(materialize(_in_blocks(asked, members, sets, forest), "dense-links"))
     alike = materialize(_alike(rest, signatures, forest.floor()), "alike")
     more = materialize(_confirmed(alike, sets, forest.percent), "confirmed")
     label = materialize(components(links.unionByName(more)), "components")

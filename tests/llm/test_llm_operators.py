@@ -148,6 +148,24 @@ def test_near_duplicates_by_brute_force(spark, forest):
     assert got == brute_components(texts)
 
 
+def test_near_duplicates_in_a_crowd(spark):
+    # pairs amid unlinked pages of one template share short prefixes, seldom whole ones
+    rng = random.Random(12)
+    template, texts = [f"t{i}" for i in range(300)], []
+    for page in range(50):
+        own = list(template)
+        for at in rng.sample(range(300), 5):
+            own[at] = f"p{page}x{at}"
+        near = list(own)
+        for at in rng.sample(range(10, 290), 4):
+            near[at] = f"q{page}x{at}"
+        texts += [" ".join(own), " ".join(near)]
+    want = brute_components(texts)
+    assert len({c for _, c in want.values()}) > 40
+    forest = neardup.Forest(trees=4, least_depth=1)
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.near_duplicates(docs_of(spark, texts), forest).collect()} == want
+
+
 def test_near_duplicates_on_the_table(sample, rows):
     ids = sorted(rows)
     want = brute_components([rows[i].text for i in ids])
