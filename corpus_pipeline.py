@@ -17,6 +17,9 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 #: Confidence under which a document's language counts as not identified.
 LEAST_SCORE = 0.5
 
+#: Near-duplicates link at a similarity of 0.8; a pair there shares no region once in 100,000 times.
+NEAR = neardup.Forest(percent=80, least_depth=3)
+
 
 def _own(docs: DataFrame) -> DataFrame:
     """The columns of documents alone, so that no other one can clash."""
@@ -44,7 +47,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays: the smallest doc_id."""
     docs = _own(docs)
-    gone = materialize(neardup.near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct(), "near-gone")
+    gone = materialize(neardup.near_duplicates(docs, NEAR).where(~F.col("kept")).select("doc_id").distinct(), "near-gone")
     return docs.join(broadcast_if_small(gone), "doc_id", "left_anti").select(*COLUMNS)
 
 

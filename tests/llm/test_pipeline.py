@@ -6,13 +6,26 @@ from collections import defaultdict
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
-from test_llm_operators import SF_TINY, WORD, base_secrets, brute_components, brute_lines  # noqa: E402
+from test_llm_operators import SF_TINY, WORD, base_secrets, brute_components, brute_lines, docs_of  # noqa: E402
 
 import corpus_pipeline  # noqa: E402
 from eventrules.llm import bpe  # noqa: E402
 from eventrules.llm.common import materialize  # noqa: E402
 
 
+def test_near_copies_of_four_fifths_go(spark):
+    texts = []
+    for page in range(20):
+        one = [f"p{page}w{i}" for i in range(300)]
+        two = list(one)
+        for at in range(20, 20 + 6 * 40, 40):  # six words, 30 of 296 shingles: similarity 0.816
+            two[at] = f"p{page}x{at}"
+        texts += [" ".join(one), " ".join(two)]
+    assert len({c for _, c in brute_components(texts, 80).values()}) == 20 and len({c for _, c in brute_components(texts).values()}) == 40
+    kept = corpus_pipeline.near_dedup(spark, docs_of(spark, texts), SF_TINY)
+    assert sorted(r.doc_id for r in kept.collect()) == list(range(0, 40, 2))
+
+
 def test_stages(spark):
     docs = spark.read.parquet(f"{SF_TINY}/documents.parquet")
     columns, kept = docs.columns, []
