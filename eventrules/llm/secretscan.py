@@ -1,8 +1,8 @@
 """Secret scanning with corpus-wide ownership.
 
 Patterns propose spans in every whole text.  The hash of each candidate value is counted over the
-corpus by distinct repositories and distinct owners: a value that many of them carry is a copied
-example, one that stays with a single owner and looks random is a live credential.
+corpus by distinct owners: a value that several of them carry is a copied example, however often;
+one that stays with its owner and looks random is a live credential, however many copies it has.
 """
 
 from __future__ import annotations
@@ -32,9 +32,8 @@ _MORE = (
 KINDS = (*BASE, *[k for k, _, _ in _MORE])
 _WORDS = (b"passw", b"secret", b"token", b"apikey", b"api_key")
 
-#: A value carried by this many owners, or by this many repositories, is an example.
+#: A value carried by this many owners is an example.
 EXAMPLE_OWNERS = 3
-EXAMPLE_REPOSITORIES = 10
 #: Bits per character from which a value looks random.
 LIVE_ENTROPY = 2.8
 SALTS = 16
@@ -79,17 +78,17 @@ def candidates(docs: DataFrame, *carry: str) -> DataFrame:
     return docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry]).mapInArrow(run, f"{kept}, spans array<struct<start:long,stop:long,kind:string,mark:string,random:boolean>>")
 
 
-def scan(docs: DataFrame, *, owner: str = "source", repository: str = "doc_id") -> DataFrame:
+def scan(docs: DataFrame, *, owner: str = "source") -> DataFrame:
     """One row per document: doc_id, spans (with ``verdict``: example, live or weak).
 
-    Values are counted over the distinct non-null ``owner`` and ``repository`` values of all rows.
+    Values are counted over the distinct non-null ``owner`` values of all rows.
     Null and empty texts have no spans; a null owner counts for none; repeated rows are scanned
     each and count once; an empty table gives no rows; other columns are ignored."""
-    rows = docs.select(F.col(f"`{repository}`").alias("doc_id") if repository == "doc_id" else F.col("doc_id"), "text", F.col(f"`{owner}`").alias("owner"), F.col(f"`{repository}`").alias("repository"))
-    made = materialize(candidates(rows, "doc_id", "owner", "repository").withColumn("row", F.monotonically_increasing_id()), "secrets")
-    flat = made.select("row", "owner", "repository", F.posexplode("spans").alias("at", "span")).select("row", "owner", "repository", "at", "span.*")
-    spread = flat.groupBy("mark").agg(F.countDistinct("owner").alias("owners"), F.countDistinct("repository").alias("repositories"))
-    examples = spread.where((F.col("owners") >= EXAMPLE_OWNERS) | (F.col("repositories") >= EXAMPLE_REPOSITORIES))
+    rows = docs.select("doc_id", "text", F.col(f"`{owner}`").alias("owner"))
+    made = materialize(candidates(rows, "doc_id", "owner").withColumn("row", F.monotonically_increasing_id()), "secrets")
+    flat = made.select("row", "owner", F.posexplode("spans").alias("at", "span")).select("row", "owner", "at", "span.*")
+    spread = flat.groupBy("mark").agg(F.countDistinct("owner").alias("owners"))
+    examples = spread.where(F.col("owners") >= EXAMPLE_OWNERS)
     # a copied value may sit in a third of all rows: its row here is dealt over salts
     salted = examples.select("mark", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
     judged = flat.withColumn("salt", F.pmod(F.xxhash64("row"), F.lit(SALTS)).cast("int")).join(salted.withColumn("example", F.lit(True)), ["mark", "salt"], "left")

@@ -361,6 +361,12 @@ def test_ownership_separates_examples_from_live_secrets(spark):
     assert text[9] == "<secret> end" and text[0] == data[0][1] and text[10] == data[5][1]
 
 
+def test_copies_of_one_owner_are_no_examples(spark):
+    docs = docs_of(spark, [f"page {i} token = 0f1e2d3c4b5a69788796a5b4" for i in range(40)], source="one")
+    assert {s.verdict for r in secretscan.scan(docs).collect() for s in r.spans} == {"live"}
+    assert {r.text for r in secretscan.redact(docs).collect()} == {f"page {i} <secret>" for i in range(40)}
+
+
 # -- 8: host rules -------------------------------------------------------------------------------------
 def measures_of(text):
     w = WORD.findall(text or "")
