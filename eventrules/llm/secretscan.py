@@ -2,15 +2,14 @@
 
 Patterns propose spans in every whole text.  The hash of each candidate value is counted over the
 corpus by distinct owners: a value that several of them carry is a copied example, however often;
-one that stays with its owner and looks random is a live credential, however many copies it has.
+one that stays with its owner is a live credential, however many copies it has and
+however short it is.  Only one character over and over (xxxxxx) is weak: a blank to be filled.
 """
 
 from __future__ import annotations
 
 import hashlib
-import math
 import re
-from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -34,8 +33,6 @@ _WORDS = (b"passw", b"secret", b"token", b"apikey", b"api_key")
 
 #: A value carried by this many owners is an example.
 EXAMPLE_OWNERS = 3
-#: Bits per character from which a value looks random.
-LIVE_ENTROPY = 2.8
 SALTS = 16
 REDACTED = "<secret>"
 
@@ -55,27 +52,22 @@ def find(text: str) -> list[tuple[int, int, str, str]]:
     return sorted(found, key=lambda x: (x[0], KINDS.index(x[2]), x[1]))
 
 
-def entropy(value: str) -> float:
-    n = len(value)
-    return -sum(c / n * math.log2(c / n) for c in Counter(value).values())
-
-
 def candidates(docs: DataFrame, *carry: str) -> DataFrame:
-    """The ``carry`` columns and spans array<struct<start, stop, kind, mark, random>> of every row;
+    """The ``carry`` columns and spans array<struct<start, stop, kind, mark, varied>> of every row;
     ``mark`` is a 128-bit hash of the value."""
     bounded_batches(docs.sparkSession)
-    span = pa.struct([("start", pa.int64()), ("stop", pa.int64()), ("kind", pa.string()), ("mark", pa.string()), ("random", pa.bool_())])
+    span = pa.struct([("start", pa.int64()), ("stop", pa.int64()), ("kind", pa.string()), ("mark", pa.string()), ("varied", pa.bool_())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             spans = [
-                [{"start": s, "stop": e, "kind": k, "mark": hashlib.blake2b(v.encode("utf-8", "replace"), digest_size=16).hexdigest(), "random": entropy(v) >= LIVE_ENTROPY} for s, e, k, v in find(t or "")]
+                [{"start": s, "stop": e, "kind": k, "mark": hashlib.blake2b(v.encode("utf-8", "replace"), digest_size=16).hexdigest(), "varied": len(set(v)) > 1} for s, e, k, v in find(t or "")]
                 for t in batch.column(0).to_pylist()
             ]
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(spans, pa.list_(span))], names=[*batch.schema.names[1:], "spans"])
 
     kept = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
-    return docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry]).mapInArrow(run, f"{kept}, spans array<struct<start:long,stop:long,kind:string,mark:string,random:boolean>>")
+    return docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry]).mapInArrow(run, f"{kept}, spans array<struct<start:long,stop:long,kind:string,mark:string,varied:boolean>>")
 
 
 def scan(docs: DataFrame, *, owner: str = "source") -> DataFrame:
@@ -92,7 +84,7 @@ def scan(docs: DataFrame, *, owner: str = "source") -> DataFrame:
     # a copied value may sit in a third of all rows: its row here is dealt over salts
     salted = examples.select("mark", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
     judged = flat.withColumn("salt", F.pmod(F.xxhash64("row"), F.lit(SALTS)).cast("int")).join(salted.withColumn("example", F.lit(True)), ["mark", "salt"], "left")
-    verdict = F.when(F.col("example"), "example").when(F.col("random"), "live").otherwise("weak")
+    verdict = F.when(F.col("example"), "example").when(F.col("varied"), "live").otherwise("weak")
     per_row = judged.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("at", "start", "stop", "kind", verdict.alias("verdict")))).alias("judged"))
     spans = F.coalesce(F.transform("judged", lambda s: F.struct(s.start.alias("start"), s.stop.alias("stop"), s.kind.alias("kind"), s.verdict.alias("verdict"))), F.expr("cast(array() as array<struct<start:long,stop:long,kind:string,verdict:string>>)"))
     return made.select("row", "doc_id").join(per_row, "row", "left").select("doc_id", spans.alias("spans"))
@@ -117,7 +109,7 @@ def digest(found: DataFrame) -> DataFrame:
 
 
 def redact(docs: DataFrame) -> DataFrame:
-    """``docs`` with every live-looking secret replaced; text lengths in ``n_chars`` follow.
+    """``docs`` with every live secret replaced; text lengths in ``n_chars`` follow.
 
     Overlapping spans are replaced as one.  All rows and columns stay."""
     live = scan(docs).select("doc_id", F.filter("spans", lambda s: s.verdict == "live").alias("_live")).where("size(_live) > 0").dropDuplicates(["doc_id"])

@@ -367,6 +367,12 @@ def test_copies_of_one_owner_are_no_examples(spark):
     assert {r.text for r in secretscan.redact(docs).collect()} == {f"page {i} <secret>" for i in range(40)}
 
 
+def test_short_secrets_of_one_owner_are_redacted(spark):
+    values = ["abc123", "aab123c", "letmein1", "hunter22", "aaaaab", "11112222"]
+    docs = docs_of(spark, [f"password={v} end" for v in values] + ["key AKIA" + "A" * 16 + " end"])
+    assert {r.text for r in secretscan.redact(docs).collect()} == {"<secret> end", "key <secret> end"}
+
+
 # -- 8: host rules -------------------------------------------------------------------------------------
 def measures_of(text):
     w = WORD.findall(text or "")
