@@ -9,23 +9,29 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Rows of narrow (id, flag) tables that may be broadcast after they have been counted.
-BROADCAST_ROWS = 2_000_000
+#: Bytes of a table that may be broadcast after they have been counted.
+BROADCAST_BYTES = 48 << 20
+#: A key is hot when it holds more than one in so many of all rows: there are at most so many.
+HOT_SHARE = 2_000
 
 ARROW_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch"
 ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder every executor can read: ``spark.checkpoint.dir``; a temporary one only
-    where the session has none (local tests)."""
+    """The folder every executor can read: ``spark.checkpoint.dir``.  Only a session whose executors
+    are threads of the driver may go without; it gets a temporary folder."""
     set_dir = spark.conf.get("spark.checkpoint.dir", None)
     if not set_dir:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         set_dir = _LOCAL.setdefault("dir", tempfile.mkdtemp(prefix="eventrules-"))
     return set_dir.rstrip("/")
 
 
 _LOCAL: dict[str, str] = {}
+_WRITTEN: list[str] = []
 
 
 def materialize(df: DataFrame, label: str) -> DataFrame:
@@ -34,9 +40,35 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _WRITTEN.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def written() -> int:
+    """A mark of what has been written so far, for ``sweep``."""
+    return len(_WRITTEN)
+
+
+def sweep(spark: SparkSession, since: int = 0, keep: DataFrame | None = None) -> None:
+    """Removes the intermediate tables written after the mark ``since``, but for those that ``keep``
+    reads.  For callers that have stored the results computed from them."""
+    kept = "\n".join(keep.inputFiles()) if keep is not None else ""
+    for path in _WRITTEN[since:]:
+        if path.rsplit("/", 1)[-1] not in kept:
+            target = spark._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+    del _WRITTEN[since:]
+
+
+def numbered(docs: DataFrame, label: str) -> tuple[DataFrame, str]:
+    """``docs`` stored with a number for each row, and that column's name (one ``docs`` does not
+    have).  Later steps go by the number: rows may repeat a doc_id, or have none."""
+    name = "_row"
+    while name in docs.columns:
+        name += "_"
+    return materialize(docs.withColumn(name, F.monotonically_increasing_id()), label), name
+
+
 def bounded_batches(spark: SparkSession) -> None:
     """Arrow batches by bytes, so that a run of very long documents stays small in Python."""
     spark.conf.set(ARROW_ROWS, "1000")
@@ -46,10 +78,27 @@ def bounded_batches(spark: SparkSession) -> None:
         pass
 
 
-def broadcast_if_small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """A broadcast hint behind a count of the rows; beyond the limit Spark shuffles."""
-    few = df.limit(limit + 1).count() <= limit
-    return F.broadcast(df) if few else df
+def broadcast_if_small(df: DataFrame, width: Column | None = None, limit: int = BROADCAST_BYTES) -> DataFrame:
+    """A broadcast hint behind a count of the bytes; beyond the limit Spark shuffles.  ``width``:
+    bytes of a row; 16 a column unless given, with the lengths of strings."""
+    if width is None:
+        width = F.lit(16 * len(df.columns))
+        for name, kind in df.dtypes:
+            if kind in ("string", "binary"):
+                width = width + F.coalesce(F.octet_length(F.col(f"`{name}`")), F.lit(0))
+    size = df.agg(F.sum(width.cast("long"))).first()[0] or 0
+    return F.broadcast(df) if size <= limit else df
+
+
+def join_hot(rows: DataFrame, keyed: DataFrame, keys: list[str], copies: str, total: int) -> DataFrame:
+    """``rows`` left-joined with ``keyed`` (one row a key; ``copies``: how many rows have it).  Keys
+    that hold more than one in HOT_SHARE of all ``total`` rows are at most HOT_SHARE: they are
+    broadcast, so none of them meets in one task; the others are shuffled."""
+    hot = F.col(copies) * HOT_SHARE > total
+    marked = rows.join(F.broadcast(keyed.where(hot).select(*keys, F.lit(True).alias("_hot"))), keys, "left")
+    few = marked.where("_hot").drop("_hot").join(F.broadcast(keyed.where(hot)), keys, "left")
+    many = marked.where("_hot is null").drop("_hot").join(keyed.where(~hot), keys, "left")
+    return few.unionByName(many)
 
 
 def documents(docs: DataFrame, *names: str) -> DataFrame:

@@ -15,7 +15,7 @@ def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return neardup.near_duplicates(load(spark, sf_dir, "documents"))
+    return neardup.near_duplicates(load(spark, sf_dir, "documents")).drop("first")
 
 
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from eventrules.llm.common import bounded_batches, broadcast_if_small, documents, materialize
+from eventrules.llm.common import bounded_batches, broadcast_if_small, join_hot, materialize
 
 # The base patterns, in the order in which spans of one start are listed.
 BASE = ("assign", "access", "hex")
@@ -33,7 +33,6 @@ _WORDS = (b"passw", b"secret", b"token", b"apikey", b"api_key")
 
 #: A value carried by this many owners is an example.
 EXAMPLE_OWNERS = 3
-SALTS = 16
 REDACTED = "<secret>"
 
 
@@ -54,7 +53,8 @@ def find(text: str) -> list[tuple[int, int, str, str]]:
 
 def candidates(docs: DataFrame, *carry: str) -> DataFrame:
     """The ``carry`` columns and spans array<struct<start, stop, kind, mark, varied>> of every row;
-    ``mark`` is a 128-bit hash of the value."""
+    ``mark`` is a 128-bit hash of the value.  Null and empty texts have no spans; rows are scanned
+    each; an empty table gives no rows."""
     bounded_batches(docs.sparkSession)
     span = pa.struct([("start", pa.int64()), ("stop", pa.int64()), ("kind", pa.string()), ("mark", pa.string()), ("varied", pa.bool_())])
 
@@ -70,24 +70,34 @@ def candidates(docs: DataFrame, *carry: str) -> DataFrame:
     return docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry]).mapInArrow(run, f"{kept}, spans array<struct<start:long,stop:long,kind:string,mark:string,varied:boolean>>")
 
 
+_SPANS = "array<struct<start:long,stop:long,kind:string,verdict:string>>"
+
+
+def _judged(made: DataFrame, row: str, owner: str) -> DataFrame:
+    """(row, spans with ``verdict``) of the rows of ``made``, a stored table, that have spans.
+
+    Values are counted over distinct owners.  A value that many rows carry is judged where its key
+    is broadcast, see ``join_hot``."""
+    flat = made.select(F.col(row).alias("row"), F.col(owner).alias("owner"), F.posexplode("spans").alias("at", "span")).select("row", "owner", "at", "span.*")
+    spread = materialize(flat.groupBy("mark", "owner").agg(F.count("*").alias("n")).groupBy("mark").agg(F.count("owner").alias("owners"), F.sum("n").alias("copies")), "secret-marks")
+    examples = spread.where(F.col("owners") >= EXAMPLE_OWNERS).select("mark", "copies", F.lit(True).alias("example"))
+    judged = join_hot(flat, examples, ["mark"], "copies", spread.agg(F.sum("copies")).first()[0] or 0)
+    verdict = F.when(F.col("example"), "example").when(F.col("varied"), "live").otherwise("weak")
+    per_row = judged.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("at", "start", "stop", "kind", verdict.alias("verdict")))).alias("judged"))
+    return per_row.select(F.col("row").alias(row), F.transform("judged", lambda s: F.struct(s.start.alias("start"), s.stop.alias("stop"), s.kind.alias("kind"), s.verdict.alias("verdict"))).alias("spans"))
+
+
 def scan(docs: DataFrame, *, owner: str = "source") -> DataFrame:
-    """One row per document: doc_id, spans (with ``verdict``: example, live or weak).
+    """One row per row of ``docs``: doc_id, spans (with ``verdict``: example, live or weak).
 
     Values are counted over the distinct non-null ``owner`` values of all rows.
-    Null and empty texts have no spans; a null owner counts for none; repeated rows are scanned
-    each and count once; an empty table gives no rows; other columns are ignored."""
+    Null and empty texts have no spans; a null owner counts for none; rows that repeat a doc_id, or
+    have none, are scanned each by their own text; an empty table gives no rows; other columns are
+    ignored."""
     rows = docs.select("doc_id", "text", F.col(f"`{owner}`").alias("owner"))
     made = materialize(candidates(rows, "doc_id", "owner").withColumn("row", F.monotonically_increasing_id()), "secrets")
-    flat = made.select("row", "owner", F.posexplode("spans").alias("at", "span")).select("row", "owner", "at", "span.*")
-    spread = flat.groupBy("mark").agg(F.countDistinct("owner").alias("owners"))
-    examples = spread.where(F.col("owners") >= EXAMPLE_OWNERS)
-    # a copied value may sit in a third of all rows: its row here is dealt over salts
-    salted = examples.select("mark", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
-    judged = flat.withColumn("salt", F.pmod(F.xxhash64("row"), F.lit(SALTS)).cast("int")).join(salted.withColumn("example", F.lit(True)), ["mark", "salt"], "left")
-    verdict = F.when(F.col("example"), "example").when(F.col("varied"), "live").otherwise("weak")
-    per_row = judged.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("at", "start", "stop", "kind", verdict.alias("verdict")))).alias("judged"))
-    spans = F.coalesce(F.transform("judged", lambda s: F.struct(s.start.alias("start"), s.stop.alias("stop"), s.kind.alias("kind"), s.verdict.alias("verdict"))), F.expr("cast(array() as array<struct<start:long,stop:long,kind:string,verdict:string>>)"))
-    return made.select("row", "doc_id").join(per_row, "row", "left").select("doc_id", spans.alias("spans"))
+    found = made.select("row", "doc_id").join(_judged(made, "row", "owner"), "row", "left")
+    return found.select("doc_id", F.coalesce("spans", F.expr(f"cast(array() as {_SPANS})")).alias("spans"))
 
 
 def _is(kind: str):
@@ -108,19 +118,40 @@ def digest(found: DataFrame) -> DataFrame:
     )
 
 
-def redact(docs: DataFrame) -> DataFrame:
+def _cut_out(text: str, spans: list[dict]) -> str:
+    """``text`` with its live spans replaced, overlapping ones as one."""
+    out, at = [], 0
+    for s in sorted((s for s in spans if s["verdict"] == "live"), key=lambda s: (s["start"], s["stop"])):
+        if s["start"] >= at:
+            out += [text[at : s["start"]], REDACTED]
+        at = max(at, s["stop"])
+    return "".join([*out, text[at:]])
+
+
+def redact(docs: DataFrame, *, owner: str = "source") -> DataFrame:
     """``docs`` with every live secret replaced; text lengths in ``n_chars`` follow.
 
-    Overlapping spans are replaced as one.  All rows and columns stay."""
-    live = scan(docs).select("doc_id", F.filter("spans", lambda s: s.verdict == "live").alias("_live")).where("size(_live) > 0").dropDuplicates(["doc_id"])
-    # from the last span to the first; `low` is where the last replacement begins
-    fold = """aggregate(reverse(array_sort(transform(_live, s -> struct(s.start as start, s.stop as stop)))),
-        named_struct('t', text, 'low', cast(9223372036854775807 as bigint)),
-        (a, s) -> named_struct(
-            't', concat(substring(a.t, 1, cast(s.start as int)), '%s', substring(a.t, cast(if(s.stop > a.low, a.low + %d, s.stop) as int) + 1)),
-            'low', s.start),
-        a -> a.t)""" % (REDACTED, len(REDACTED))
-    joined = docs.join(broadcast_if_small(live), "doc_id", "left").withColumn("text", F.expr(f"if(_live is null, text, {fold})"))
-    if "n_chars" in docs.columns:
-        joined = joined.withColumn("n_chars", F.when(F.col("_live").isNull(), F.col("n_chars")).otherwise(F.length("text").cast(docs.schema["n_chars"].dataType)))
-    return joined.select(*[F.col(f"`{c}`") for c in docs.columns])
+    Overlapping spans are replaced as one.  Every row is changed by its own spans only, whatever
+    its doc_id: repeated and missing ones are treated like any other.  Null texts stay null, an
+    empty table stays empty, and all rows and columns stay."""
+    # names of its own, so that none of the table's clashes
+    names = [f"c{i}" for i in range(len(docs.columns))]
+    plain = docs.select(*[F.col(f"`{c}`").alias(n) for c, n in zip(docs.columns, names, strict=True)])
+    text, of = (names[docs.columns.index(c)] for c in ("text", owner))
+    made = materialize(candidates(plain.withColumn("text", F.col(text)), *names).withColumn("row", F.monotonically_increasing_id()), "secrets")
+    live = _judged(made.where("size(spans) > 0"), "row", of).where(F.exists("spans", lambda s: s.verdict == "live"))
+    found = made.drop("spans").where("size(spans) > 0").join(live, "row")
+    size = names[docs.columns.index("n_chars")] if "n_chars" in docs.columns else None
+    schema = found.select(*names).schema
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = [_cut_out(t, s) for t, s in zip(batch.column(text).to_pylist(), batch.column("spans").to_pylist(), strict=True)]
+            columns = {n: batch.column(n) for n in names} | {text: pa.array(texts, pa.string())}
+            if size:
+                columns[size] = pa.array([len(t) for t in texts], pa.int64()).cast(columns[size].type)
+            yield pa.RecordBatch.from_arrays(list(columns.values()), names=names)
+
+    changed = found.select(*names, "spans").mapInArrow(run, schema)
+    same = made.join(broadcast_if_small(live.select("row")), "row", "left_anti").select(*names)
+    return same.unionByName(changed).select(*[F.col(n).alias(c) for c, n in zip(docs.columns, names, strict=True)])
