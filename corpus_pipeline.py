@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from eventrules.llm import language, linedup, neardup, packing, secretscan
-from eventrules.llm.common import broadcast_if_small, load, materialize
+from eventrules.llm.common import load, materialize, sweep, written
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
@@ -45,10 +45,8 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates stays: the smallest doc_id."""
-    docs = _own(docs)
-    gone = materialize(neardup.near_duplicates(docs, NEAR).where(~F.col("kept")).select("doc_id").distinct(), "near-gone")
-    return docs.join(broadcast_if_small(gone), "doc_id", "left_anti").select(*COLUMNS)
+    """One document of each group of near-duplicates stays: the smallest doc_id, a null one last."""
+    return neardup.distinct_documents(_own(docs), NEAR)
 
 
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -74,7 +72,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stages over ``documents``; what a stage wrote on its way goes once its result is stored."""
     docs = load(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
+        before = written()
         docs = materialize(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        sweep(spark, before, keep=docs)
     return STAGES[-1][1](spark, docs, sf_dir)
