@@ -44,20 +44,19 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def written() -> int:
-    """A mark of what has been written so far, for ``sweep``."""
-    return len(_WRITTEN)
+def written(since: int = 0) -> list[str]:
+    """The paths that this process has written, from the given position on."""
+    return _WRITTEN[since:]
 
 
-def sweep(spark: SparkSession, since: int = 0, keep: DataFrame | None = None) -> None:
-    """Removes the intermediate tables written after the mark ``since``, but for those that ``keep``
-    reads.  For callers that have stored the results computed from them."""
-    kept = "\n".join(keep.inputFiles()) if keep is not None else ""
-    for path in _WRITTEN[since:]:
-        if path.rsplit("/", 1)[-1] not in kept:
+def sweep(spark: SparkSession, paths: list[str], keep: DataFrame) -> None:
+    """Removes the tables at ``paths``, but for those that ``keep`` reads.  For callers that have
+    stored the results computed from them."""
+    read = {name for path in keep.inputFiles() for name in path.split("/")}
+    for path in paths:
+        if path.rsplit("/", 1)[-1] not in read:
             target = spark._jvm.org.apache.hadoop.fs.Path(path)
             target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
-    del _WRITTEN[since:]
 
 
 def numbered(docs: DataFrame, label: str) -> tuple[DataFrame, str]:

@@ -2,13 +2,14 @@
 
 Training counts n-grams per language on the cluster; the table of log-probabilities has one row
 per hash bucket and one column per language, a size that does not grow with the data, and is
-broadcast.  Scoring works on batches: each document's distinct buckets and their counts are the
-sparse rows that are multiplied with the table.
+broadcast.  Scoring works on whole batches: the n-grams of all their documents are the column
+indices of one sparse matrix in row order, whose product with the table is a gather of table rows
+and a sum over each document's run of them.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -23,10 +24,11 @@ ORDERS = (1, 2, 3)
 SMOOTHING = 0.5
 #: Labelled documents that training reads at most, chosen by a hash of their doc_id.
 TRAINING_DOCUMENTS = 20_000
-#: Languages a model may hold: with BUCKETS, the bound of what is broadcast.
-MAX_LANGUAGES = 512
 UNKNOWN = "und"
-_CHARS = 1 << 20  # characters looked at in one go
+_CHARS = 1 << 19  # characters looked at in one go
+_GATHERED = 1 << 21  # table cells that a product holds at once
+#: Languages of one broadcast table (64 MB); a model with more is several tables.
+COLUMNS = 256
 
 
 class _Alphabet:
@@ -47,9 +49,10 @@ class _Alphabet:
         return cls.table
 
 
-def _buckets(letters: np.ndarray) -> np.ndarray:
-    """Buckets of all n-grams of one text; a gram spans blanks only at its ends (word borders)."""
-    found = []
+def _grams(letters: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Buckets of all n-grams of the letters, and whose they are.  A gram lies within one document
+    and spans blanks only at its ends (word borders)."""
+    found, owners = [], []
     for n in ORDERS:
         if len(letters) < n:
             continue
@@ -61,52 +64,74 @@ def _buckets(letters: np.ndarray) -> np.ndarray:
             h = (h ^ part) * np.uint32(0x85EBCA6B)
             h ^= h >> np.uint32(13)
             blanks += part == 32
-        keep = blanks == 0 if n == 1 else blanks < 2
+        keep = (blanks == 0 if n == 1 else blanks < 2) & (owner[:size] == owner[n - 1 :])
         found.append((h[keep] * np.uint32(0xC2B2AE35)) >> np.uint32(16))
-    return np.concatenate(found) if found else np.empty(0, np.uint32)
-
-
-def _counts(text: str | None) -> tuple[np.ndarray, np.ndarray] | None:
-    """Distinct buckets and counts; None without a letter."""
-    if not text:
-        return None
-    total: np.ndarray | None = None
-    small: np.ndarray | None = None
-    for at in range(0, len(text), _CHARS):  # pieces overlap by the longest gram less one
-        letters = _Alphabet.get()[np.frombuffer(text[max(0, at - max(ORDERS) + 1) : at + _CHARS].encode("utf-32-le", "replace"), np.uint32)]
-        if not (letters != 32).any():
-            continue
-        found = _buckets(letters)
-        if len(text) <= _CHARS:
-            small = found
-        else:
-            total = np.bincount(found, minlength=BUCKETS) + (0 if total is None else total)
-    if total is not None:
-        where = np.flatnonzero(total)
-        return where, total[where]
-    if small is None:
-        return None
-    if not len(small):
-        return np.empty(0, np.int64), np.empty(0, np.int64)
-    counts = np.bincount(small, minlength=BUCKETS)
-    where = np.flatnonzero(counts)
-    return where, counts[where]
+        owners.append(owner[:size][keep])
+    if not found:
+        return np.empty(0, np.uint32), np.empty(0, np.int64)
+    buckets, owners = np.concatenate(found), np.concatenate(owners)
+    order = np.argsort(owners, kind="stable")
+    return buckets[order], owners[order]
+
+
+def _runs(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(buckets, their documents in rising order, documents with a letter) of runs of the texts; a long
+    text comes in pieces that overlap by the longest gram less one."""
+    held: list[tuple[int, str]] = []
+    waiting = 0
+
+    def run() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        points = np.frombuffer("".join(t for _, t in held).encode("utf-32-le", "replace"), np.uint32)
+        owner = np.repeat(np.array([i for i, _ in held]), [len(t) for _, t in held])
+        letters = _Alphabet.get()[points]
+        return *_grams(letters, owner), np.unique(owner[letters != 32])
+
+    for i, text in enumerate(texts):
+        for at in range(0, len(text or ""), _CHARS):
+            if at and held and held[-1][0] == i:  # pieces of one text are never in one run
+                yield run()
+                held, waiting = [], 0
+            piece = text[max(0, at - max(ORDERS) + 1) : at + _CHARS]
+            held.append((i, piece))
+            waiting += len(piece)
+            if waiting >= _CHARS:
+                yield run()
+                held, waiting = [], 0
+    if held:
+        yield run()
 
 
 @dataclass(frozen=True)
 class LanguageModel:
+    """``tables``: BUCKETS x up to COLUMNS log-probabilities each, float32, side by side."""
+
     languages: tuple[str, ...]
-    log_probability: np.ndarray  # BUCKETS x languages, float32
+    tables: tuple[np.ndarray, ...]
     log_prior: np.ndarray
 
-    def scores(self, text: str | None) -> tuple[str, float]:
-        found = _counts(text)
-        if found is None or not self.languages:
-            return UNKNOWN, 0.0
-        where, counts = found
-        logit = self.log_prior + counts.astype(np.float32) @ self.log_probability[where]
-        best = int(np.argmax(logit))
-        return self.languages[best], float(1 / np.exp(np.clip(logit - logit[best], -700, 0)).sum())
+    def scores(self, texts: list[str | None], table: Callable[[int], np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Index of the best language (-1: no letter, or an empty model) and its probability.
+        ``table``: how to get the i-th table, where the model was sent without them."""
+        n, width = len(texts), len(self.languages)
+        lettered = np.zeros(n, bool)
+        logit = np.tile(self.log_prior.astype(np.float64), (n, 1))
+        runs = []
+        for buckets, owners, seen in _runs(texts) if width else ():
+            lettered[seen] = True
+            runs.append((buckets, owners))
+        for i in range(0, width, COLUMNS):
+            part = (table or self.tables.__getitem__)(i // COLUMNS)
+            step = max(1, _GATHERED // part.shape[1])
+            for buckets, owners in runs:
+                for at in range(0, len(buckets), step):
+                    own = owners[at : at + step]
+                    first = np.flatnonzero(np.append(True, own[1:] != own[:-1]))
+                    logit[own[first], i : i + COLUMNS] += np.add.reduceat(part[buckets[at : at + step]], first, axis=0, dtype=np.float64)
+        if not width:
+            return np.full(n, -1), np.zeros(n)
+        best = logit.argmax(axis=1)
+        score = 1 / np.exp(np.clip(logit - logit[np.arange(n), best][:, None], -700, 0)).sum(axis=1)
+        return np.where(lettered, best, -1), np.where(lettered, score, 0.0)
 
 
 def train(labelled: DataFrame, max_documents: int = TRAINING_DOCUMENTS) -> LanguageModel:
@@ -121,34 +146,44 @@ def train(labelled: DataFrame, max_documents: int = TRAINING_DOCUMENTS) -> Langu
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables: dict[str, np.ndarray] = {}
         seen: dict[str, int] = {}
+
+        def counted() -> Iterator[pa.RecordBatch]:
+            for lang, table in tables.items():
+                where = np.flatnonzero(table)
+                bucket, count = np.append(where, -1), np.append(table[where], seen[lang])  # -1: documents
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(bucket), pa.string()), pa.array(bucket, pa.int32()), pa.array(count, pa.int64())], names=["lang", "bucket", "n"])
+
         for batch in batches:
-            for text, lang in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                found = _counts(text)
-                if found is None:
-                    continue
-                if lang not in tables and len(tables) >= MAX_LANGUAGES:
-                    raise ValueError(f"more than {MAX_LANGUAGES} languages")
-                np.add.at(tables.setdefault(lang, np.zeros(BUCKETS, np.int64)), found[0], found[1])
-                seen[lang] = seen.get(lang, 0) + 1
-        for lang, table in tables.items():
-            where = np.flatnonzero(table)
-            bucket, count = np.append(where, -1), np.append(table[where], seen[lang])  # -1: documents
-            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(bucket), pa.string()), pa.array(bucket, pa.int32()), pa.array(count, pa.int64())], names=["lang", "bucket", "n"])
+            texts, langs = batch.column(1).to_pylist(), batch.column(2).to_pylist()
+            told: set[int] = set()
+            for buckets, owners, lettered in _runs(texts):
+                for i in lettered.tolist():
+                    if langs[i] not in tables and len(tables) >= COLUMNS:
+                        yield from counted()
+                        tables, seen = {}, {}
+                    lo, hi = np.searchsorted(owners, [i, i + 1])
+                    table = tables.setdefault(langs[i], np.zeros(BUCKETS, np.int64))
+                    table += np.bincount(buckets[lo:hi], minlength=BUCKETS)
+                    seen[langs[i]] = seen.get(langs[i], 0) + (i not in told)
+                    told.add(i)
+        yield from counted()
 
     counted = rows.mapInArrow(run, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toArrow()
     names = counted["lang"].combine_chunks().dictionary_encode() if len(counted) else None
     languages = tuple(sorted(names.dictionary.to_pylist())) if names is not None else ()
-    if len(languages) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} languages")
-    table, prior = np.full((BUCKETS, len(languages)), SMOOTHING), np.ones(len(languages))
     if not languages:
-        return LanguageModel((), table.astype(np.float32), prior)
-    column = np.array([languages.index(x) for x in names.dictionary.to_pylist()])[names.indices.to_numpy()]
+        return LanguageModel((), (), np.ones(0, np.float32))
+    position = {x: i for i, x in enumerate(languages)}
+    column = np.array([position[x] for x in names.dictionary.to_pylist()])[names.indices.to_numpy()]
     bucket, n = counted["bucket"].to_numpy(), counted["n"].to_numpy()
-    gram = bucket >= 0
-    table[bucket[gram], column[gram]] += n[gram]
-    prior[column[~gram]] += n[~gram]
-    return LanguageModel(languages, np.log(table / table.sum(axis=0)).astype(np.float32), np.log(prior / prior.sum()).astype(np.float32))
+    gram, prior, tables = bucket >= 0, np.ones(len(languages)), []
+    np.add.at(prior, column[~gram], n[~gram])
+    for at in range(0, len(languages), COLUMNS):
+        part = np.full((BUCKETS, min(COLUMNS, len(languages) - at)), SMOOTHING)
+        here = gram & (column >= at) & (column < at + COLUMNS)
+        part[bucket[here], column[here] - at] += n[here]
+        tables.append(np.log(part / part.sum(axis=0)).astype(np.float32))
+    return LanguageModel(languages, tuple(tables), np.log(prior / prior.sum()).astype(np.float32))
 
 
 def predict(docs: DataFrame, model: LanguageModel, *carry: str) -> DataFrame:
@@ -156,15 +191,14 @@ def predict(docs: DataFrame, model: LanguageModel, *carry: str) -> DataFrame:
     0 for null texts, texts without a letter and an empty model."""
     spark = docs.sparkSession
     bounded_batches(spark)
-    shared = spark.sparkContext.broadcast(model)
+    shared = [spark.sparkContext.broadcast(t) for t in model.tables]
+    bare = LanguageModel(model.languages, (), model.log_prior)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [shared.value.scores(t) for t in batch.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays(
-                [*batch.columns[1:], pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())],
-                names=[*batch.schema.names[1:], "lang_pred", "score"],
-            )
+            best, score = bare.scores(batch.column(0).to_pylist(), lambda i: shared[i].value)
+            named = [bare.languages[i] if i >= 0 else UNKNOWN for i in best.tolist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(named, pa.string()), pa.array(score, pa.float64())], names=[*batch.schema.names[1:], "lang_pred", "score"])
 
     kept = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
     return docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry]).mapInArrow(run, f"{kept}, lang_pred string, score double")

@@ -86,10 +86,11 @@ def within_edits(a: str, b: str, edits: int) -> str:
     return f"(abs(length({a}) - length({b})) <= {k} and {cut})"
 
 
-def _bigrams(u: str, n: str) -> str:
+def _bigrams(line: str) -> str:
     """SQL: a word in which each two-character sequence of a line flips one of 64 bits.  An edit
     touches at most two sequences of the old line and two of the new one: four bits."""
-    return f"aggregate(sequence(0, {n} - 2), 0L, (h, i) -> h ^ shiftleft(1L, cast(xxhash64(substring({u}, 4 * i + 1, 8)) & 63 as int)))"
+    bits = "aggregate(sequence(1, length(u) - 4, 4), 0L, (h, i) -> h ^ shiftleft(1L, cast(xxhash64(substring(u, i, 8)) & 63 as int)))"
+    return f"element_at(transform(array(encode({line}, 'UTF-32')), u -> if(length(u) < 8, 0L, {bits})), 1)"
 
 
 def _lines(docs: DataFrame, row: str, rule: LineRule) -> DataFrame:
@@ -110,8 +111,8 @@ def near_lines(lines: DataFrame, rule: LineRule) -> DataFrame:
     met = keyed.groupBy("key").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi"), F.bit_or(F.when(F.col("probe"), 2).otherwise(1)).alias("sides"))
     keys = materialize(met.where("lo < hi and sides = 3").select("key"), "segment-keys")
     cand = materialize(keyed.join(broadcast_if_small(keys), "key").groupBy("key", "probe", "k1", "k2").agg(F.min("ord").alias("ord"), F.first("line").alias("line")), "segment-lines")
-    texts = cand.groupBy("k1", "k2").agg(F.first("line").alias("line")).withColumn("_u", F.encode("line", "UTF-32"))
-    texts = materialize(texts.select("k1", "k2", "line", F.expr(_bigrams("_u", "length(line)")).alias("bits")), "segment-texts")
+    texts = cand.groupBy("k1", "k2").agg(F.first("line").alias("line"))
+    texts = materialize(texts.select("k1", "k2", "line", F.expr(_bigrams("line")).alias("bits")), "segment-texts")
     cand = cand.drop("line")
     near_enough = lambda a, b: f"bit_count(bits_{a} ^ bits_{b}) <= {4 * rule.edits} and {within_edits(f'line_{a}', f'line_{b}', rule.edits)}"
 

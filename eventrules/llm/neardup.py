@@ -117,14 +117,17 @@ def profiles(docs: DataFrame, forest: Forest, *carry: str) -> DataFrame:
 
 
 def _shingle_sets(rows: DataFrame, forest: Forest) -> DataFrame:
-    """(rep, signature's low bytes, shingle_set) of rows (row, signature, text)."""
+    """(rep, low: low bytes of the signature, shingle_set, bytes: length of both) of rows (row,
+    signature, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             low = [np.frombuffer(s, np.uint32).astype(np.uint8).tobytes() for s in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(low, pa.binary()), pa.array([s.tobytes() for s in _sets(batch, forest.size)], pa.binary())], names=["rep", "low", "shingle_set"])
+            sets = [s.tobytes() for s in _sets(batch, forest.size)]
+            size = pa.array([len(x) + len(y) for x, y in zip(low, sets, strict=True)], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(low, pa.binary()), pa.array(sets, pa.binary()), size], names=["rep", "low", "shingle_set", "bytes"])
 
-    return rows.select("row", "signature", "text").mapInArrow(run, "rep long, low binary, shingle_set binary")
+    return rows.select("row", "signature", "text").mapInArrow(run, "rep long, low binary, shingle_set binary, bytes long")
 
 
 def _orders(reps: DataFrame, forest: Forest) -> DataFrame:
@@ -224,14 +227,22 @@ def _in_blocks(asked: DataFrame, members: DataFrame, sets: DataFrame, forest: Fo
     the other in a row of its own, so neither a task nor a join holds a whole target.  Within it
     what has been joined is not compared again."""
 
-    def blocks(rows: DataFrame, name: str) -> DataFrame:
-        """(target, ``name``_block, ``name``_blocks, arrays of rep, component, low and set)."""
-        full = rows.join(sets, "rep")
-        total = F.sum(F.length("shingle_set") + F.length("low") + 32)
+    def count(rows: DataFrame, name: str) -> DataFrame:
+        """(target, ``name``_blocks)."""
+        total = F.sum(F.col("bytes") + 32)
         each = F.least(F.greatest(F.sqrt(total * forest.block_bytes), F.lit(forest.block_bytes)), F.lit(16 * forest.block_bytes))
-        count = full.groupBy("target").agg((total / each + 1).cast("int").alias(f"{name}_blocks"))
-        dealt = full.join(count, "target").withColumn(f"{name}_block", F.pmod(F.xxhash64("rep"), F.col(f"{name}_blocks")).cast("int"))
-        return dealt.groupBy("target", f"{name}_block", f"{name}_blocks").agg(*[F.collect_list(c).alias(f"{name}_{c}") for c in ("rep", "component", "low", "shingle_set")])
+        return rows.join(sets.select("rep", "bytes"), "rep").groupBy("target").agg((total / each + 1).cast("int").alias(f"{name}_blocks"))
+
+    sizes = materialize(count(asked, "asked").join(count(members, "member"), "target"), "block-counts")
+    sizes = broadcast_if_small(sizes)
+    parts = ("rep", "component", "low", "shingle_set")
+
+    def blocks(rows: DataFrame, name: str, other: str) -> DataFrame:
+        """(target, asked_block, member_block, arrays ``name``_ of rep, component, low and set): each block
+        once for every block of the other side."""
+        dealt = rows.join(sizes, "target").withColumn(f"{name}_block", F.pmod(F.xxhash64("rep"), F.col(f"{name}_blocks")).cast("int")).join(sets.drop("bytes"), "rep")
+        held = dealt.groupBy("target", f"{name}_block", f"{other}_blocks").agg(*[F.collect_list(c).alias(f"{name}_{c}") for c in parts])
+        return held.withColumn(f"{other}_block", F.explode(F.sequence(F.lit(0), F.col(f"{other}_blocks") - 1))).drop(f"{other}_blocks")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         floor = forest.floor() * forest.hashes
@@ -261,12 +272,7 @@ def _in_blocks(asked: DataFrame, members: DataFrame, sets: DataFrame, forest: Fo
                             y_of[y_of == old] = new
             yield pa.RecordBatch.from_arrays([pa.array(found_a, pa.int64()), pa.array(found_b, pa.int64())], names=["a", "b"])
 
-    one, two = blocks(asked, "asked"), blocks(members, "member")
-    sizes = one.groupBy("target").agg(F.max("asked_blocks").alias("asked_blocks")).join(two.groupBy("target").agg(F.max("member_blocks").alias("member_blocks")), "target")
-    one = one.drop("asked_blocks").join(sizes, "target").withColumn("member_block", F.explode(F.sequence(F.lit(0), F.col("member_blocks") - 1)))
-    two = two.drop("member_blocks").join(sizes, "target").withColumn("asked_block", F.explode(F.sequence(F.lit(0), F.col("asked_blocks") - 1)))
-    parts = ("rep", "component", "low", "shingle_set")
-    met = one.select("target", "asked_block", "member_block", *[f"asked_{c}" for c in parts]).join(two.select("target", "asked_block", "member_block", *[f"member_{c}" for c in parts]), ["target", "asked_block", "member_block"])
+    met = blocks(asked, "asked", "member").join(blocks(members, "member", "asked"), ["target", "asked_block", "member_block"])
     return met.select(*[f"asked_{c}" for c in parts], *[f"member_{c}" for c in parts]).mapInArrow(run, "a long, b long").distinct()
 
 
