@@ -6,6 +6,9 @@ DataFrame; what it returns is written and read again as the next one's docs.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from functools import wraps
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -26,6 +29,27 @@ def _own(docs: DataFrame) -> DataFrame:
     return docs.select(*COLUMNS)
 
 
+#: What the last stage wrote on its way.
+_WROTE: list[str] = []
+
+
+def _stage(work: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:
+    """A stage that begins once the result of the one before it has been stored: what that one wrote
+    on its way goes, but for tables that ``docs`` reads.  The first stage removes nothing."""
+
+    @wraps(work)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        if work is not language_id.__wrapped__:
+            sweep(spark, _WROTE, keep=docs)
+        before = len(written())
+        out = work(spark, docs, sf_dir)
+        _WROTE[:] = written(before)
+        return out
+
+    return run
+
+
+@_stage
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without an identifiable language: no letter, or no clear winner."""
     docs = _own(docs)
@@ -36,6 +60,7 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return judged.where((F.col("lang_pred") != language.UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(*COLUMNS)
 
 
+@_stage
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Removes lines seen before in the corpus; documents of which no word is left go."""
     cleaned = linedup.clean(_own(docs))
@@ -44,16 +69,19 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return cleaned.where(~emptied).withColumn("n_chars", size).select(*COLUMNS)
 
 
+@_stage
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays: the smallest doc_id, a null one last."""
     return neardup.distinct_documents(_own(docs), NEAR)
 
 
+@_stage
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replaces live secrets; every document stays."""
     return secretscan.redact(_own(docs))
 
 
+@_stage
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of documents in sequences of up to 1024 tokens."""
     return packing.pack(docs)
@@ -72,10 +100,8 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The stages over ``documents``; what a stage wrote on its way goes once its result is stored."""
+    """The stages over ``documents``, each result stored for the next."""
     docs = load(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
-        before = written()
         docs = materialize(stage(spark, docs, sf_dir), f"pipeline-{name}")
-        sweep(spark, before, keep=docs)
     return STAGES[-1][1](spark, docs, sf_dir)
