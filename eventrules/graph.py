@@ -3,7 +3,8 @@
 A graph is a table of labelled edges ``(src, src_label, elabel, dst, dst_label, t)`` and, where
 needed, a table of nodes ``(node_id, label)``.  Labels of end points are stored on the edge: matching
 then starts with a filter on one table, which column pruning and Parquet statistics serve, instead
-of two joins.  Edges that exist at every tick are kept apart without a tick and are never exploded.
+of two joins.  Edges that exist at every tick are kept apart without a tick; matching gives them the ticks of what
+they touch in a pattern (plans/matching.py).
 """
 
 from __future__ import annotations

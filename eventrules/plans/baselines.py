@@ -51,7 +51,7 @@ def mine_then_pair(problem: Problem, chunk: int = 2_000) -> Outcome:
             if search.passes(rule):
                 search.qualified[rule.sides] = rule
                 search.known.add(rule)
-    return search.outcome(True)
+    return search.outcome()
 
 
 def minimal_by_theta(occ: DataFrame, rules: DataFrame) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from eventrules.graph import TemporalGraph
-from eventrules.plans.matching import focus_occurrences, match_isolated
+from eventrules.plans.matching import Within, focus_occurrences, match_isolated
 from eventrules.plans.pattern import Pattern, twin_of
 from eventrules.sources.store import scratch_dir
 
@@ -57,6 +57,7 @@ class Entry:
     twin: str | None = None  # the pattern whose occurrences this one shares
     batch: str | None = None  # where its occurrences are stored
     spawned: bool = False
+    parent: str | None = None  # a pattern it grew from: its focus occurs nowhere else
 
 
 @dataclass
@@ -78,21 +79,38 @@ class Lattice:
     matcher: str = "batch"
     encoding: str = "rows"
     semantics: str = "dual"
+    warm: bool = True
     stats: MiningStats = field(default_factory=MiningStats)
     entries: dict[str, Entry] = field(default_factory=dict)
 
     def __post_init__(self) -> None:
         self.base = f"{scratch_dir(self.graph.edges.sparkSession)}/occ-{uuid.uuid4().hex}"
 
-    def add(self, p: Pattern) -> Entry:
+    def add(self, p: Pattern, parent: str | None = None) -> Entry:
         code = p.code
         if code not in self.entries:
             twin = twin_of(p) if self.semantics == "dual" else None
             self.entries[code] = Entry(p, twin=twin.code if twin else None)
             if twin:
                 self.add(twin)
+        if parent is not None and self.entries[code].parent is None:
+            self.entries[code].parent = parent
         return self.entries[code]
 
+    def _within(self, todo: Iterable[str]) -> Within | None:
+        """Which of the patterns grew from a matched one, and (pattern_id, node, t) where that occurs."""
+        pairs = []
+        for code in todo:
+            parent = self.entries[code].parent
+            if parent and self.entries[parent].pattern.size and self.resolve(parent).n_occ is not None:
+                pairs.append((self.resolve(parent).pattern.code, code))
+        if not pairs:
+            return None
+        spark = self.graph.edges.sparkSession
+        grown = F.broadcast(spark.createDataFrame(pairs, "pattern_id string, child string"))
+        found = self.occurrences([a for a, _ in pairs]).join(grown, "pattern_id").select(F.col("child").alias("pattern_id"), "node", "t")
+        return frozenset(b for _, b in pairs), found
+
     def resolve(self, code: str) -> Entry:
         """The entry that holds the occurrences: the pattern's own or its twin's."""
         entry = self.entries[code]
@@ -126,10 +144,11 @@ class Lattice:
             occ = None
             self._match_snapshots(todo, f"{self.base}/{self.stats.match_jobs}")
         else:
-            occ = focus_occurrences(self.graph, todo, semantics=self.semantics, encoding=self.encoding, focus=self.focus)
+            within = self._within(todo) if self.warm and self.semantics == "dual" else None
+            occ = focus_occurrences(self.graph, todo, semantics=self.semantics, encoding=self.encoding, focus=self.focus, within=within)
         batch = f"{self.base}/{self.stats.match_jobs}"
         if occ is not None:
-            occ.write.parquet(batch)
+            occ.sortWithinPartitions("pattern_id").write.parquet(batch)  # readers skip other patterns
         counts = dict(self._read([batch]).groupBy("pattern_id").count().collect())
         self.stats.match_jobs += 1
         self.stats.events_verified += len(todo)

@@ -48,35 +48,81 @@ def _needs(p: Pattern, semantics: str) -> dict[tuple[int, int], int]:
     return needs
 
 
-def edge_candidates(graph: TemporalGraph, patterns: dict[str, Pattern], encoding: str = "rows", focus: DataFrame | None = None) -> DataFrame:
-    """(pattern_id, edge_ix, src, dst, w, bits) by label triple; ``focus``: allowed focus nodes."""
+#: Patterns that occur only where another did, and where that is: (pattern_id, node, t).
+Within = tuple[frozenset[str], DataFrame]
+
+
+def edge_candidates(graph: TemporalGraph, patterns: dict[str, Pattern], encoding: str = "rows", focus: DataFrame | None = None, within: Within | None = None) -> DataFrame:
+    """(pattern_id, edge_ix, src, dst, w, bits) by label triple; ``focus``: allowed focus nodes.
+
+    Static edges get the ticks of what they touch in the pattern, never all ticks, unless the whole
+    pattern is static."""
     spark = graph.edges.sparkSession
-    triples = [(k, i, p.labels[a], e, p.labels[b], int(a == 0), int(b == 0)) for k, p in patterns.items() for i, (a, b, e) in enumerate(p.edges)]
-    wanted = spark.createDataFrame(triples, "pattern_id string, edge_ix int, src_label string, elabel string, dst_label string, src_focus int, dst_focus int")
+    grown = within[0] if within is not None else frozenset()
+    triples = [(k, i, p.labels[a], e, p.labels[b], int(a == 0), int(b == 0), int(a == b), int(k in grown)) for k, p in patterns.items() for i, (a, b, e) in enumerate(p.edges)]
+    wanted = F.broadcast(spark.createDataFrame(triples, "pattern_id string, edge_ix int, src_label string, elabel string, dst_label string, src_focus int, dst_focus int, loop int, grown int"))
     labels = sorted({x[3] for x in triples})
+
+    def placed(data: DataFrame) -> DataFrame:
+        cand = data.join(wanted, ["src_label", "elabel", "dst_label"]).where("loop = 0 or src = dst")
+        if focus is not None:
+            allowed = focus.select(F.col("node").alias("focus_node")).distinct()
+            for end in ("src", "dst"):
+                touching = cand.where(F.col(f"{end}_focus") == 1).join(allowed, F.col(end) == F.col("focus_node"), "left_semi")
+                cand = cand.where(F.col(f"{end}_focus") == 0).unionByName(touching)
+        return cand
+
     ticked = graph.edges.where(F.col("elabel").isin(labels)).select(*STATIC_COLUMNS, "t").dropDuplicates()
-    if encoding == "words":
-        data = packing.to_words(ticked)
-        if graph.static is not None:
-            data = data.unionByName(packing.static_words(graph.static.where(F.col("elabel").isin(labels)).select(*STATIC_COLUMNS), graph.horizon.T))
-            data = data.groupBy(*STATIC_COLUMNS, "w").agg(F.bit_or("bits").alias("bits"))
-    else:
-        data = ticked.withColumnRenamed("t", "w").withColumn("bits", F.lit(1).cast("long"))
-        if graph.static is not None:
-            everywhere = graph.static.where(F.col("elabel").isin(labels)).select(*STATIC_COLUMNS)
-            always = everywhere.withColumn("w", F.explode(F.sequence(F.lit(1), F.lit(graph.horizon.T)))).withColumn("bits", F.lit(1).cast("long"))
-            data = data.unionByName(always).dropDuplicates([*STATIC_COLUMNS, "w"])
-    cand = data.join(F.broadcast(wanted), ["src_label", "elabel", "dst_label"])
-    if focus is not None:
-        allowed = focus.select(F.col("node").alias("focus_node")).distinct()
+    data = packing.to_words(ticked) if encoding == "words" else ticked.withColumnRenamed("t", "w").withColumn("bits", F.lit(1).cast("long"))
+    cand = placed(data)
+    if grown:
+        where = within[1].select("pattern_id", "node", "t")
+        where = packing.to_words(where) if encoding == "words" else where.withColumnRenamed("t", "w").withColumn("bits", F.lit(1).cast("long"))
         for end in ("src", "dst"):
-            touching = cand.where(F.col(f"{end}_focus") == 1).join(allowed, F.col(end) == F.col("focus_node"), "left_semi")
-            cand = cand.where(F.col(f"{end}_focus") == 0).unionByName(touching)
-    loops = [(k, i) for k, p in patterns.items() for i, (a, b, _) in enumerate(p.edges) if a == b]
+            bound = (F.col("grown") == 1) & (F.col(f"{end}_focus") == 1)
+            held = cand.where(bound).join(where.select("pattern_id", F.col("node").alias(end), "w", F.col("bits").alias("may")), ["pattern_id", end, "w"])
+            held = held.withColumn("bits", F.col("bits").bitwiseAND(F.col("may"))).where("bits <> 0")
+            cand = cand.where(~bound).unionByName(held.select(*cand.columns))
     cand = cand.select("pattern_id", "edge_ix", "src", "dst", "w", "bits")
-    for k, i in loops:
-        cand = cand.where(~((F.col("pattern_id") == k) & (F.col("edge_ix") == i)) | (F.col("src") == F.col("dst")))
-    return cand
+    if graph.static is None:
+        return cand
+    fixed = graph.static.where(F.col("elabel").isin(labels)).select(*STATIC_COLUMNS).dropDuplicates()
+    kinds = {tuple(r) for r in fixed.select("src_label", "elabel", "dst_label").distinct().collect()}  # as many as label combinations
+    return _with_static(cand, placed(fixed).select("pattern_id", "edge_ix", "src", "dst"), patterns, kinds, graph.horizon.T, encoding) if kinds else cand
+
+
+def _with_static(cand: DataFrame, fixed: DataFrame, patterns: dict[str, Pattern], kinds: set[tuple], ticks: int, encoding: str) -> DataFrame:
+    """``cand`` and the static candidates ``fixed``.  Where an edge of a pattern can have static
+    candidates only at the ticks at which a neighbouring edge has candidates, it gets those ticks;
+    edges without static candidates come first, then from edge to edge."""
+    spark, rounds, everywhere = cand.sparkSession, [], []
+    for k, p in patterns.items():
+        known = [i for i, (a, b, e) in enumerate(p.edges) if (p.labels[a], e, p.labels[b]) not in kinds]
+        if not known:
+            everywhere.append((k, 0))
+            known = [0]
+        todo, at = [i for i in range(p.size) if i not in known], 0
+        while todo:
+            found = {}
+            for i in todo:
+                found[i] = next(((k, i, end, j, other) for end in (0, 1) for j in known for other in (0, 1) if p.edges[i][end] == p.edges[j][other]), None)
+            step = [x for x in found.values() if x]
+            rounds += [[] for _ in range(at + 1 - len(rounds))]
+            rounds[at] += step
+            known += [x[1] for x in step]
+            todo, at = [i for i in todo if i not in known], at + 1
+    if everywhere:
+        always = fixed.join(_rows(spark, everywhere, "pattern_id string, edge_ix int"), ["pattern_id", "edge_ix"])
+        always = packing.static_words(always, ticks) if encoding == "words" else always.withColumn("w", F.explode(F.sequence(F.lit(1), F.lit(ticks)))).withColumn("bits", F.lit(1).cast("long"))
+        cand = cand.unionByName(always.select(*cand.columns))
+    for step in rounds:
+        plan = _rows(spark, [(k, j, i, end, other) for k, i, end, j, other in step], "pattern_id string, edge_ix int, next int, end int, other int")
+        node = F.when(F.col("other") == 0, F.col("src")).otherwise(F.col("dst"))
+        beside = cand.join(plan, ["pattern_id", "edge_ix"]).groupBy("pattern_id", F.col("next").alias("edge_ix"), "end", node.alias("node"), "w").agg(F.bit_or("bits").alias("bits"))
+        for end, column in ((0, "src"), (1, "dst")):
+            more = fixed.join(beside.where(F.col("end") == end).withColumnRenamed("node", column), ["pattern_id", "edge_ix", column])
+            cand = cand.unionByName(more.select(*cand.columns))
+    return cand.groupBy("pattern_id", "edge_ix", "src", "dst", "w").agg(F.bit_or("bits").alias("bits"))
 
 
 def _ends(cand: DataFrame, slots: DataFrame) -> DataFrame:
@@ -208,10 +254,10 @@ def _ticks(rows: DataFrame, encoding: str) -> DataFrame:
     return rows.withColumn("t", F.col("w").cast("int")).drop("w", "bits") if encoding == "rows" else packing.from_words(rows)
 
 
-def match(graph: TemporalGraph, patterns: Iterable[Pattern] | dict[str, Pattern], *, semantics: str = "dual", encoding: str = "rows", focus: DataFrame | None = None, max_rounds: int | None = None) -> DataFrame:
+def match(graph: TemporalGraph, patterns: Iterable[Pattern] | dict[str, Pattern], *, semantics: str = "dual", encoding: str = "rows", focus: DataFrame | None = None, max_rounds: int | None = None, within: Within | None = None) -> DataFrame:
     """The match relation by edges: (pattern_id, edge_ix, src, dst, t)."""
     named = patterns if isinstance(patterns, dict) else {p.code: p for p in patterns}
-    cand = edge_candidates(graph, named, encoding, focus)
+    cand = edge_candidates(graph, named, encoding, focus, within)
     left = _fixpoint(cand, named, semantics, max_rounds)
     if semantics != "dual":
         left = _fixpoint(_whole(left, named), named, semantics, max_rounds)
@@ -226,8 +272,9 @@ def var_matches(relation: DataFrame, patterns: dict[str, Pattern], var: int) ->
     return relation.join(ends, ["pattern_id", "edge_ix"]).select("pattern_id", F.when(F.col("end") == 0, F.col("src")).otherwise(F.col("dst")).alias("node"), "t").distinct()
 
 
-def focus_occurrences(graph: TemporalGraph, patterns: Iterable[Pattern] | dict[str, Pattern], *, semantics: str = "dual", encoding: str = "rows", focus: DataFrame | None = None, trees: bool = True) -> DataFrame:
-    """(pattern_id, node, t): where each pattern's focus occurs.  Under dual simulation, trees take
+def focus_occurrences(graph: TemporalGraph, patterns: Iterable[Pattern] | dict[str, Pattern], *, semantics: str = "dual", encoding: str = "rows", focus: DataFrame | None = None, trees: bool = True, within: Within | None = None) -> DataFrame:
+    """(pattern_id, node, t): where each pattern's focus occurs; ``within``: where it is known to occur
+    at most.  Under dual simulation, trees take
     the one-pass plan unless ``trees`` is off.  A pattern without edges occurs at focus nodes that
     are in the snapshot."""
     named = patterns if isinstance(patterns, dict) else {p.code: p for p in patterns}
@@ -242,9 +289,9 @@ def focus_occurrences(graph: TemporalGraph, patterns: Iterable[Pattern] | dict[s
     for k, p in single.items():
         parts.append(present(graph, p.labels[0], focus).select(F.lit(k).alias("pattern_id"), "node", "t"))
     if simple:
-        parts.append(_ticks(_upward(edge_candidates(graph, simple, encoding, focus), simple), encoding).select("pattern_id", "node", "t"))
+        parts.append(_ticks(_upward(edge_candidates(graph, simple, encoding, focus, within), simple), encoding).select("pattern_id", "node", "t"))
     if cyclic:
-        relation = match(graph, cyclic, semantics=semantics, encoding=encoding, focus=focus)
+        relation = match(graph, cyclic, semantics=semantics, encoding=encoding, focus=focus, within=within)
         parts.append(var_matches(relation, cyclic, 0))
     out = parts[0]
     for part in parts[1:]:
@@ -313,11 +360,12 @@ def match_isolated(graph: TemporalGraph, patterns: dict[str, Pattern], *, parall
         import pandas as pd
 
         triples: dict[tuple, set] = {}
-        for s, sl, e, d, dl in zip(pdf.src, pdf.src_label, pdf.elabel, pdf.dst, pdf.dst_label, strict=True):
-            triples.setdefault((sl, e, dl), set()).add((s, d))
+        for s, sl, e, d, dl, sf, df in zip(pdf.src, pdf.src_label, pdf.elabel, pdf.dst, pdf.dst_label, pdf.src_allowed, pdf.dst_allowed, strict=True):
+            triples.setdefault((sl, e, dl), set()).add((s, d, sf, df))
         rows = []
         for k, (labels, edges) in specs.items():
-            cand = [{(s, d) for s, d in triples.get((labels[a], e, labels[b]), ()) if a != b or s == d} for a, b, e in edges]
+            # the focus is restricted before anything shrinks: the other variables feel it
+            cand = [{(s, d) for s, d, sf, df in triples.get((labels[a], e, labels[b]), ()) if (a != b or s == d) and (a or sf) and (b or df)} for a, b, e in edges]
             changed = True
             while changed and all(cand):
                 changed = False
@@ -334,8 +382,14 @@ def match_isolated(graph: TemporalGraph, patterns: dict[str, Pattern], *, parall
         return pd.DataFrame(rows, columns=["pattern_id", "node", "t"])
 
     edges = graph.edges if graph.static is None else graph.edges.unionByName(graph.static.withColumn("t", F.explode(F.sequence(F.lit(1), F.lit(graph.horizon.T)))))
-    found = edges.groupBy("t").applyInPandas(snapshot, "pattern_id string, node long, t int")
-    return found if focus is None else found.join(focus.select("node").distinct(), "node", "left_semi")
+    edges = edges.select(*STATIC_COLUMNS, "t")
+    for end in ("src", "dst"):
+        if focus is None:
+            edges = edges.withColumn(f"{end}_allowed", F.lit(True))
+        else:
+            allowed = focus.select(F.col("node").alias(end)).distinct().withColumn(f"{end}_allowed", F.lit(True))
+            edges = edges.join(allowed, end, "left").withColumn(f"{end}_allowed", F.coalesce(f"{end}_allowed", F.lit(False)))
+    return edges.groupBy("t").applyInPandas(snapshot, "pattern_id string, node long, t int")
 
 
 def match_isomorphic(graph: TemporalGraph, patterns: dict[str, Pattern], focus: DataFrame | None = None) -> DataFrame:

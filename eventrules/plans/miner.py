@@ -1,8 +1,9 @@
 """Interleaved best-first mining of maximal event rules, and its unpruned form.
 
 Antecedents grow depth first; one that cannot grow gets its rules validated against consequents that
-grow level by level, after which the search returns to what waits in the queue.  Each step turns a
-whole batch of patterns or rules into one Spark job; ``width`` antecedents are expanded together.
+grow best first, after which the search returns to what waits in the queue.  Each step turns a
+whole batch of patterns or rules into one Spark job: ``width`` antecedents are expanded together,
+and each meets its ``width`` most frequent waiting consequents in one round.
 """
 
 from __future__ import annotations
@@ -19,6 +20,7 @@ from eventrules.plans.maximal import b_maximal
 from eventrules.plans.pattern import Pattern, is_trivial, refines
 from eventrules.plans.queues import LhsQueue, RhsQueue
 from eventrules.plans.validate import validate
+from eventrules.sources.store import write_rules
 
 ALL_PRUNING = frozenset("abc")
 RULE_SCHEMA = "lhs_id string, rhs_id string, delta int, n_min long, n_lhs long, n_rhs long, supp double, conf double, found_at_ms long"
@@ -29,7 +31,8 @@ class Problem:
     """What to mine.  ``focus``: allowed focus nodes (column ``node``), None for all of the label;
     ``n_candidates``: normaliser of support, counted when not given.  ``matcher``: 'batch', 'isolated' (a
     Python task per snapshot) or 'one-by-one' (a job per snapshot).  ``prune``: which of the three
-    prunings are on.  ``among``: maximal among rules that pass both thresholds ('qualified') or
+    prunings are on.  ``warm``: patterns are matched
+    only where the pattern they grew from occurs.  ``among``: maximal among rules that pass both thresholds ('qualified') or
     support alone ('supported')."""
 
     graph: TemporalGraph
@@ -49,6 +52,7 @@ class Problem:
     matcher: str = "batch"
     encoding: str = "rows"
     width: int = 32
+    warm: bool = True
 
     def __post_init__(self) -> None:
         if self.b < 1 or self.delta < 0 or self.width < 1:
@@ -134,14 +138,20 @@ class _Known:
 
 
 class _Search:
-    def __init__(self, problem: Problem):
-        self.p = problem
+    def __init__(self, problem: Problem, budget_s: float | None = None):
+        self.p, self.budget_s, self.complete = problem, budget_s, True
         self.total = float(problem.candidates()) * problem.graph.horizon.T
-        self.lattice = Lattice(problem.graph, triples_of(problem.graph), problem.focus, problem.matcher, problem.encoding)
+        self.lattice = Lattice(problem.graph, triples_of(problem.graph), problem.focus, problem.matcher, problem.encoding, warm=problem.warm)
         self.root = self.lattice.add(Pattern((problem.label,))).pattern
         self.known = _Known(time.monotonic())
         self.qualified: dict[tuple[Pattern, Pattern], RuleFound] = {}
 
+    def late(self) -> bool:
+        """Whether the time is up, asked before every batch."""
+        if self.budget_s is not None and self.known.ms() > self.budget_s * 1000:
+            self.complete = False
+        return not self.complete
+
     # -- small facts ------------------------------------------------------------------------------
     def supp(self, code: str) -> float:
         return self.lattice.support_count(code) / self.total if self.total else 0.0
@@ -154,7 +164,7 @@ class _Search:
     def children(self, code: str) -> list[str]:
         entry = self.lattice.entries[code]
         kind = self.p.rule_class if self.p.rule_class == "itemset" else "general"
-        return [self.lattice.add(q).pattern.code for q in spawn(entry.pattern, self.lattice.triples, kind)]
+        return [self.lattice.add(q, code).pattern.code for q in spawn(entry.pattern, self.lattice.triples, kind)]
 
     def is_side(self, code: str) -> bool:
         size = self.lattice.entries[code].pattern.size
@@ -186,25 +196,25 @@ class _Search:
 
     # -- rules of a batch of antecedents ----------------------------------------------------------
     def rule_stage(self, codes: list[str]) -> Iterator[RuleFound]:
+        first = self.children(self.root.code)
+        self.lattice.ensure_matched(first)
         queues = {}
         for code in codes:
             queue = queues[code] = RhsQueue()
-            for child in self.children(self.root.code):
-                queue.push(child, 1, 0)
-        while any(len(q) for q in queues.values()):
-            frontier = {code: q.pop_all() for code, q in queues.items()}
-            self.lattice.ensure_matched([c for part in frontier.values() for c in part])
-            pairs, skipped = [], set()
+            for child in first:
+                queue.push(child, 1, self.lattice.support_count(child))
+        while any(len(q) for q in queues.values()) and not self.late():
+            frontier = {code: q.pop_many(self.p.width) for code, q in queues.items()}
+            pairs = []
             for code, part in frontier.items():
                 lhs = self.lattice.entries[code].pattern
-                for rhs_code in sorted(part, key=self.lattice.support_count, reverse=True):
+                for rhs_code in part:
                     rhs = self.lattice.entries[rhs_code].pattern
                     if is_trivial(lhs, rhs, self.p.trivial) or not self.is_side(rhs_code) or not self.frequent(rhs_code):
                         continue
                     if not self.rhs_allowed(lhs, rhs):
                         continue
                     if "c" in self.p.prune and self.p.among == "qualified" and self.known.covered(lhs, rhs):
-                        skipped.add((code, rhs_code))
                         continue
                     pairs.append((code, rhs_code))
             measured = self.measure(pairs)
@@ -215,6 +225,7 @@ class _Search:
                     self.qualified[rule.sides] = rule
                     if self.known.add(rule):
                         yield rule
+            grown: dict[str, list[str]] = {}
             for code, part in frontier.items():
                 for rhs_code in part:
                     if not self.rhs_grows(rhs_code) or not self.frequent(rhs_code):
@@ -224,15 +235,20 @@ class _Search:
                         stop = rule.supp < self.p.sigma or not rule.n_min or (self.p.among == "qualified" and not self.passes(rule))
                         if stop:
                             continue
-                    for child in self.children(rhs_code):
-                        queues[code].push(child, self.lattice.entries[child].pattern.size, 0)
+                    grown.setdefault(code, []).extend(self.children(rhs_code))
+            if grown and not self.late():
+                self.lattice.ensure_matched(c for part in grown.values() for c in part)
+                for code, part in grown.items():
+                    for child in part:
+                        if "a" not in self.p.prune or self.frequent(child):
+                            queues[code].push(child, self.lattice.entries[child].pattern.size, self.lattice.support_count(child))
 
     # -- the two interleaved processes ------------------------------------------------------------
     def run(self) -> Iterator[RuleFound]:
         queue = LhsQueue()
         queue.push(self.root.code, 0, 0)
         queued = {self.root.code}
-        while len(queue):
+        while len(queue) and not self.late():
             batch = queue.pop_many(self.p.width)
             grown, ready = [], []
             for code in batch:
@@ -258,29 +274,41 @@ class _Search:
             if sides:
                 yield from self.rule_stage(sides)
 
-    def outcome(self, complete: bool) -> Outcome:
+    def outcome(self) -> Outcome:
         if self.p.among == "supported":
             pool = b_maximal(self.qualified, self.p.b)
             rules = [r for k, r in self.qualified.items() if k in pool and self.passes(r)]
         else:
             rules = list(self.known.live.values())
         rules.sort(key=lambda r: (r.lhs.code, r.rhs.code))
-        return Outcome(rules, [r for r in self.qualified.values() if self.passes(r)], self.known.log, self.lattice.stats, self.lattice, complete, self.known.ms())
+        return Outcome(rules, [r for r in self.qualified.values() if self.passes(r)], self.known.log, self.lattice.stats, self.lattice, self.complete, self.known.ms())
 
 
-def mine_iter(problem: Problem, budget_s: float | None = None, max_rules: int | None = None) -> Iterator[RuleFound | Outcome]:
+def mine_iter(problem: Problem, budget_s: float | None = None, max_rules: int | None = None, sink: str | None = None) -> Iterator[RuleFound | Outcome]:
     """Yields rules as they become known, and at last the ``Outcome``.  It can be stopped by its
-    budget, by a number of maximal rules, or by the consumer."""
-    search = _Search(problem)
-    complete = True
+    budget, looked at before every batch of patterns or rules, by a number of maximal rules, or by
+    the consumer.  ``sink``: a Parquet path to which the rules of every batch are appended."""
+    search = _Search(problem, budget_s)
+    spark = problem.graph.edges.sparkSession
+    waiting, jobs = [], 0
+
+    def append() -> None:
+        if sink and waiting:
+            write_rules(rules_frame(spark, waiting), sink, "append")
+        waiting.clear()
+
     for rule in search.run():
+        if jobs != (jobs := search.lattice.stats.validate_jobs):
+            append()
+        waiting.append(rule)
         yield rule
-        if budget_s is not None and search.known.ms() > budget_s * 1000 or max_rules is not None and len(search.known.live) >= max_rules:
-            complete = False
+        if max_rules is not None and len(search.known.live) >= max_rules:
+            search.complete = False
             break
-    yield search.outcome(complete)
+    append()
+    yield search.outcome()
 
 
-def mine(problem: Problem, budget_s: float | None = None, max_rules: int | None = None) -> Outcome:
-    *_, out = mine_iter(problem, budget_s, max_rules)
+def mine(problem: Problem, budget_s: float | None = None, max_rules: int | None = None, sink: str | None = None) -> Outcome:
+    *_, out = mine_iter(problem, budget_s, max_rules, sink)
     return out

@@ -40,10 +40,9 @@ class RhsQueue:
             self.seen.add(code)
             heapq.heappush(self._heap, (-n_occ, level, code))
 
-    def pop_all(self) -> list[str]:
-        out = [code for _, _, code in sorted(self._heap)]
-        self._heap.clear()
-        return out
+    def pop_many(self, width: int) -> list[str]:
+        """The up to ``width`` most frequent entries, best first."""
+        return [heapq.heappop(self._heap)[2] for _ in range(min(width, len(self._heap)))]
 
     def __len__(self) -> int:
         return len(self._heap)

@@ -67,7 +67,7 @@ def test_supported_mode(spark):
     a = answer(miner.mine(problem(spark, among="supported")).rules)
     b = answer(baselines.mine_then_pair(problem(spark, among="supported")).rules)
     c = answer(baselines.brute_force(ROWS, {1, 2, 3}, "member", 5, delta=2, b=2, sigma=0.1, theta=0.7, among="supported"))
-    assert b == c and a <= b | answer(miner.mine(problem(spark)).rules)
+    assert a == b == c
 
 
 def test_anytime_log_ends_at_the_answer(spark):
