@@ -7,14 +7,17 @@ for.  End points are summarised per (pattern, variable, node, w) before they are
 data never grow beyond the candidates, and hubs shrink before the shuffle.
 
 Trees need one pass from the leaves to the focus.  Patterns with cycles are shrunk until nothing
-changes; they share jobs because the pattern is a column.
+changes: a task shrinks a pattern's candidates at a tick to the end where they are few, and jobs that
+all patterns share, the pattern being a column, do it round by round where they are many.
 """
 
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterable, Sequence
+from collections.abc import Iterable, Iterator, Sequence
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -161,9 +164,90 @@ def _shrink(cand: DataFrame, patterns: dict[str, Pattern], semantics: str) -> Da
     return out
 
 
+#: Candidates of one pattern and snapshot (or word) up to which one task shrinks them to the end.
+LOCAL_ROWS = 100_000
+
+
+def _settled(cand: DataFrame, patterns: dict[str, Pattern], semantics: str) -> DataFrame:
+    """The fixed point of every (pattern, w) at once: snapshots do not touch each other, so those whose
+    candidates fit a task need no rounds over the cluster.  A task reads them sorted and holds one."""
+    specs = {}
+    for k, p in patterns.items():
+        needs, slots = _needs(p, semantics), {}
+        for v in range(len(p.labels)):
+            for slot, (edge, end) in enumerate(p.incident(v)):
+                slots[edge, end] = (v, slot, tuple(s for s in range(16) if needs[edge, end] >> s & 1))
+        specs[k] = [(slots[i, 0], slots[i, 1]) for i in range(p.size)], max(len(p.incident(v)) for v in range(len(p.labels)))
+
+    def settle(key: str, edges: list[int], ends: list[tuple[int, int]], bits: list[int]) -> None:
+        spec, most = specs[key]
+        alive, changed = range(len(bits)), True
+        while changed:
+            filled: dict[tuple[int, int], list[int]] = {}
+            for i in alive:
+                for (var, slot, _), node in zip(spec[edges[i]], ends[i], strict=True):
+                    filled.setdefault((var, node), [0] * most)[slot] |= bits[i]
+            changed, left = False, []
+            for i in alive:
+                now = bits[i]
+                for (var, _, need), node in zip(spec[edges[i]], ends[i], strict=True):
+                    held = filled[var, node]
+                    for s in need:
+                        now &= held[s]
+                changed |= now != bits[i]
+                bits[i] = now
+                if now:
+                    left.append(i)
+            alive = left
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def settled() -> pa.RecordBatch:
+            part = pa.Table.from_batches(held).combine_chunks()
+            bits = part["bits"].to_pylist()
+            settle(part["pattern_id"][0].as_py(), part["edge_ix"].to_pylist(), list(zip(part["src"].to_pylist(), part["dst"].to_pylist(), strict=True)), bits)
+            now = part.set_column(part.schema.get_field_index("bits"), "bits", pa.array(bits, pa.int64()))
+            return now.filter(pc.not_equal(now["bits"], 0)).combine_chunks()
+
+        last = None
+        for batch in batches:
+            keys = list(zip(batch.column(0).to_pylist(), batch.column(4).to_pylist(), strict=True))
+            at = 0
+            for i, key in enumerate(keys):
+                if key != last:
+                    if i > at:
+                        held.append(batch.slice(at, i - at))
+                    if held:
+                        yield from settled().to_batches()
+                    held, at, last = [], i, key
+            held.append(batch.slice(at))
+        if held:
+            yield from settled().to_batches()
+
+    dealt = cand.repartition("pattern_id", "w").sortWithinPartitions("pattern_id", "w")
+    return dealt.mapInArrow(run, cand.schema)
+
+
 def _fixpoint(cand: DataFrame, patterns: dict[str, Pattern], semantics: str, max_rounds: int | None) -> DataFrame:
-    """Shrinks until no candidate goes.  Patterns that stand still leave the rounds; each round's
-    survivors are written to the shared folder, which cuts the lineage and feeds two readers."""
+    """Shrinks until no candidate goes: within a task where a pattern's candidates at a tick are few, in
+    rounds over the cluster where they are many."""
+    if max_rounds is not None or not LOCAL_ROWS:
+        return _in_rounds(cand, patterns, semantics, max_rounds)
+    spark = cand.sparkSession
+    path = f"{scratch_dir(spark)}/match-{uuid.uuid4().hex}/all"
+    cand.write.parquet(path)
+    cand = spark.read.schema(cand.schema).parquet(path)
+    large = cand.groupBy("pattern_id", "w").count().where(F.col("count") > LOCAL_ROWS).drop("count")
+    if large.isEmpty():
+        return _settled(cand, patterns, semantics)
+    rounds = _in_rounds(cand.join(large, ["pattern_id", "w"], "left_semi").select(*cand.columns), patterns, semantics, None)
+    return rounds.unionByName(_settled(cand.join(large, ["pattern_id", "w"], "left_anti").select(*cand.columns), patterns, semantics))
+
+
+def _in_rounds(cand: DataFrame, patterns: dict[str, Pattern], semantics: str, max_rounds: int | None) -> DataFrame:
+    """Patterns that stand still leave the rounds; each round's survivors are written to the shared
+    folder, which cuts the lineage and feeds two readers."""
     spark = cand.sparkSession
     base = f"{scratch_dir(spark)}/match-{uuid.uuid4().hex}"
     size = lambda df: {r[0]: (r[1], r[2]) for r in df.groupBy("pattern_id").agg(F.count("*"), F.sum(F.bit_count("bits"))).collect()}
