@@ -51,14 +51,18 @@ def main() -> None:
         queries[name](spark, directory).write.format("noop").mode("overwrite").save()
         took[name] = round(time.monotonic() - began, 3)
     found = experiments.problems(spark, directory)
-    stars = replace(found["activity"], rule_class="itemset", sigma=0.03)
+    activity, trade = found["activity"], found["trade"]
+    cases = {
+        "activity_b3": (activity, ("interleaved", "unpruned", "mine-then-pair", "isolated, parallel")),
+        "trade_b3": (trade, ("interleaved", "unpruned", "mine-then-pair")),
+        # a job per snapshot and batch: one small problem shows it
+        "trade_b1": (replace(trade, b=1), ("interleaved", "isolated", "isolated, parallel")),
+    }
     verified = {}
-    experiments.MINERS["interleaved"](stars)  # warms what all miners share
-    for name, mine in experiments.MINERS.items():
-        for dataset, problem in (("activity_b2", stars), ("trade_b1", replace(found["trade"], b=1))):
-            if name == "isolated" and dataset == "activity_b2":
-                continue  # a job per snapshot and batch: one dataset shows it
-            seconds, out = experiments.timed(lambda m=mine, p=problem: m(p))
+    for dataset, (problem, names) in cases.items():
+        experiments.MINERS["interleaved"](replace(problem, b=1))  # warms what all miners share
+        for name in names:
+            seconds, out = experiments.timed(lambda m=experiments.MINERS[name], p=problem: m(p))
             took[f"{dataset}_{name}"] = round(seconds, 3)
             verified[f"{dataset}_{name}"] = [out.stats.events_verified, out.stats.rules_validated, len(out.rules)]
     print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": os.path.basename(directory.rstrip("/")), "verified_validated_rules": verified}))

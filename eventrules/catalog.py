@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from eventrules.functions import sqlapi, udf
-from eventrules.graph import TemporalGraph, node_key
+from eventrules.graph import Horizon, TemporalGraph, node_key
 from eventrules.operators import measures, occurrence, relational
 from eventrules.operators.focus import Focus
 from eventrules.plans import anytime, baselines, lattice, matching, maximal, miner, neighbourhood, packing, predict
@@ -119,14 +119,15 @@ def conversation_census(spark: SparkSession, d: str) -> DataFrame:
     return adapters.turns(spark, d).edges.groupBy("t", F.col("elabel").alias("role")).agg(F.count("*").alias("n"))
 
 
-@query(f"""WITH {EV}, x AS (SELECT DISTINCT t FROM ev WHERE e = 'signup' AND u % 3 = 0), r AS (SELECT t, CAST(dense_rank() OVER (ORDER BY t) AS INTEGER) AS a FROM x)
-    SELECT a AS t, CAST(count(*) AS BIGINT) AS n FROM ev JOIN r USING (t) WHERE e = 'signup' AND u % 3 = 0 GROUP BY a""")
+@query("""WITH x AS (SELECT DISTINCT o_orderkey AS o, o_custkey AS c, CAST(date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) + 1 AS INTEGER) AS t FROM orders),
+    r AS (SELECT t, CAST(dense_rank() OVER (ORDER BY t) AS INTEGER) AS a FROM (SELECT DISTINCT t FROM x)) SELECT a AS t, CAST(count(*) AS BIGINT) AS n FROM x JOIN r USING (t) GROUP BY a""")
 def active_clock(spark: SparkSession, d: str) -> DataFrame:
+    """Orders by day, on a clock that skips days without any."""
     from eventrules.functions.clock import to_active
 
-    g = adapters.activity(spark, d)
-    edges, _ = to_active(g.edges.where((F.col("elabel") == "signup") & (node_key(F.col("src")) % 3 == 0)), g.horizon)
-    return edges.groupBy("t").agg(F.count("*").alias("n"))
+    day = (F.datediff(F.col("o_orderdate").cast("date"), F.lit("1992-01-01").cast("date")) + 1).cast("int")
+    edges = load(spark, d, "orders").select(F.col("o_custkey").cast("long").alias("src"), F.col("o_orderkey").cast("long").alias("dst"), day.alias("t")).distinct()
+    return to_active(edges, Horizon(4_000, "day"))[0].groupBy("t").agg(F.count("*").alias("n"))
 
 
 def _scramble_sql(x: str, salt: int) -> str:
@@ -275,12 +276,53 @@ def definition_vs_dual(spark: SparkSession, d: str) -> DataFrame:
     return _semantics(spark, d, "definition")
 
 
-@query(CO_SQL + " AND a.u % 10 = 0")
+@query(CO_SQL)
 def match_neighbourhood(spark: SparkSession, d: str) -> DataFrame:
-    """The co-item pattern at a tenth of the users, matched on what lies within two steps of them."""
+    """The co-item pattern at all users, matched on what lies within two steps of them."""
     g = adapters.activity(spark, d)
-    some = g.candidates_of("user").where(node_key(F.col("node")) % 10 == 0)
-    return named(matching.focus_occurrences(neighbourhood.around(g, some, 2), {"p": CO_ITEM}, focus=some))
+    return named(matching.focus_occurrences(neighbourhood.around(g, g.candidates_of("user"), 2), {"p": CO_ITEM}, focus=g.candidates_of("user")))
+
+
+# Another user clicks on what the focus views and on what it purchases: a cycle of four edges.
+SQUARE = Pattern.parse("(*u:user)-[view]->(i:item), (u)-[purchase]->(j:item), (w:user)-[click]->(i), (w)-[click]->(j)")
+
+
+def _square_sql(rounds: int) -> str:
+    """Semi-join rounds of the square at the users of one segment, restricted before the first round."""
+    focus = "u IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')"
+    parts = [f"v0 AS (SELECT u, k, t FROM ev WHERE e = 'view' AND {focus}), p0 AS (SELECT u, k, t FROM ev WHERE e = 'purchase' AND {focus}), a0 AS (SELECT u, k, t FROM ev WHERE e = 'click'), b0 AS (SELECT * FROM a0)"]
+    beside = {"v": ("p", "a"), "p": ("v", "b"), "a": ("b", "v"), "b": ("a", "p")}  # the edge at the same user, at the same item
+    for i in range(rounds):
+        parts += [f"{x}{i + 1} AS (SELECT x.* FROM {x}{i} x SEMI JOIN {m}{i} y ON x.u = y.u AND x.t = y.t SEMI JOIN {n}{i} z ON x.k = z.k AND x.t = z.t)" for x, (m, n) in beside.items()]
+    return f"WITH {EV}, " + ", ".join(parts) + f" SELECT DISTINCT 'p' AS pattern_id, u AS node, t FROM v{rounds}"
+
+
+def _segment(spark: SparkSession, d: str) -> DataFrame:
+    people = load(spark, d, "customer").where("c_mktsegment = 'BUILDING'")
+    return people.select((F.lit(adapters.USER * (1 << 48)) + F.col("c_custkey")).alias("node"))
+
+
+@query(_square_sql(7))
+def match_focus_cycle(spark: SparkSession, d: str) -> DataFrame:
+    return named(matching.focus_occurrences(adapters.activity(spark, d), {"p": SQUARE}, focus=_segment(spark, d)))
+
+
+@query(_square_sql(7))
+def match_isolated_focus_cycle(spark: SparkSession, d: str) -> DataFrame:
+    return named(matching.match_isolated(adapters.activity(spark, d), {"p": SQUARE}, focus=_segment(spark, d)))
+
+
+STATIC_STEP = 400
+
+
+@query(f"""WITH {EV} SELECT DISTINCT 'p' AS pattern_id, u AS node, CAST(t * {STATIC_STEP} AS INTEGER) AS t FROM ev JOIN customer ON u = c_custkey JOIN nation ON c_nationkey = n_nationkey
+    JOIN region ON n_regionkey = r_regionkey WHERE e = 'view' AND r_name = 'ASIA'""")
+def static_long_horizon(spark: SparkSession, d: str) -> DataFrame:
+    """Static edges over twelve thousand ticks get the ticks of what they touch."""
+    g = adapters.activity(spark, d, places=True)
+    long = TemporalGraph(g.edges.withColumn("t", (F.col("t") * STATIC_STEP).cast("int")), Horizon(DAYS * STATIC_STEP, "step"), g.static)
+    p = Pattern.parse("(*u:user)-[view]->(i:item), (u)-[lives_in]->(n:nation), (n)-[in_region]->(r:region:ASIA)")
+    return named(matching.focus_occurrences(long, {"p": p}))
 
 
 # -- measures ----------------------------------------------------------------------------------------
@@ -586,6 +628,16 @@ def time_to_quality(spark: SparkSession, d: str) -> DataFrame:
     return anytime.time_to_quality(_curve(spark), 0.7)
 
 
+@query("SELECT CAST(1.0 AS DOUBLE) AS final_quality, CAST(0 AS BIGINT) AS missing")
+def anytime_of_a_run(spark: SparkSession, d: str) -> DataFrame:
+    """The log of a real run: its curve ends at 1, and what it leaves are the rules of the answer."""
+    out = miner.mine(_problem(spark, d))
+    log, final = anytime.log_frame(spark, out), out.to_frame(spark)
+    curve = anytime.quality_curve(log, final).agg(F.round(F.max_by("quality", "elapsed_ms"), 6).alias("final_quality"))
+    standing = log.groupBy("lhs_id", "rhs_id").agg(F.sum(F.when(F.col("event") == "add", 1).otherwise(-1)).alias("n")).where("n = 1")
+    return curve.crossJoin(final.join(standing, ["lhs_id", "rhs_id"], "left_anti").agg(F.count("*").alias("missing")))
+
+
 PREDICT_SQL = pairs_sql(EV.replace("+ 1 AS INTEGER", "+ 1 - 22 AS INTEGER"), "5", "SELECT lhs_id, rhs_id, n_min, n_lhs, round(n_min / n_lhs, 6) AS conf FROM m", "WHERE t > 0")
 
 
@@ -605,6 +657,19 @@ def prediction_summary(spark: SparkSession, d: str) -> DataFrame:
     return predict.rate_summary(predict.prediction_rate(test, rules, users(spark, d))).select(*six("mean_rate", "best_rate"), "n_rules")
 
 
+@query()
+def prediction_of_mined_rules(spark: SparkSession, d: str) -> DataFrame:
+    """Rules of the first three quarters of the ticks; the best tenth of them on the rest."""
+    from dataclasses import replace
+
+    problem = _problem(spark, d, theta=0.3)
+    train, test = predict.split(problem.graph)
+    out = miner.mine(replace(problem, graph=train))
+    best = {(r.lhs_id, r.rhs_id) for r in maximal.top_rules(out.to_frame(spark), frac=0.1).collect()}
+    chosen = [(r.lhs, r.rhs, r.delta) for r in out.rules if (r.lhs.code, r.rhs.code) in best]
+    return predict.prediction_rate(test, chosen, problem.n_candidates).select("lhs_id", "rhs_id", "n_min", "n_lhs", *six("conf"))
+
+
 # -- operators ---------------------------------------------------------------------------------------
 def _occ(spark: SparkSession, d: str) -> DataFrame:
     return matching.focus_occurrences(adapters.activity(spark, d), {e: single(e) for e in TYPES})
@@ -718,7 +783,8 @@ def sql_measures(spark: SparkSession, d: str) -> DataFrame:
     return sqlapi.measures(spark, users(spark, d), DAYS).select("lhs_id", "rhs_id", "n_min", "n_lhs", *six("supp", "conf"))
 
 
-@query()
+@query("""SELECT node FROM (SELECT DISTINCT user_id AS node FROM events JOIN customer ON user_id = c_custkey WHERE c_mktsegment = 'BUILDING')
+    QUALIFY row_number() OVER (ORDER BY md5('0:' || CAST(node + {kind} * CAST(281474976710656 AS BIGINT) AS VARCHAR))) <= 150""".replace("{kind}", str(adapters.USER)))
 def focus_sample(spark: SparkSession, d: str) -> DataFrame:
     """Up to 150 users of one segment, by a seeded hash."""
     g = adapters.activity(spark, d)

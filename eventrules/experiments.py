@@ -37,12 +37,13 @@ def _sampled(problem: miner.Problem, limit: int | None = FOCUS_LIMIT) -> miner.P
 
 
 def problems(spark: SparkSession, directory: str) -> dict[str, miner.Problem]:
-    """The datasets' stand-ins: sparse trade, dense shipping, activity, and synthetic traffic."""
+    """The datasets' stand-ins: sparse trade, dense shipping, activity (stars), and synthetic traffic.
+    Thresholds are set so that antecedents begin to die below the size bound."""
     size = adapters.load(spark, directory, "orders").count()
     return {
-        "trade": _sampled(miner.Problem(adapters.trade(spark, directory), "customer", 5, 2, 0.03, 0.3, width=64)),
+        "trade": _sampled(miner.Problem(adapters.trade(spark, directory), "customer", 5, 3, 0.03, 0.3, width=64)),
         "shipping": _sampled(miner.Problem(adapters.shipping(spark, directory), "supplier", 5, 2, 0.4, 0.75, width=64)),
-        "activity": _sampled(miner.Problem(adapters.activity(spark, directory), "user", 5, 2, 0.09, 0.6, width=64)),
+        "activity": _sampled(miner.Problem(adapters.activity(spark, directory), "user", 5, 3, 0.2, 0.6, rule_class="itemset", width=64)),
         "synthetic": _sampled(miner.Problem(synth.traffic(spark, 2_000, max(500, size // 20), 30, persistence=3), "vehicle", 5, 2, 0.02, 0.15)),
     }
 
@@ -61,20 +62,21 @@ def _measured(name: str, problem: miner.Problem, runs: int = 1, **extra: object)
     return {**extra, "miner": name, "seconds": round(seconds, 3), "verifications": out.stats.events_verified, "validations": out.stats.rules_validated, "rules": len(out.rules), "occurrence_bits": out.stats.occ_bits, "jobs": out.stats.match_jobs + out.stats.validate_jobs}
 
 
-def efficiency(spark: SparkSession, directory: str, names: Iterable[str] = tuple(MINERS), runs: int = 1) -> list[Row]:
-    """Every miner on every dataset, with speed-ups and saved verifications against each baseline."""
-    rows = []
-    for dataset, problem in problems(spark, directory).items():
-        part = [_measured(n, problem, runs, dataset=dataset) for n in names]
-        best = next((r for r in part if r["miner"] == "interleaved"), None)
-        for r in part:
-            if best:
-                r["speedup_of_interleaved"] = round(r["seconds"] / max(best["seconds"], 1e-9), 2)
-                r["verifications_saved"] = round(1 - best["verifications"] / max(r["verifications"], 1), 4)
-        rows += part
+def compare(dataset: str, problem: miner.Problem, names: Iterable[str] = tuple(MINERS), runs: int = 3) -> list[Row]:
+    """Every miner on one dataset, with speed-ups and saved verifications against each baseline."""
+    rows = [_measured(n, problem, runs, dataset=dataset) for n in names]
+    best = next((r for r in rows if r["miner"] == "interleaved"), None)
+    for r in rows:
+        if best:
+            r["speedup_of_interleaved"] = round(r["seconds"] / max(best["seconds"], 1e-9), 2)
+            r["verifications_saved"] = round(1 - best["verifications"] / max(r["verifications"], 1), 4)
     return rows
 
 
+def efficiency(spark: SparkSession, directory: str, names: Iterable[str] = tuple(MINERS), runs: int = 3) -> list[Row]:
+    return [r for dataset, problem in problems(spark, directory).items() for r in compare(dataset, problem, names, runs)]
+
+
 def vary(problem: miner.Problem, parameter: str, values: Iterable, names: Iterable[str] = ("interleaved", "unpruned", "mine-then-pair")) -> list[Row]:
     return [_measured(n, replace(problem, **{parameter: v}), parameter=parameter, value=v) for v in values for n in names]
 
@@ -115,14 +117,13 @@ def prediction(spark: SparkSession, problem: miner.Problem, share: float = 0.75,
 
 def all_experiments(spark: SparkSession, directory: str) -> list[tuple[str, list[Row]]]:
     found = problems(spark, directory)
-    activity, shipping = found["activity"], found["shipping"]
-    stars = replace(activity, rule_class="itemset", sigma=0.03)
+    stars, shipping = found["activity"], found["shipping"]
     return [
         ("efficiency", efficiency(spark, directory)),
-        ("vary sigma", vary(stars, "sigma", (0.03, 0.06, 0.12, 0.2))),
-        ("vary theta", vary(stars, "theta", (0.3, 0.6, 0.9))),
-        ("vary b", vary(replace(stars, sigma=0.05), "b", (1, 2, 3))),
-        ("vary T", vary_ticks(replace(stars, b=1, sigma=0.0), (10, 20, 30))),
+        ("vary sigma", vary(stars, "sigma", (0.06, 0.12, 0.2))),
+        ("vary theta", vary(replace(stars, sigma=0.1), "theta", (0.3, 0.6, 0.9))),
+        ("vary b", vary(stars, "b", (1, 2, 3))),
+        ("vary T", vary_ticks(replace(stars, b=2), (10, 20, 30))),
         ("vary E", vary_edges(spark, (500, 1_000, 2_000))),
         ("anytime", [*anytime_curves(spark, stars), *anytime_curves(spark, replace(shipping, b=1))]),
         ("prediction", [prediction(spark, stars), prediction(spark, replace(shipping, b=1))]),

@@ -13,7 +13,7 @@ from eventrules.graph import TemporalGraph
 @dataclass(frozen=True)
 class Focus:
     """Entities with ``label``, those that meet ``where`` (over a table with a ``node`` column), and of
-    them ``limit`` in the order of a seeded hash, which repeats on every run."""
+    them ``limit`` in the order of a seeded MD5, which repeats on every run and in any SQL engine."""
 
     label: str
     limit: int | None = None
@@ -25,7 +25,7 @@ class Focus:
             chosen = table if where is None else table.where(where)
             nodes = nodes.join(chosen.select("node").distinct(), "node", "left_semi")
         if self.limit is not None:
-            nodes = nodes.orderBy(F.xxhash64("node", F.lit(self.seed)), "node").limit(self.limit)
+            nodes = nodes.orderBy(F.md5(F.concat(F.lit(f"{self.seed}:"), F.col("node").cast("string")).cast("binary")), "node").limit(self.limit)
         return nodes
 
 

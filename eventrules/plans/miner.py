@@ -148,7 +148,7 @@ class _Search:
 
     def late(self) -> bool:
         """Whether the time is up, asked before every batch."""
-        if self.budget_s is not None and self.known.ms() > self.budget_s * 1000:
+        if self.budget_s is not None and self.known.ms() >= self.budget_s * 1000:
             self.complete = False
         return not self.complete
 

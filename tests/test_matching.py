@@ -90,3 +90,64 @@ def test_snapshot_and_window(spark):
     assert g.snapshot(3).count() == sum(1 for r in g.edges.collect() if r.t == 3)
     later = g.between(4, 5)
     assert later.horizon.T == 2 and {r.t for r in later.edges.collect()} == {1, 2}
+
+
+def test_focus_is_restricted_before_anything_shrinks(spark):
+    rng = random.Random(21)
+    rows = {(rng.randrange(6), "u", e, 100 + rng.randrange(4), "i", t) for t in range(1, 7) for e in "xy" for _ in range(9)}
+    graph = TemporalGraph(spark.createDataFrame(sorted(rows), SCHEMA), Horizon(6, "step"))
+    patterns = {
+        "square": Pattern.parse("(*a:u)-[x]->(k:i), (a)-[y]->(l:i), (w:u)-[y]->(k), (w)-[x]->(l)"),
+        "twice": Pattern.parse("(*a:u)-[x]->(k:i), (a)-[y]->(k)"),
+        "path": Pattern.parse("(*a:u)-[x]->(k:i), (w:u)-[y]->(k), (w)-[x]->(l:i)"),
+    }
+    focus = spark.createDataFrame([(1,), (4,)], "node long")
+
+    def brute(p):
+        out = set()
+        for t in range(1, 7):
+            cand = [{(s, d) for s, _, x, d, _, at in rows if at == t and x == e and (a or s in (1, 4))} for a, b, e in p.edges]
+            changed = True
+            while changed:
+                changed = False
+                for v in range(len(p.labels)):
+                    ends = [(i, end) for i, e in enumerate(p.edges) for end in (0, 1) if e[end] == v]
+                    alive = set.intersection(*[{x[end] for x in cand[i]} for i, end in ends])
+                    for i, end in ends:
+                        kept = {x for x in cand[i] if x[end] in alive}
+                        changed, cand[i] = changed or len(kept) < len(cand[i]), kept
+            out |= {(x[0], t) for x in cand[0]} if all(cand) else set()
+        return out
+
+    want = {k: v for k, v in ((k, brute(p)) for k, p in patterns.items()) if v}
+    assert set(want) == set(patterns) and {n for v in want.values() for n, _ in v} == {1, 4}
+    assert found(match_isolated(graph, patterns, focus=focus)) == want
+    assert found(match_isolated(graph, patterns, parallel=False, focus=focus)) == want
+    for encoding in ("rows", "words"):
+        assert found(focus_occurrences(graph, patterns, focus=focus, encoding=encoding)) == want
+
+
+def test_rounds_over_the_cluster_and_within_a_task_agree(spark, monkeypatch):
+    from eventrules.plans import matching
+
+    want = found(focus_occurrences(example(spark), NAMED, trees=False))
+    for rows in (0, 3):  # rounds for all, rounds for what does not fit a task
+        monkeypatch.setattr(matching, "LOCAL_ROWS", rows)
+        for encoding in ("rows", "words"):
+            assert found(focus_occurrences(example(spark), NAMED, trees=False, encoding=encoding)) == want
+
+
+def test_static_edges_get_the_ticks_of_what_they_touch(spark):
+    fixed = [(1, "a", "s", 11, "b"), (11, "b", "s", 21, "c"), (2, "a", "s", 12, "b"), (3, "a", "s", 11, "b")]
+    moving = [(1, "a", "m", 31, "d", 5), (2, "a", "m", 31, "d", 9), (3, "a", "m", 31, "d", 900_000_000), (11, "b", "s", 21, "c", 7)]
+    static = spark.createDataFrame(fixed, SCHEMA.rsplit(",", 1)[0])
+    graph = TemporalGraph(spark.createDataFrame(moving, SCHEMA), Horizon(1_000_000_000, "step"), static)
+    patterns = {
+        "chain": Pattern.parse("(*a:a)-[m]->(d:d), (a)-[s]->(b:b), (b)-[s]->(c:c)"),
+        "into": Pattern.parse("(*c:c), (b:b)-[s]->(c), (a:a)-[s]->(b), (a)-[m]->(d:d)".replace("(*c:c), (b:b)-[s]->(c)", "(b:b)-[s]->(*c:c)")),
+    }
+    for encoding in ("rows", "words"):  # a billion ticks: nothing may be spread over them
+        got = found(focus_occurrences(graph, patterns, encoding=encoding))
+        assert got == {"chain": {(1, 5), (3, 900_000_000)}, "into": {(21, 5), (21, 900_000_000)}}
+    short = TemporalGraph(spark.createDataFrame(moving[:1], SCHEMA), Horizon(6, "step"), static)
+    assert found(focus_occurrences(short, {"all": Pattern.parse("(*a:a)-[s]->(b:b), (b)-[s]->(c:c)")}))["all"] == {(n, t) for n in (1, 3) for t in range(1, 7)}

@@ -111,3 +111,33 @@ def test_fp_growth_agrees_with_pair_counts(spark):
     both = baselines.itemset_rules(occ, 3, 5).first().n_both
     sets = {tuple(sorted(r["items"])): r.freq for r in baselines.frequent_itemsets(occ, 0.01).freqItemsets.collect()}
     assert sets["checkin", "retweet"] == both
+
+
+def test_warm_start_changes_no_answer(spark, reference):
+    for options in ({"warm": False}, {"warm": True, "encoding": "words"}, {"warm": True, "width": 2}):
+        assert answer(miner.mine(problem(spark, **options)).rules) == reference
+
+
+def test_budget_stops_a_run_without_rules(spark):
+    out = miner.mine(problem(spark, sigma=0.05, theta=1.0, b=3, prune=frozenset(), width=1), budget_s=0.0)
+    assert not out.complete and not out.rules and out.stats.events_verified == 0
+    out = miner.mine(problem(spark, theta=1.0, sigma=0.3, b=3, prune=frozenset(), width=1), budget_s=3.0)
+    whole = baselines.mine_then_pair(problem(spark, b=3)).stats
+    assert not out.complete and out.stats.rules_validated < whole.rules_validated and out.elapsed_ms >= 3000
+
+
+def test_rules_reach_the_sink_as_they_are_found(spark, tmp_path):
+    path = str(tmp_path / "rules")
+    *found, out = miner.mine_iter(problem(spark), sink=path)
+    stored = spark.read.parquet(path)
+    assert {(r.lhs_id, r.rhs_id) for r in stored.collect()} == {(r.lhs.code, r.rhs.code) for r in found}
+    assert answer(out.rules) <= answer(found)
+
+
+def test_consequents_come_best_first():
+    from eventrules.plans.queues import RhsQueue
+
+    queue = RhsQueue()
+    for code, n in (("a", 3), ("b", 9), ("c", 5), ("b", 9)):
+        queue.push(code, 1, n)
+    assert queue.pop_many(2) == ["b", "c"] and len(queue) == 1 and queue.pop_many(5) == ["a"]
