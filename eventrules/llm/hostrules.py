@@ -33,24 +33,31 @@ class Rules:
     limit: float = 0.5
 
 
-# Three-word windows as 64-bit keys, each with its position in the low bits: sorting brings equal
-# windows together; the words themselves decide.  s.w: words, s.b: bits for a position.
-_REPEATS = """element_at(transform(array(named_struct('w', w, 'b', cast(ceil(log2(size(w) + 1)) as int))), s ->
-    element_at(transform(array(sort_array(transform(sequence(0, size(s.w) - 3), i ->
-            shiftleft(xxhash64(s.w[i], s.w[i + 1], s.w[i + 2]), s.b) | cast(i as bigint)))), o ->
-        size(array_distinct(flatten(transform(
-            array_distinct(flatten(filter(zip_with(slice(o, 1, greatest(size(o) - 1, 0)), slice(o, 2, greatest(size(o) - 1, 0)), (x, y) ->
-                if(shiftrightunsigned(x, s.b) = shiftrightunsigned(y, s.b)
-                    and s.w[cast(x & (shiftleft(1L, s.b) - 1) as int)] = s.w[cast(y & (shiftleft(1L, s.b) - 1) as int)]
-                    and s.w[cast(x & (shiftleft(1L, s.b) - 1) as int) + 1] = s.w[cast(y & (shiftleft(1L, s.b) - 1) as int) + 1]
-                    and s.w[cast(x & (shiftleft(1L, s.b) - 1) as int) + 2] = s.w[cast(y & (shiftleft(1L, s.b) - 1) as int) + 2],
-                    array(cast(x & (shiftleft(1L, s.b) - 1) as int), cast(y & (shiftleft(1L, s.b) - 1) as int)), null)), q -> q is not null))),
-            p -> array(p, p + 1, p + 2)))))), 1)), 1)"""
-
-
-def measure(docs: DataFrame, *carry: str) -> DataFrame:
+def _repeats(mark: str = "xxhash64(s.w[i], s.w[i + 1], s.w[i + 2])") -> str:
+    """SQL: words of ``w`` in three-word windows that occur twice or more.
+
+    Windows are 64-bit keys, a hash with the position in the low bits: sorting brings equal windows
+    together, and the words themselves decide.  Where windows of one hash differ, the words are
+    sorted instead, as an unlike one may lie between two equal ones."""
+    position = lambda x: f"cast({x} & (shiftleft(1L, s.b) - 1) as int)"
+    same = " and ".join(f"s.w[{position('x')} + {j}] = s.w[{position('y')} + {j}]" for j in range(3))
+    keys = f"sort_array(transform(sequence(0, size(s.w) - 3), i -> shiftleft({mark}, s.b) | cast(i as bigint)))"
+    near = f"""filter(zip_with(slice(o, 1, greatest(size(o) - 1, 0)), slice(o, 2, greatest(size(o) - 1, 0)), (x, y) ->
+        if(shiftrightunsigned(x, s.b) <> shiftrightunsigned(y, s.b), null, if({same}, array({position('x')}, {position('y')}), array(-1)))), q -> q is not null)"""
+    exact = """element_at(transform(array(sort_array(transform(sequence(0, size(s.w) - 3), i ->
+        named_struct('a', s.w[i], 'b', s.w[i + 1], 'c', s.w[i + 2], 'i', i)))), o ->
+        filter(zip_with(slice(o, 1, greatest(size(o) - 1, 0)), slice(o, 2, greatest(size(o) - 1, 0)), (x, y) ->
+            if(x.a = y.a and x.b = y.b and x.c = y.c, array(x.i, y.i), null)), q -> q is not null)), 1)"""
+    found = f"element_at(transform(array({keys}), o -> {near}), 1)"
+    covered = lambda f: f"size(array_distinct(flatten(transform(array_distinct(flatten({f})), p -> array(p, p + 1, p + 2)))))"
+    return f"""element_at(transform(array(named_struct('w', w, 'b', cast(ceil(log2(size(w) + 1)) as int))), s ->
+        element_at(transform(array({found}), f -> if(array_contains(flatten(f), -1), {covered(exact)}, {covered('f')})), 1)), 1)"""
+
+
+def measure(docs: DataFrame, *carry: str, repeats: str | None = None) -> DataFrame:
     """The ``carry`` columns and each text's n_words, word_chars, n_symbols, n_lines, n_dup_lines,
-    n_repeat_words (all long).  Null text counts as empty: all zero."""
+    n_repeat_words (all long).  Null text counts as empty: all zero; rows are measured each; an
+    empty table gives no rows.  ``repeats``: other SQL for n_repeat_words."""
     rows = docs.select(*[F.col(f"`{c}`") for c in carry], F.coalesce("text", F.lit("")).alias("_t"))
     split = rows.select(
         *[F.col(f"`{c}`") for c in carry], "_t",
@@ -64,7 +71,7 @@ def measure(docs: DataFrame, *carry: str) -> DataFrame:
         F.expr(f"cast(length(_t) - length(translate(_t, '{SYMBOLS}', '')) as bigint)").alias("n_symbols"),
         F.expr("cast(size(l) as bigint)").alias("n_lines"),
         F.expr("cast(size(l) - size(array_distinct(l)) as bigint)").alias("n_dup_lines"),
-        F.expr(f"cast(if(size(w) < 3, 0, {_REPEATS}) as bigint)").alias("n_repeat_words"),
+        F.expr(f"cast(if(size(w) < 3, 0, {repeats or _repeats()}) as bigint)").alias("n_repeat_words"),
     )
 
 

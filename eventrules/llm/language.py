@@ -10,7 +10,7 @@ and a sum over each document's run of them.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -49,9 +49,9 @@ class _Alphabet:
         return cls.table
 
 
-def _grams(letters: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets of all n-grams of the letters, and whose they are.  A gram lies within one document
-    and spans blanks only at its ends (word borders)."""
+def _grams(letters: np.ndarray, owner: np.ndarray, fresh: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Buckets of all n-grams of the letters that end in a ``fresh`` one, and whose they are.  A gram
+    lies within one document and spans blanks only at its ends (word borders)."""
     found, owners = [], []
     for n in ORDERS:
         if len(letters) < n:
@@ -64,7 +64,7 @@ def _grams(letters: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarr
             h = (h ^ part) * np.uint32(0x85EBCA6B)
             h ^= h >> np.uint32(13)
             blanks += part == 32
-        keep = (blanks == 0 if n == 1 else blanks < 2) & (owner[:size] == owner[n - 1 :])
+        keep = (blanks == 0 if n == 1 else blanks < 2) & (owner[:size] == owner[n - 1 :]) & fresh[n - 1 :]
         found.append((h[keep] * np.uint32(0xC2B2AE35)) >> np.uint32(16))
         owners.append(owner[:size][keep])
     if not found:
@@ -77,22 +77,25 @@ def _grams(letters: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarr
 def _runs(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(buckets, their documents in rising order, documents with a letter) of runs of the texts; a long
     text comes in pieces that overlap by the longest gram less one."""
-    held: list[tuple[int, str]] = []
+    held: list[tuple[int, str, int]] = []  # document, piece, characters of it that the last piece had
     waiting = 0
 
     def run() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        points = np.frombuffer("".join(t for _, t in held).encode("utf-32-le", "replace"), np.uint32)
-        owner = np.repeat(np.array([i for i, _ in held]), [len(t) for _, t in held])
+        points = np.frombuffer("".join(t for _, t, _ in held).encode("utf-32-le", "replace"), np.uint32)
+        sizes = np.array([len(t) for _, t, _ in held])
+        owner = np.repeat(np.array([i for i, _, _ in held]), sizes)
+        inside = np.arange(len(points)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
         letters = _Alphabet.get()[points]
-        return *_grams(letters, owner), np.unique(owner[letters != 32])
+        return *_grams(letters, owner, inside >= np.repeat([o for _, _, o in held], sizes)), np.unique(owner[letters != 32])
 
     for i, text in enumerate(texts):
         for at in range(0, len(text or ""), _CHARS):
             if at and held and held[-1][0] == i:  # pieces of one text are never in one run
                 yield run()
                 held, waiting = [], 0
-            piece = text[max(0, at - max(ORDERS) + 1) : at + _CHARS]
-            held.append((i, piece))
+            overlap = min(at, max(ORDERS) - 1)
+            piece = text[at - overlap : at + _CHARS]
+            held.append((i, piece, overlap))
             waiting += len(piece)
             if waiting >= _CHARS:
                 yield run()
@@ -103,11 +106,12 @@ def _runs(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray, np.
 
 @dataclass(frozen=True)
 class LanguageModel:
-    """``tables``: BUCKETS x up to COLUMNS log-probabilities each, float32, side by side."""
+    """``tables``: BUCKETS x up to ``columns`` log-probabilities each, float32, side by side."""
 
     languages: tuple[str, ...]
     tables: tuple[np.ndarray, ...]
     log_prior: np.ndarray
+    columns: int
 
     def scores(self, texts: list[str | None], table: Callable[[int], np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray]:
         """Index of the best language (-1: no letter, or an empty model) and its probability.
@@ -119,14 +123,14 @@ class LanguageModel:
         for buckets, owners, seen in _runs(texts) if width else ():
             lettered[seen] = True
             runs.append((buckets, owners))
-        for i in range(0, width, COLUMNS):
-            part = (table or self.tables.__getitem__)(i // COLUMNS)
+        for i in range(0, width, self.columns):
+            part = (table or self.tables.__getitem__)(i // self.columns)
             step = max(1, _GATHERED // part.shape[1])
             for buckets, owners in runs:
                 for at in range(0, len(buckets), step):
                     own = owners[at : at + step]
                     first = np.flatnonzero(np.append(True, own[1:] != own[:-1]))
-                    logit[own[first], i : i + COLUMNS] += np.add.reduceat(part[buckets[at : at + step]], first, axis=0, dtype=np.float64)
+                    logit[own[first], i : i + self.columns] += np.add.reduceat(part[buckets[at : at + step]], first, axis=0, dtype=np.float64)
         if not width:
             return np.full(n, -1), np.zeros(n)
         best = logit.argmax(axis=1)
@@ -172,7 +176,7 @@ def train(labelled: DataFrame, max_documents: int = TRAINING_DOCUMENTS) -> Langu
     names = counted["lang"].combine_chunks().dictionary_encode() if len(counted) else None
     languages = tuple(sorted(names.dictionary.to_pylist())) if names is not None else ()
     if not languages:
-        return LanguageModel((), (), np.ones(0, np.float32))
+        return LanguageModel((), (), np.ones(0, np.float32), COLUMNS)
     position = {x: i for i, x in enumerate(languages)}
     column = np.array([position[x] for x in names.dictionary.to_pylist()])[names.indices.to_numpy()]
     bucket, n = counted["bucket"].to_numpy(), counted["n"].to_numpy()
@@ -183,7 +187,7 @@ def train(labelled: DataFrame, max_documents: int = TRAINING_DOCUMENTS) -> Langu
         here = gram & (column >= at) & (column < at + COLUMNS)
         part[bucket[here], column[here] - at] += n[here]
         tables.append(np.log(part / part.sum(axis=0)).astype(np.float32))
-    return LanguageModel(languages, tuple(tables), np.log(prior / prior.sum()).astype(np.float32))
+    return LanguageModel(languages, tuple(tables), np.log(prior / prior.sum()).astype(np.float32), COLUMNS)
 
 
 def predict(docs: DataFrame, model: LanguageModel, *carry: str) -> DataFrame:
@@ -192,7 +196,7 @@ def predict(docs: DataFrame, model: LanguageModel, *carry: str) -> DataFrame:
     spark = docs.sparkSession
     bounded_batches(spark)
     shared = [spark.sparkContext.broadcast(t) for t in model.tables]
-    bare = LanguageModel(model.languages, (), model.log_prior)
+    bare = replace(model, tables=())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -80,6 +80,78 @@ def test_packing_odd_tables(odd):
     assert packing.pack(odd).groupBy("doc_id").count().count() == 10
 
 
+@pytest.fixture(scope="module")
+def doubles(spark):
+    """One doc_id with several texts, rows without a doc_id, rows repeated in full, clashing names."""
+    from pyspark.sql import functions as F
+
+    secret, other = "token = 0f1e2d3c4b5a69788796a5b4", "token = 9a8b7c6d5e4f30211203f4e5"
+    base = " ".join(f"base{i}" for i in range(40))
+    line = "a line of boilerplate that stands in many documents"
+    data = [
+        (1, f"{base} {secret} end\n{line}", "en", "o1", 1), (1, f"quite another text without anything to hide, {len(base)} words or so", "en", "o1", 1),
+        (None, f"no id and {other} in it\n{line}", "en", "o2", 2), (None, f"{base} {secret} end\n{line}", "en", "o1", 3),
+        (2, f"{base} {secret} end\n{line}", "en", "o1", 1), (2, f"{base} {secret} end\n{line}", "en", "o1", 1), (3, None, None, None, None), (3, "", None, None, 0), (4, f"x\n{line}\ny", "de", "o3", 4),
+    ]
+    clash = ["row", "_row", "spans", "gone", "near", "first", "component", "c0", "text_", "ord", "example", "owner", "mark"]
+    return spark.createDataFrame(data, SCHEMA).select("*", *[F.lit(f"{c}!").alias(c) for c in clash]), data, clash
+
+
+def test_rows_of_one_doc_id_are_redacted_by_their_own_spans(spark, doubles):
+    docs, data, clash = doubles
+    got = secretscan.redact(docs)
+    assert got.columns == docs.columns
+    want = Counter()
+    for i, t, *_ in data:
+        want[i, t and t.replace("token = 0f1e2d3c4b5a69788796a5b4", "<secret>").replace("token = 9a8b7c6d5e4f30211203f4e5", "<secret>")] += 1
+    rows = got.collect()
+    assert Counter((r.doc_id, r.text) for r in rows) == want and all(r[c] == f"{c}!" for r in rows for c in clash)
+    assert {r.n_chars for r in rows if r.doc_id == 4} == {4} and secretscan.redact(docs.limit(0)).count() == 0
+
+
+def test_rows_of_one_doc_id_are_cleaned_by_their_own_lines(spark, doubles):
+    docs, data, clash = doubles
+    line = "a line of boilerplate that stands in many documents"
+    got = linedup.clean(docs).collect()
+    texts = Counter((r.doc_id, r.text) for r in got)
+    first = data[0][1]
+    assert texts[1, first] == 1 and texts[1, data[1][1]] == 1  # the first row by doc_id keeps its lines
+    assert texts[2, ""] == 2 and texts[None, ""] == 1 and texts[None, data[2][1].split("\n")[0]] == 1
+    assert texts[4, "x\ny"] == 1 and texts[3, None] == 1 and texts[3, ""] == 1 and sum(texts.values()) == len(data)
+    assert all(r[c] == f"{c}!" for r in got for c in clash) and first.endswith(line)
+
+
+def test_rows_of_one_doc_id_are_compared_by_their_own_text(spark, doubles):
+    docs, data, clash = doubles
+    got = neardup.near_duplicates(docs).collect()
+    by = defaultdict(list)
+    for r in got:
+        by[r.doc_id].append(r)
+    assert sorted(r.n_shingles for r in by[1]) == sorted(len(brute_set(t)) for i, t, *_ in data if i == 1)
+    linked = [r for r in got if r.component_id == 1 and r.n_shingles == len(brute_set(data[0][1]))]
+    assert sorted((r.doc_id is None, r.doc_id or 0) for r in linked) == [(False, 1), (False, 2), (False, 2), (True, 0)]
+    assert sum(r.first for r in linked) == 1 and all(r.kept == (r.doc_id == 1) for r in linked)
+    alone = [r for r in by[None] if r.component_id is None]
+    assert len(alone) == 1 and alone[0].kept and alone[0].first
+    left = neardup.distinct_documents(docs)
+    rows = left.collect()
+    assert left.columns == docs.columns and Counter((r.doc_id, r.text) for r in rows) == Counter((i, t) for i, t, *_ in (data[0], data[1], data[2], data[6], data[7], data[8]))
+    assert all(r[c] == f"{c}!" for r in rows for c in clash)
+
+
+def brute_set(text):
+    w = WORD.findall((text or "").lower())
+    return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+
+def test_a_null_only_component_keeps_one_row(spark):
+    same = " ".join(f"w{i}" for i in range(30))
+    docs = spark.createDataFrame([(None, same, "en", "s", 1)] * 3 + [(None, None, "en", "s", 1)] * 2, SCHEMA)
+    got = neardup.near_duplicates(docs).collect()
+    assert all(r.component_id is None and r.kept for r in got) and sum(r.first for r in got) == 3
+    assert neardup.distinct_documents(docs).count() == 3
+
+
 # -- 1: BPE --------------------------------------------------------------------------------------------
 def test_bpe_is_the_library():
     from tokenizers import Tokenizer
@@ -97,6 +169,16 @@ def test_bpe_is_the_library():
     assert mine.decode(np.array(cut, dtype=np.int64)).decode() == library.decode(cut, skip_special_tokens=False)
 
 
+def test_ids_of_long_texts_are_the_library_s():
+    from tokenizers import Tokenizer
+
+    rng = random.Random(3)
+    text = " ".join(rng.choice(["word", "naïve", "日本", "x" * 9, "12", "don't", "\n\n"]) for _ in range(60_000))
+    assert len(text) > bpe._LIBRARY_CHARS
+    want = Tokenizer.from_file(bpe.tokenizer_path()).encode(text, add_special_tokens=False).ids
+    assert np.frombuffer(bpe.ids_of()(text), "<u4").tolist() == want
+
+
 def test_bpe_round_trip(sample, rows):
     for r in bpe.round_trip(sample).collect():
         assert r.round_trip and r.decoded_sha256 == hashlib.sha256((rows[r.doc_id].text or "").encode()).hexdigest()
@@ -263,6 +345,37 @@ def test_quality_separates_labelled_documents(spark):
     assert rate[1] > 0.97 and rate[0] < 0.2
 
 
+def test_quality_verdicts_by_brute_force(spark):
+    from pyspark.sql import functions as F
+
+    rng = random.Random(8)
+    words = {"en": [f"e{i}" for i in range(40)], "fr": [f"f{i}" for i in range(40)]}
+    draw = lambda lang, noise: " ".join(rng.choice(words[lang]) if rng.random() > noise else f"z{rng.randint(0, 10**6)}" for _ in range(rng.randint(20, 60)))
+    data = [(i, draw(lang, 0.9 if i % 9 == 0 else 0.05), lang, "s", 1) for i in range(420) for lang in [None if i % 50 == 7 else ("en", "fr")[i % 3 == 0]] if lang] + [(900, draw("fr", 0), None, "s", 1), (901, " ", "fr", "s", 1), (902, None, "en", "s", 1)]
+    labels = [(i, int(i % 9 != 0 and i % 4 != 0), 0) for i, *_ in data[:-3]]
+    got = {r.doc_id: r for r in quality.classify(spark.createDataFrame(data, SCHEMA), spark.createDataFrame(labels, LABELS), quantile=0.9).collect()}
+    good = {i for i, q, _ in labels if q}
+    aside = {i for i in good if zlib.crc32(str(i).encode()) % quality.CALIBRATION_FOLD == 0}
+    text = {i: t for i, t, *_ in data}
+    lang = {i: x for i, _, x, *_ in data}
+    value = dict(zip(text, kneser_ney([text[i] for i in sorted(good - aside)], [t or "" for t in text.values()]), strict=True))
+
+    def least(ids):  # the smallest value at or above the quantile
+        v = sorted(value[i] for i in ids if value[i] is not None)
+        return v[math.ceil(0.9 * len(v)) - 1] * quality.SLACK
+
+    own = {x: least([i for i in aside if lang[i] == x]) for x in ("en", "fr") if sum(lang[i] == x for i in aside) >= quality.LEAST_CALIBRATION}
+    assert own and len(got) == len(data)
+    for i, r in got.items():
+        limit = own.get(lang[i], least(aside))
+        assert r.threshold == pytest.approx(limit, rel=1e-3)
+        if value[i] is None:
+            assert r.perplexity is None and not r.kept and r.n_words == 0
+        else:
+            assert r.perplexity == pytest.approx(value[i], rel=1e-3) and (r.kept == (value[i] <= limit) or abs(value[i] / limit - 1) < 1e-3)
+    assert 0 < sum(r.kept for r in got.values()) < len(data)
+
+
 # -- 4: exact duplicates -------------------------------------------------------------------------------
 def test_exact_duplicates(spark):
     texts = ["a b", "ab", "a  b", "c", None, "", " ", "A b", "x" * 50 + " y", "x" * 50 + "y"] + ["many"] * 300
@@ -310,6 +423,15 @@ def test_personal_data_by_brute_force(spark, sample, rows):
     assert more[0].spans == "iban:12:39" and more[1].spans == ""
 
 
+def test_many_spans_in_one_text(spark):
+    # far over the run length of the offset sums, with spans of several kinds and wide characters
+    text = " ".join(f"é😀 mail user{i}@host{i}.example.org from 10.0.{i % 256}.1" for i in range(1500))
+    r = pii.digest(pii.find(docs_of(spark, [text]))).first()
+    assert r.n_email == r.n_ip == 1500 and r.base_sha256 == hashlib.sha256(base_pii(text).encode()).hexdigest()
+    masked = pii.mask(docs_of(spark, [text])).first().text
+    assert masked == " ".join(["é😀 mail [email] from [ip]"] * 1500)
+
+
 def test_masking(spark):
     got = pii.mask(docs_of(spark, ["mail a@b.co or 10.0.0.1", None])).orderBy("doc_id").collect()
     assert [r.text for r in got] == ["mail [email] or [ip]", None]
@@ -325,6 +447,56 @@ def test_language_held_out_accuracy(spark):
     assert all(0 <= r.score <= 1 for r in got)
 
 
+def naive_bayes(train, text):
+    """Multinomial naive Bayes over the same buckets, document by document: (language, probability)."""
+    def grams(t):
+        letters = [c.lower() if c.isalpha() and len(c.lower()) == 1 else c if c.isalpha() else " " for c in t]
+        for n in language.ORDERS:
+            for i in range(len(letters) - n + 1):
+                g = letters[i : i + n]
+                if (g.count(" ") == 0) if n == 1 else (g.count(" ") < 2):
+                    h = n * 0x9E3779B1 & 0xFFFFFFFF
+                    for c in g:
+                        h = (h ^ ord(c)) * 0x85EBCA6B & 0xFFFFFFFF
+                        h ^= h >> 13
+                    yield (h * 0xC2B2AE35 & 0xFFFFFFFF) >> 16
+
+    if not any(c.isalpha() for c in text or ""):
+        return "und", 0.0
+    langs = sorted({x for _, x in train})
+    logit = []
+    for lang in langs:
+        counts = Counter(g for t, x in train if x == lang for g in grams(t))
+        total = sum(counts.values()) + language.SMOOTHING * language.BUCKETS
+        prior = (1 + sum(x == lang for t, x in train if any(c.isalpha() for c in t))) / (len(langs) + sum(any(c.isalpha() for c in t) for t, _ in train))
+        logit.append(math.log(prior) + sum(math.log((counts[g] + language.SMOOTHING) / total) for g in grams(text)))
+    best = max(range(len(langs)), key=logit.__getitem__)
+    return langs[best], 1 / sum(math.exp(max(x - logit[best], -700)) for x in logit)
+
+
+def test_language_by_brute_force(spark, monkeypatch):
+    rng = random.Random(10)
+    syllables = {"aa": ["ka", "lo", "mi", "é"], "bb": ["ka", "tu", "sch", "ß"], "cc": ["lo", "tu", "ñ", "日"]}
+    write = lambda x: "".join(rng.choice(syllables[x]) + rng.choice(["", "", " ", ", "]) for _ in range(rng.randint(1, 9)))
+    data = [(i, write(x), x if i % 7 else None, "s", 1) for i in range(90) for x in [rng.choice(list(syllables))]] + [(200, None, "aa", "s", 1), (201, " 12 !", "bb", "s", 1), (202, "", None, "s", 1)]
+    train = [(t, x) for i, t, x, *_ in data if x is not None and t is not None and zlib.crc32(str(i).encode()) % 4 != 2]
+    for columns in (256, 2):  # one table, and several side by side
+        monkeypatch.setattr(language, "COLUMNS", columns)
+        got = {r.doc_id: r for r in language.identify(spark.createDataFrame(data, SCHEMA)).collect()}
+        assert len(got) == len(data)
+        for i, t, *_ in data:
+            want, score = naive_bayes(train, t)
+            assert got[i].held_out == (zlib.crc32(str(i).encode()) % 4 == 2)
+            assert got[i].score == pytest.approx(score, abs=1e-3) and (got[i].lang_pred == want or score < 0.51), (i, t)
+    model = language.train(docs_of(spark, ["kalomi é lo", "mi lo ka", "é ka"], "aa").unionByName(docs_of(spark, ["tu sch ß", "katu sch"], "bb")))
+    texts = [t for _, t, *_ in data] + ["ka " * 500 + "tu sch " * 300, "é" * 700]
+    whole = model.scores(texts)
+    monkeypatch.setattr(language, "_CHARS", 16)  # texts meet the borders of runs, long ones come in pieces
+    monkeypatch.setattr(language, "_GATHERED", 7)
+    cut = model.scores(texts)
+    assert (whole[0] == cut[0]).all() and whole[1] == pytest.approx(cut[1], abs=1e-6)
+
+
 def test_language_without_letters(spark):
     train = docs_of(spark, ["the cat and the dog"] * 8)
     model = language.train(train)
@@ -395,6 +567,13 @@ def test_host_rules_by_brute_force(spark, sample, rows):
             assert r.kept == (not r.base_failed and not r.host_failed)
 
 
+def test_repeated_windows_with_colliding_hashes(spark):
+    texts = ["a b c x y z a b c", "aa b c a bb c aa b c d", "a b c", "q w e q w e q w e", "one two six one two ten one two six"]
+    colliding = hostrules._repeats("cast(length(concat(s.w[i], s.w[i + 1], s.w[i + 2])) as bigint)")
+    got = {r.doc_id: r.n_repeat_words for r in hostrules.measure(docs_of(spark, texts), "doc_id", repeats=colliding).collect()}
+    assert got == {i: measures_of(t)[4] for i, t in enumerate(texts)}
+
+
 def test_small_hosts_are_shrunk(spark):
     good, bad = " ".join(f"word{i}" for i in range(80)), " ".join(f"## || {i}" for i in range(80))
     data = [(i, good, "en", f"h{i % 20}", 1) for i in range(400)] + [(1000 + i, bad, "en", "spam", 1) for i in range(60)] + [(2000, bad, "en", "new", 1)]
@@ -428,6 +607,21 @@ def test_packing_is_complete_and_tight(sample, rows):
     assert padding <= 0.01 * tokens
 
 
+def test_step_groups_are_balanced_over_tasks(spark):
+    rng = random.Random(5)
+    texts = [" ".join(["word"] * rng.randint(0, 1500)) for _ in range(1500)]
+    pieces = packing.pack(docs_of(spark, texts).repartition(5), pool=32, step_tokens=8192).cache()
+    report = {r.tier: r for r in packing.step_report(pieces).collect()}
+    sequences = {r.tier: r.sequences for r in packing.padding_report(pieces).collect()}
+    assert set(report) <= set(packing.TIERS) and len(report) > 1
+    for tier, r in report.items():
+        assert r.groups == max(1, math.ceil(sequences[tier] * tier / 8192)) or r.groups == sequences[tier]
+        assert r.most_n - r.least_n <= 1
+    assert pieces.groupBy("sequence_id").agg({"step_group": "count", "tier": "max"}).count() == sum(sequences.values())
+    shorter = pieces.where("tier < 1024").groupBy("sequence_id", "tier").agg({"length": "sum"}).where("`sum(length)` <> tier")
+    assert shorter.count() == 0  # a sequence of a shorter tier is full
+
+
 def test_packing_streams_over_many_small_documents(spark):
     rng = random.Random(1)
     texts = [" ".join(["word"] * rng.randint(0, 700)) for _ in range(3000)]
@@ -486,6 +680,15 @@ def test_line_duplicates_by_brute_force(spark, monkeypatch):
         assert got == want
 
 
+def test_many_lines_under_one_segment(spark):
+    rng = random.Random(13)
+    head = "commonheadcommonhea"
+    lines = [head + "".join(rng.choice("abcdefghijklmnopqrstuvwxyz ") for _ in range(32)) for _ in range(2500)]
+    near = [x[:30] + "#" + x[31:] for x in lines[::50]]
+    got = linedup.clean(docs_of(spark, ["\n".join(lines), "\n".join(near)])).orderBy("doc_id").collect()
+    assert got[0].n_removed == 0 and got[1].n_removed == got[1].n_near == len(near)
+
+
 def test_edit_automaton(spark):
     rng = random.Random(12)
     pairs = []

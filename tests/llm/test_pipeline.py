@@ -57,3 +57,35 @@ def test_stages(spark):
     ids = bpe.ids_of()
     assert dict(pieces) == {r.doc_id: len(ids(r.text)) // 4 + 1 for r in docs.collect()}
     assert corpus_pipeline.run(spark, SF_TINY).select("doc_id").distinct().count() == kept[-1]
+
+
+def test_stages_on_odd_tables(spark):
+    schema = "doc_id long, text string, lang string, source string, n_chars int"
+    words = " ".join(f"word{i}" for i in range(60))
+    data = [
+        (1, words, "en", "a", 1), (1, "another text of the same number, long enough to be a line", "en", "a", 1), (None, words, "en", "b", 1), (None, "no number here but words and token = 0f1e2d3c4b5a69788796a5b4", "en", "b", 1),
+        (2, words, "en", "a", 1), (2, words, "en", "a", 1), (3, None, None, None, None), (4, "", "en", "a", 0), (5, "123 456", "en", "a", 7), (6, "\n \n", None, None, 3),
+    ]
+    from pyspark.sql import functions as F
+
+    docs = spark.createDataFrame(data, schema).select("*", F.lit("!").alias("row"), F.lit("!").alias("spans"), F.lit("!").alias("first"))
+    columns = list(corpus_pipeline.COLUMNS)
+    want = {
+        "language_id": [(1, data[0][1]), (1, data[1][1]), (2, words), (2, words), (None, words), (None, data[3][1])],
+        "line_dedup": [(1, words), (1, data[1][1]), (None, data[3][1])],  # emptied documents go
+        "near_dedup": [(1, words), (1, data[1][1]), (None, data[3][1])],
+        "secret_scan": [(1, words), (1, data[1][1]), (None, "no number here but words and <secret>")],
+    }
+    key = lambda r: (r[0] is None, r[0] or 0, r[1] or "")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        # each stage alone on the odd table, and on an empty one; then one after the other
+        alone = stage(spark, docs if name == "language_id" else spark.createDataFrame(data, schema), SF_TINY)
+        assert alone.columns == columns and alone.count() <= len(data)
+        assert stage(spark, spark.createDataFrame([], schema), SF_TINY).count() == 0
+        docs = materialize(stage(spark, docs, SF_TINY), name)
+        assert sorted(((r.doc_id, r.text) for r in docs.collect()), key=key) == sorted(want[name], key=key), name
+    pack = corpus_pipeline.STAGES[-1][1]
+    assert sum(r.length for r in pack(spark, docs, SF_TINY).collect()) == sum(len(bpe.ids_of()(r.text)) // 4 + 1 for r in docs.collect())
+    assert pack(spark, spark.createDataFrame([], schema), SF_TINY).count() == 0
+    raw = pack(spark, spark.createDataFrame(data, schema), SF_TINY).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r.doc_id: r.n for r in raw if r.doc_id in (3, 4)} == {3: 1, 4: 1} and len(raw) == 7
