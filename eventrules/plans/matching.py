@@ -212,7 +212,7 @@ def _settled(cand: DataFrame, patterns: dict[str, Pattern], semantics: str) -> D
 
         last = None
         for batch in batches:
-            keys = list(zip(batch.column(0).to_pylist(), batch.column(4).to_pylist(), strict=True))
+            keys = list(zip(batch.column("pattern_id").to_pylist(), batch.column("w").to_pylist(), strict=True))
             at = 0
             for i, key in enumerate(keys):
                 if key != last:
