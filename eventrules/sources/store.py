@@ -14,9 +14,15 @@ _LOCAL: dict[str, str] = {}
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``, which all executors share; a local folder only where it is unset."""
+    """``spark.checkpoint.dir``, which all executors share; a local folder only where it is unset and
+    the executors are threads of the driver."""
     found = spark.conf.get("spark.checkpoint.dir", None)
-    return found.rstrip("/") if found else _LOCAL.setdefault("dir", tempfile.mkdtemp(prefix="eventrules-"))
+    if found:
+        return found.rstrip("/")
+    master = spark.sparkContext.master
+    if master != "local" and not master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    return _LOCAL.setdefault("dir", tempfile.mkdtemp(prefix="eventrules-"))
 
 
 def load(spark: SparkSession, directory: str, name: str) -> DataFrame:
