@@ -93,13 +93,14 @@ def vary_edges(spark: SparkSession, sizes: Iterable[int], ticks: int = 20) -> li
     return rows
 
 
-def anytime_curves(spark: SparkSession, problem: miner.Problem, quality: float = 0.9) -> list[Row]:
-    """When each miner has its first rule and ``quality`` of the final confidence mass."""
+def anytime_curves(spark: SparkSession, problem: miner.Problem, quality: float = 0.9, widths: Iterable[int] = ()) -> list[Row]:
+    """When each miner has its first rule and ``quality`` of the final confidence mass; and the
+    interleaved miner again with batches of the given widths."""
     rows = []
-    for name in ("interleaved", "mine-then-pair"):
-        out = MINERS[name](problem)
+    for name, width in (("interleaved", problem.width), ("mine-then-pair", problem.width), *(("interleaved", w) for w in widths)):
+        out = MINERS[name](replace(problem, width=width))
         curve = anytime.quality_curve(anytime.log_frame(spark, out), out.to_frame(spark))
-        rows.append({"miner": name, "first_rule_ms": out.log[0][0] if out.log else None, "quality": quality, "reached_ms": anytime.time_to_quality(curve, quality).first()[0], "total_ms": out.elapsed_ms})
+        rows.append({"miner": name, "width": width, "first_rule_ms": out.log[0][0] if out.log else None, "quality": quality, "reached_ms": anytime.time_to_quality(curve, quality).first()[0], "total_ms": out.elapsed_ms})
     return rows
 
 
@@ -125,7 +126,7 @@ def all_experiments(spark: SparkSession, directory: str) -> list[tuple[str, list
         ("vary b", vary(stars, "b", (1, 2, 3))),
         ("vary T", vary_ticks(replace(stars, b=2), (10, 20, 30))),
         ("vary E", vary_edges(spark, (500, 1_000, 2_000))),
-        ("anytime", [*anytime_curves(spark, stars), *anytime_curves(spark, replace(shipping, b=1))]),
+        ("anytime", [*anytime_curves(spark, replace(stars, sigma=0.06), widths=(16, 4)), *anytime_curves(spark, replace(shipping, b=1))]),
         ("prediction", [prediction(spark, stars), prediction(spark, replace(shipping, b=1))]),
     ]
 

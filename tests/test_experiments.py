@@ -35,5 +35,8 @@ def test_anytime_and_prediction_rows(spark, small):
     rows = experiments.anytime_curves(spark, small)
     assert [r["miner"] for r in rows] == ["interleaved", "mine-then-pair"]
     assert all(r["first_rule_ms"] <= r["reached_ms"] <= r["total_ms"] for r in rows)
+    rows = experiments.anytime_curves(spark, small, widths=(2,))
+    assert [(r["miner"], r["width"]) for r in rows] == [("interleaved", small.width), ("mine-then-pair", small.width), ("interleaved", 2)]
+    assert all(r["first_rule_ms"] <= r["reached_ms"] <= r["total_ms"] for r in rows)
     row = experiments.prediction(spark, small, share=0.6, top=0.5)
     assert row["rules"] > 0
