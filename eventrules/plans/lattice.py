@@ -43,8 +43,8 @@ def spawn(p: Pattern, triples: Iterable[Triple], rule_class: str = "general") ->
             if label == d:
                 grown.append(Pattern((*p.labels, s), (*p.edges, (len(p.labels), v, e))))
             for q in grown:
-                if rule_class == "itemset" and any(0 not in x[:2] for x in q.edges):
-                    continue  # stars around the focus
+                if rule_class == "itemset" and (len(q.edges) >= len(q.labels) or any(0 not in x[:2] for x in q.edges)):
+                    continue  # stars around the focus: every edge has a leaf of its own
                 c = q.canonical
                 found[c.code] = c
     return list(found.values())

@@ -1,6 +1,7 @@
 import pytest
-from graphs import A, B, ROWS, example
+from graphs import A, B, ROWS, SCHEMA, example
 
+from eventrules.graph import Horizon, TemporalGraph
 from eventrules.plans import anytime, baselines, miner, predict
 from eventrules.plans.maximal import b_maximal
 from eventrules.plans.pattern import Pattern
@@ -89,6 +90,17 @@ def test_rule_classes(spark):
     assert all(r.rhs.size == 1 and set(r.rhs.labels) <= set(r.lhs.labels) for r in evolution.rules)
 
 
+def test_stars_give_every_edge_a_leaf_of_its_own(spark):
+    # one item a tick, viewed and bought: two edges to it occur as often as two to items of their own
+    rows = [(u, "user", e, 100 + t, "item", t) for u in (1, 2) for t in range(1, 6) for e in ("buy", "view")]
+    g = TemporalGraph(spark.createDataFrame(rows, SCHEMA), Horizon(5, "day"))
+    options = {"label": "user", "delta": 2, "b": 2, "sigma": 0.1, "theta": 0.1, "rule_class": "itemset"}
+    for found in (miner.mine(miner.Problem(g, **options)), baselines.mine_unpruned(miner.Problem(g, **options)), baselines.mine_then_pair(miner.Problem(g, **options))):
+        assert found.qualified and all(len(p.edges) == len(p.labels) - 1 for r in found.qualified for p in r.sides)
+    general = miner.mine(miner.Problem(g, **(options | {"rule_class": "general"})))
+    assert any(len(p.edges) == len(p.labels) for r in general.qualified for p in r.sides)
+
+
 def test_bad_parameters(spark):
     for options in ({"b": 0}, {"delta": -1}, {"theta": 2.0}, {"rule_class": "graph"}, {"among": "x"}):
         with pytest.raises(ValueError):
