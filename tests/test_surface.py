@@ -89,6 +89,23 @@ def test_registered_queries(spark, name):
     assert sorted(map(key, got.select(*[f"`{c}`" for c in columns]).collect())) == sorted(map(key, want.fetchall()))
 
 
+def _events(spark, path, rows):
+    """An events table of (event_id, user_id, event_type, day), and what is expected of it from DuckDB."""
+    made = spark.createDataFrame(rows, "event_id long, user_id long, event_type string, day int")
+    made = made.selectExpr("event_id", "timestampadd(DAY, day - 1, timestamp'2024-01-01 12:00:00') AS ts", "user_id", "event_type", "'{\"k\": 1}' AS props")
+    made.coalesce(1).write.parquet(f"{path}/events.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM read_parquet('{path}/events.parquet/*.parquet')")
+    return con
+
+
+def test_synthetic_density_is_made_from_the_events(spark, tmp_path):
+    con = _events(spark, tmp_path, [(5, 1, "view", 1), (5, 1, "view", 1), (6, 2, "click", 3), (7, 3, "view", 29), (None, 3, "view", 2)])
+    got = sorted(tuple(r) for r in catalog.queries()["synthetic_density"](spark, str(tmp_path)).collect())
+    assert got == sorted(con.execute(catalog.oracle_sql()["synthetic_density"]).fetchall())
+    assert got == [(1, 1), (2, 1), (3, 2), (4, 2), (5, 1), (6, 1), (29, 1), (30, 1)]
+
+
 def test_neighbourhood_keeps_tree_matches(spark):
     from eventrules.plans.neighbourhood import around
 
