@@ -106,6 +106,28 @@ def test_synthetic_density_is_made_from_the_events(spark, tmp_path):
     assert got == [(1, 1), (2, 1), (3, 2), (4, 2), (5, 1), (6, 1), (29, 1), (30, 1)]
 
 
+DAY = 86_400_000
+
+
+def test_anytime_curve_is_counted_over_the_events(spark, tmp_path):
+    # view, purchase: known at once, lost on day 2 (1 of 2), known again on day 3; click, signup: known on day 5
+    acts = [(1, "view", 1), (1, "purchase", 1), (2, "view", 2), (2, "purchase", 3), (3, "click", 4), (3, "signup", 5), (4, "error", 6)]
+    con = _events(spark, tmp_path, [(i, u, e, day) for i, (u, e, day) in enumerate(acts)])
+    got = {r.elapsed_ms: r.quality for r in catalog.queries()["anytime_quality"](spark, str(tmp_path)).collect()}
+    assert got == dict(con.execute(catalog.oracle_sql()["anytime_quality"]).fetchall())
+    assert got == {DAY: 0.5, 2 * DAY: 0.0, 3 * DAY: 0.5, 5 * DAY: 1.0}
+
+
+def test_curve_of_a_given_log(spark):
+    from eventrules.plans import anytime
+
+    log = [(100, "add", "a", "b", 0.9), (200, "add", "a", "c", 0.6), (250, "drop", "a", "c", 0.6), (250, "add", "d", "c", 0.8), (900, "add", "d", "e", 0.7)]
+    log = spark.createDataFrame([(ms, e, a, b, 1, 0.1, c) for ms, e, a, b, c in log], anytime.LOG_SCHEMA)
+    curve = anytime.quality_curve(log, spark.createDataFrame([("a", "b", 0.9), ("d", "c", 0.8), ("d", "e", 0.7)], "lhs_id string, rhs_id string, conf double"))
+    assert [(r.elapsed_ms, round(r.quality, 6)) for r in curve.orderBy("elapsed_ms").collect()] == [(100, 0.375), (250, 0.708333), (900, 1.0)]
+    assert anytime.time_to_quality(curve, 0.7).first()[0] == 250
+
+
 def test_neighbourhood_keeps_tree_matches(spark):
     from eventrules.plans.neighbourhood import around
 
