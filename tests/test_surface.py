@@ -118,6 +118,12 @@ def test_anytime_curve_is_counted_over_the_events(spark, tmp_path):
     assert got == {DAY: 0.5, 2 * DAY: 0.0, 3 * DAY: 0.5, 5 * DAY: 1.0}
 
 
+def test_time_to_quality_is_counted_over_the_events(spark, tmp_path):
+    con = _events(spark, tmp_path, [(0, 1, "view", 1), (1, 1, "purchase", 1), (2, 3, "click", 4), (3, 3, "signup", 5)])
+    got = [tuple(r) for r in catalog.queries()["time_to_quality"](spark, str(tmp_path)).collect()]
+    assert got == con.execute(catalog.oracle_sql()["time_to_quality"]).fetchall() == [(5 * DAY,)]
+
+
 def test_curve_of_a_given_log(spark):
     from eventrules.plans import anytime
 
