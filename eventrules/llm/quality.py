@@ -1,34 +1,42 @@
 """Quality by perplexity under an interpolated modified Kneser-Ney trigram model of trusted text.
 
-Training counts the word trigrams of all trusted documents outside the calibration fold.  Counts,
-and the totals and interpolation weights of contexts, are one table of hashed n-grams, dealt over
-shards by their leading bits, and never leave the cluster.  Scoring makes blocks of documents.  A block asks every shard once for its
-distinct n-grams, the shard answers in their order, and the answers meet the block's words again,
-which gives each document's perplexity.  A document is kept when its perplexity is at most a
-threshold of its language: a quantile of what trusted documents outside the training fold get,
-times a slack.
+Training counts the word trigrams of all trusted documents outside the calibration fold.  The model
+is a table of hashed n-grams, dealt over shards by their leading bits, and never leaves the cluster.
+A block of documents tells every shard its distinct trigrams with their counts.  The shard adds up,
+and says of each trigram to one of the blocks that have it (its owner) how often it occurs, to the
+others 0.  From what they own the blocks tell the shards in the same way of bigrams, and then of
+words: an owned n-gram is one continuation of its end, and one that follows its beginning.
+
+Scoring asks every shard once for the distinct n-grams of a block, and the answers meet the block's
+words again, which gives each document's perplexity.  Both steps go over the corpus in turns, so that
+only the model and a turn's share of questions lie on disk at a time.  A document is kept when its
+perplexity is at most a threshold of its language: a quantile of what trusted documents outside the
+training fold get, times a slack.
 """
 
 from __future__ import annotations
 
 import os
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from eventrules.llm.common import bounded_batches, broadcast_if_small, documents, materialize
+from eventrules.llm.common import bounded_batches, broadcast_if_small, dealt, documents, drop, freed_shuffles, materialize
 from eventrules.llm.wordhash import column_words, mix
 
 #: Leading bits of an n-gram's hash that name its shard.
-SHARD_BITS = 10
+SHARD_BITS = 9
 #: Words from which a block of documents is full.
 BLOCK_WORDS = 1 << 18
-#: Rows of the model that are packed together.
-PACKED = 1 << 19
+#: Turns in which documents are scored, and bigrams trained, at most; and bytes of text worth a turn.
+SCORING_TURNS, BIGRAM_TURNS, TURN_BYTES = 12, 2, 32 << 20
+#: Bytes of trusted text for each task over the shards.
+PART_BYTES = 16 << 20
 CALIBRATION_FOLD = 5  # one trusted document in five sets thresholds and is not trained on
 QUANTILE = 0.99
 SLACK = 1.25
@@ -60,24 +68,66 @@ def _key(*words: np.ndarray) -> np.ndarray:
     return mix(sum(w * f for w, f in zip(words, factors, strict=True)))
 
 
-def _block_keys(words: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The distinct n-grams a block needs, sorted, and where uvw, uv, vw, v and w of each word are."""
-    u, v = _before(words, bounds)
-    keys, at = np.unique(np.concatenate([_key(u, v, words), _key(u, v), _key(v, words), _key(v), _key(words)]), return_inverse=True)
-    return keys, at.reshape(5, -1)
+def _shards(keys: np.ndarray) -> np.ndarray:
+    """Where each shard begins in sorted keys, and the end of the last one."""
+    return np.searchsorted(keys >> np.uint64(64 - SHARD_BITS), np.arange((1 << SHARD_BITS) + 1, dtype=np.uint64))
+
+
+def _distinct(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct keys, sorted; a place of each, the place of every key among them, and their counts."""
+    order = np.argsort(keys)
+    ordered = keys[order]
+    new = np.ones(len(keys), bool)
+    new[1:] = ordered[1:] != ordered[:-1]
+    at = np.empty(len(keys), np.int64)
+    at[order] = np.cumsum(new) - 1
+    return ordered[new], order[new], at, np.diff(np.append(np.flatnonzero(new), len(keys)))
+
+
+def _planes(x: np.ndarray) -> bytes:
+    """First bytes of all numbers, then second ones, and so on: equal bytes lie side by side."""
+    return x.view(np.uint8).reshape(-1, x.itemsize).T.tobytes() if x.itemsize > 1 else x.tobytes()
+
+
+def _numbers(data: bytes, width: int) -> np.ndarray:
+    data = np.frombuffer(data, np.uint8)
+    return np.ascontiguousarray(data.reshape(width, -1).T).view(f"u{width}").ravel() if width > 1 else data
+
+
+def _from_keys(keys: np.ndarray) -> bytes:
+    """Sorted keys as steps, in planes."""
+    steps = keys.copy()
+    steps[1:] -= keys[:-1]
+    return _planes(steps)
+
+
+def _to_keys(data: bytes) -> np.ndarray:
+    return np.cumsum(_numbers(data, 8), dtype=np.uint64)
+
+
+def _narrow(counts: np.ndarray) -> np.ndarray:
+    return counts.astype(np.min_scalar_type(int(counts.max(initial=0))))
+
+
+def _from_counts(counts: np.ndarray) -> bytes:
+    """Numbers from 0 on, in planes; the first byte is their width."""
+    return bytes([counts.itemsize]) + _planes(counts)
 
 
-def _shards(keys: np.ndarray) -> Iterator[tuple[int, slice]]:
-    """(shard, slice) of sorted keys."""
-    edges = np.searchsorted(keys >> np.uint64(64 - SHARD_BITS), np.arange((1 << SHARD_BITS) + 1, dtype=np.uint64))
-    for i in np.flatnonzero(edges[1:] > edges[:-1]):
-        yield int(i), slice(edges[i], edges[i + 1])
+def _to_counts(data: bytes) -> np.ndarray:
+    return _numbers(data[1:], data[0])
 
 
-def _discounts(counts: DataFrame, column: str) -> tuple[float, float, float]:
+def _joined(arrays: Iterable[np.ndarray], kind: type) -> np.ndarray:
+    return np.concatenate([np.empty(0, kind), *arrays]).astype(kind, copy=False)
+
+
+def _rows(names: dict[str, pa.DataType], rows: list[tuple]) -> pa.Table:
+    return pa.table({n: pa.array([r[i] for r in rows], t) for i, (n, t) in enumerate(names.items())})
+
+
+def _discounts(n1: int, n2: int, n3: int, n4: int) -> tuple[float, float, float]:
     """Modified Kneser-Ney discounts from how many n-grams have counts 1 to 4."""
-    row = counts.agg(*[F.count_if(F.col(column) == i).alias(f"n{i}") for i in range(1, 5)]).first()
-    n1, n2, n3, n4 = (row[f"n{i}"] for i in range(1, 5))
     if not n1 or not n2:
         return 0.5, 0.75, 0.9
     y = n1 / (n1 + 2 * n2)
@@ -89,136 +139,43 @@ def _discounted(c: np.ndarray, d: tuple[float, float, float]) -> np.ndarray:
     return c - np.array([0.0, *d])[np.minimum(c, 3).astype(np.int64)]
 
 
-def _weight(d: tuple[float, float, float]):
-    return (d[0] * F.col("n1") + d[1] * F.col("n2") + d[2] * F.col("n3")) / F.col("total")
-
-
-def _contexts(table: DataFrame, context: list[str], count: str) -> DataFrame:
-    return table.groupBy(*context).agg(F.sum(count).alias("total"), F.count_if(F.col(count) == 1).alias("n1"), F.count_if(F.col(count) == 2).alias("n2"), F.count_if(F.col(count) >= 3).alias("n3"))
-
-
 @dataclass
 class QualityModel:
-    """``table`` (shard, keys, count, total, weight): packed n-grams with their count (of bigrams and
-    words the continuation count) and, as contexts, their total and interpolation weight.  What is
-    missing is 0.  ``discounts`` by length; ``seen``: sum of the words' counts; ``unknown``:
-    probability of a new word."""
+    """``table``: name of the table of n-grams, dealt by shard into ``parts``.  A row has a shard's n-grams
+    of one length with their count (of bigrams and words the continuation count) and, as contexts, their
+    total and how many n-grams of count 1, 2, and more follow them.  What is missing is 0.
+    ``discounts`` by length; ``seen``: sum of the words' counts; ``unknown``: probability of a new word."""
 
-    table: DataFrame
+    table: str
+    parts: int
     discounts: tuple[tuple[float, float, float], ...]
     seen: int
     unknown: float
 
+    def drop(self, spark: SparkSession) -> None:
+        drop(spark, self.table)
 
-VALUES = ("count", "total", "weight")
-_PACKED = "shard int, keys binary, " + ", ".join(f"{v} binary" for v in VALUES)
 
+VALUES = ("count", "total", "n1", "n2", "n3")
+#: A row with a block is what the shard says to it, in ``count``.
+_MODEL = {"length": pa.int32(), "shard": pa.int32(), "block": pa.int64(), "keys": pa.binary(), **{v: pa.binary() for v in VALUES}, "stats": pa.list_(pa.int64())}
+_TOLD = {"block": pa.int64(), "shard": pa.int32(), "keys": pa.binary(), **{v: pa.binary() for v in VALUES}}
+#: What is asked of n-grams, by length, and its place among the answers.
+_ASKED = {3: VALUES[:1], 2: VALUES, 1: VALUES}
+_SQL = {pa.int32(): "int", pa.int64(): "long", pa.binary(): "binary", pa.list_(pa.int64()): "array<long>"}
 
-def _packed(part: DataFrame, *words: str) -> DataFrame:
-    """Rows (words, values; 0 where there is none) as rows of ``QualityModel.table``."""
 
-    def pack(rows: list[pa.RecordBatch]) -> pa.RecordBatch:
-        columns = [np.concatenate([b.column(i).to_numpy(zero_copy_only=False) for b in rows]) for i in range(len(words) + len(VALUES))]
-        keys = _key(*[c.view(np.uint64) for c in columns[: len(words)]])
-        order = np.argsort(keys)
-        keys, values = keys[order], [c[order] for c in columns[len(words) :]]
-        parts = list(_shards(keys))
-        return pa.RecordBatch.from_arrays([pa.array([i for i, _ in parts], pa.int32()), *[pa.array([c[at].tobytes() for _, at in parts], pa.binary()) for c in (keys, *values)]], names=["shard", "keys", *VALUES])
+def _schema(names: dict[str, pa.DataType]) -> str:
+    return ", ".join(f"{n} {_SQL[t]}" for n, t in names.items())
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, n = [], 0
-        for batch in batches:
-            held.append(batch)
-            n += len(batch)
-            if n >= PACKED:
-                yield pack(held)
-                held, n = [], 0
-        if n:
-            yield pack(held)
 
-    values = [(F.col(v) if v in part.columns else F.lit(0)).cast("float").alias(v) for v in VALUES]
-    return part.select(*words, *values).mapInArrow(run, _PACKED)
+def _bytes(docs: DataFrame) -> int:
+    return docs.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
 
 
-def train(trusted: DataFrame) -> QualityModel:
-    """Fits on all (doc_id, text) rows."""
-    bounded_batches(trusted.sparkSession)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for _, words, bounds in column_words(batch.column(0)):
-                u, v = _before(words, bounds)
-                _, first, n = np.unique(_key(u, v, words), return_index=True, return_counts=True)
-                order = np.argsort(u[first])  # equal words side by side: smaller shuffles
-                first, n = first[order], n[order]
-                yield pa.RecordBatch.from_arrays([*[pa.array(x[first].view(np.int64)) for x in (u, v, words)], pa.array(n.astype(np.int64))], names=["u", "v", "w", "n"])
-
-    counted = documents(trusted, "text").where("text is not null").mapInArrow(run, "u long, v long, w long, n long")
-    three = materialize(counted.groupBy("u", "v", "w").agg(F.sum("n").alias("c")), "trigrams")
-    two = materialize(three.groupBy("v", "w").agg(F.count("*").alias("c")), "bigrams")
-    one = two.groupBy("w").agg(F.count("*").alias("c"))
-    d3, d2, d1 = _discounts(three, "c"), _discounts(two, "c"), _discounts(one, "c")
-    c3, c2 = _contexts(three, ["u", "v"], "c"), _contexts(two, ["v"], "c")
-    whole = one.agg(F.sum("c").alias("total"), F.count("*").alias("words"), F.count_if(F.col("c") == 1).alias("n1"), F.count_if(F.col("c") == 2).alias("n2"), F.count_if(F.col("c") >= 3).alias("n3")).first()
-    seen = whole["total"] or 0
-    unknown = (d1[0] * whole["n1"] + d1[1] * whole["n2"] + d1[2] * whole["n3"]) / seen / (whole["words"] + 1) if seen else 1.0
-    parts = [
-        *[_packed(t.withColumnRenamed("c", "count"), *words) for t, words in ((three, "uvw"), (two, "vw"), (one, "w"))],
-        *[_packed(t.withColumn("weight", _weight(d)), *words) for t, words, d in ((c3, "uv", d3), (c2, "v", d2))],
-    ]
-    table = parts[0]
-    for part in parts[1:]:
-        table = table.unionByName(part)
-    return QualityModel(table, (d1, d2, d3), seen, unknown)
-
-
-def _answers(asked: DataFrame, model: QualityModel) -> DataFrame:
-    """(block, shard, values): those of the n-grams in ``asked`` (block, shard, keys), in their order."""
-
-    def merged(held: list[list[bytes]]) -> tuple[np.ndarray, list[np.ndarray]]:
-        if not held:
-            return np.empty(0, np.uint64), []
-        keys = np.frombuffer(b"".join(h[0] for h in held), np.uint64)
-        keys, index = np.unique(keys, return_inverse=True)  # a bigram or word may be a context too
-        return keys, [np.bincount(index, np.frombuffer(b"".join(h[i] for h in held), np.float32), len(keys)).astype(np.float32) for i in range(1, len(VALUES) + 1)]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard, held, table = None, [], None
-        for batch in batches:
-            out = []
-            for at, block, *packed in zip(*[c.to_pylist() for c in batch.columns], strict=True):
-                if at != shard:
-                    shard, held, table = at, [], None
-                if block is None:  # the model's rows of a shard come first
-                    held.append(packed)
-                    continue
-                if table is None:
-                    table, held = merged(held), []
-                keys, values = table
-                wanted = np.frombuffer(packed[0], np.uint64)
-                if len(keys):
-                    found = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
-                    hit = keys[found] == wanted
-                    got = [np.where(hit, v[found], np.float32(0)).tobytes() for v in values]
-                else:
-                    got = [bytes(4 * len(wanted))] * len(VALUES)
-                out.append((block, at, *got))
-            if out:
-                kinds = (pa.int64(), pa.int32(), *[pa.binary()] * len(VALUES))
-                yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], names=["block", "shard", *VALUES])
-
-    none = F.lit(None)
-    both = model.table.select("shard", none.cast("long").alias("block"), "keys", *VALUES).unionByName(asked.select("shard", "block", "keys", *[none.cast("binary").alias(v) for v in VALUES]))
-    dealt = both.repartition("shard").sortWithinPartitions("shard", F.col("block").asc_nulls_first())
-    return dealt.mapInArrow(run, "block long, shard int, " + ", ".join(f"{v} binary" for v in VALUES))
-
-
-def perplexity(docs: DataFrame, model: QualityModel, *carry: str) -> DataFrame:
-    """The ``carry`` columns, n_words and perplexity (null without words) of every whole text."""
-    spark = docs.sparkSession
-    bounded_batches(spark)
-    # rows of blocks are large: they are read one by one
-    spark.conf.set("spark.sql.parquet.enableNestedColumnVectorizedReader", "false")
+def _blocks(rows: DataFrame, parts: int) -> str:
+    """The table of blocks of (text, carried columns) rows: bounds of documents, distinct words, words, carried."""
+    kinds = [t.dataType.simpleString() for t in rows.schema[1:]]
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -230,51 +187,205 @@ def perplexity(docs: DataFrame, model: QualityModel, *carry: str) -> DataFrame:
                 if n < BLOCK_WORDS and last < len(batch):
                     continue
                 words, sizes = (np.concatenate(x) for x in zip(*held, strict=True))
+                distinct, _, places, _ = _distinct(words)
+                packed = [pa.array([x], pa.binary()) for x in (_from_counts(_narrow(sizes)), _from_keys(distinct), _from_counts(_narrow(places)))]
                 carried = [c.slice(first, last - first) for c in batch.columns[1:]]
-                lists = [pa.ListArray.from_arrays(pa.array([0, len(c)], pa.int32()), c) for c in (pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)), pa.array(words.view(np.int64)), *carried)]
+                lists = [pa.ListArray.from_arrays(pa.array([0, len(c)], pa.int32()), c) for c in carried]
                 block = int.from_bytes(os.urandom(8), "little", signed=True)
-                yield pa.RecordBatch.from_arrays([pa.array([block], pa.int64()), *lists], names=["block", "bounds", "words", *[f"c{i}" for i in range(len(carry))]])
+                yield pa.RecordBatch.from_arrays([pa.array([block], pa.int64()), *packed, *lists], names=["block", "sizes", "distinct", "places", *[f"c{i}" for i in range(len(carried))]])
                 held, first, n = [], last, 0
 
-    kinds = [docs.schema[c].dataType.simpleString() for c in carry]
-    held = ", ".join(f"c{i} array<{k}>" for i, k in enumerate(kinds))
-    rows = docs.select(F.col("text").alias("_text"), *[F.col(f"`{c}`") for c in carry])
-    blocks = materialize(rows.mapInArrow(cut, f"block long, bounds array<long>, words array<long>, {held}"), "blocks")
+    held = "".join(f", c{i} array<{k}>" for i, k in enumerate(kinds))
+    return dealt(rows.mapInArrow(cut, f"block long, sizes binary, distinct binary, places binary{held}"), "blocks", parts, "block")
 
-    def arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray]:
-        bounds, words = (batch.column(c)[i].values.to_numpy(zero_copy_only=False) for c in ("bounds", "words"))
-        return words.astype(np.int64).view(np.uint64), bounds.astype(np.int64)
 
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(len(batch)):
-                keys, _ = _block_keys(*arrays(batch, i))
-                parts = list(_shards(keys))
-                block = pa.array([batch.column("block")[i].as_py()] * len(parts), pa.int64())
-                yield pa.RecordBatch.from_arrays([block, pa.array([s for s, _ in parts], pa.int32()), pa.array([keys[at].tobytes() for _, at in parts], pa.binary())], names=["block", "shard", "keys"])
+def _opened(block: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """A block's distinct words, the place of each word among them, and the documents' bounds."""
+    sizes, distinct, places = (block.column(c)[0].as_py() for c in ("sizes", "distinct", "places"))
+    return _to_keys(distinct), _to_counts(places), np.concatenate([[0], np.cumsum(_to_counts(sizes), dtype=np.int64)])
+
+
+def _told(words: np.ndarray, bounds: np.ndarray, said: list[np.ndarray]) -> tuple[np.ndarray, list[np.ndarray]]:
+    """A block's sorted trigrams and their counts; with what was said of these, its bigrams and their
+    VALUES; with what was said of those too, its words and theirs."""
+    u, v = _before(words, bounds)
+    keys, first, _, count = _distinct(_key(u, v, words))
+    grams, values = (u[first], v[first], words[first]), [count]
+    for own in said:
+        keys, first, at, _ = _distinct(np.concatenate([_key(*grams[:-1]), _key(*grams[1:])]))
+        begin, end = at.reshape(2, -1)
+        values = [np.bincount(i, x, len(keys)).astype(np.int64) for i, x in ((end, own > 0), (begin, values[0]), *[(begin, own == n) for n in (1, 2, 3)])]
+        grams = tuple(np.concatenate([a, b])[first] for a, b in zip(grams, grams[1:], strict=False))
+    return keys, values
+
+
+def _merged(length: int):
+    """What a shard makes of all it was told: its row of the model and what it says to the blocks."""
+
+    def run(told: pa.Table) -> pa.Table:
+        told = told.sort_by("block")
+        shard, blocks = told.column("shard")[0].as_py(), told.column("block").to_pylist()
+        lists = [_to_keys(x) for x in told.column("keys").to_pylist()]
+        keys, _, at, _ = _distinct(_joined(lists, np.uint64))
+        parts = [_joined([_to_counts(x) for x in told.column(v).to_pylist() if x], np.int64) for v in VALUES]
+        values = [np.bincount(at, p, len(keys)).astype(np.int64) if len(p) else np.zeros(len(keys), np.int64) for p in parts]
+        count = values[0]
+        stats = [*[int((count == i).sum()) for i in range(1, 5)], int((count > 0).sum()), int(count.sum())]
+        rows = [(length, shard, None, _from_keys(keys), *[_from_counts(_narrow(v)) for v in values], stats)]
+        if length > 1:
+            has = np.flatnonzero(parts[0])[::-1]
+            first = np.full(len(keys), -1)
+            first[at[has]] = has  # the last that is set, which is the first of them
+            gram = np.flatnonzero(first >= 0)
+            own = np.zeros(len(at), np.uint8)
+            own[first[gram]] = np.minimum(count[gram], 3)
+            ends = np.cumsum([0, *map(len, lists)])
+            rows += [(length, shard, b, None, _from_counts(own[i:j]), None, None, None, None, None) for b, i, j in zip(blocks, ends, ends[1:], strict=False)]
+        return _rows(_MODEL, rows)
+
+    return run
 
+
+def train(trusted: DataFrame) -> QualityModel:
+    """Fits on all (doc_id, text) rows.  The model's table stays until ``drop``."""
+    spark = trusted.sparkSession
+    bounded_batches(spark)
+    texts = documents(trusted, "text").where("text is not null")
+    size = _bytes(texts)
+    parts = min(1 << SHARD_BITS, max(8, 1 << (size // PART_BYTES).bit_length()))
+    bigram_turns = max(1, min(BIGRAM_TURNS, size // TURN_BYTES))
+
+    def tell(length: int, turn: int, turns: int):
+        def run(block: pa.Table, said: pa.Table | None) -> pa.Table:
+            distinct, places, bounds = _opened(block)
+            heard = [] if said is None else [said.filter(pc.equal(said.column("length"), n)).sort_by("shard").column("count").to_pylist() for n in range(3, length, -1)]
+            keys, values = _told(distinct[places], bounds, [_joined(map(_to_counts, x), np.uint8) for x in heard])
+            values = [_narrow(x) for x in values]
+            edges, name = _shards(keys), block.column("block")[0].as_py()
+            spare = [None] * (len(VALUES) - len(values))
+            rows = [(name, s, _from_keys(keys[edges[s] : edges[s + 1]]), *[_from_counts(x[edges[s] : edges[s + 1]]) for x in values], *spare) for s in range(turn, 1 << SHARD_BITS, turns) if edges[s] < edges[s + 1]]
+            return _rows(_TOLD, rows)
+
+        return run if length < 3 else lambda block: run(block, None)
+
+    with freed_shuffles(spark):
+        name, table = _blocks(texts, parts), None
+        blocks = spark.table(name)
+        for length in (3, 2, 1):
+            turns = bigram_turns if length == 2 else 1
+            for turn in range(turns):
+                if length == 3:
+                    told = blocks.groupBy("block").applyInArrow(tell(length, turn, turns), _schema(_TOLD))
+                else:
+                    said = spark.table(table).where(F.col("block").isNotNull() & (F.col("length") > length)).select("block", "length", "shard", "count")
+                    told = blocks.groupBy("block").cogroup(said.repartition(parts, "block").groupBy("block")).applyInArrow(tell(length, turn, turns), _schema(_TOLD))
+                merged = told.repartition(parts, "shard").groupBy("shard").applyInArrow(_merged(length), _schema(_MODEL))
+                table = dealt(merged, "ngrams", parts, "shard", table)
+        drop(spark, name)
+        stats = spark.table(table).where("block is null").groupBy("length").agg(*[F.sum(F.col("stats")[i]).alias(f"s{i}") for i in range(6)]).collect()
+    by = {r.length: list(r)[1:] for r in stats}
+    (n1, n2, _, _, kinds, seen) = by.get(1, [0] * 6)
+    discounts = tuple(_discounts(*by.get(n, [0] * 6)[:4]) for n in (1, 2, 3))
+    d = discounts[0]
+    unknown = (d[0] * n1 + d[1] * n2 + d[2] * (kinds - n1 - n2)) / seen / (kinds + 1) if seen else 1.0
+    return QualityModel(table, parts, discounts, seen, unknown)
+
+
+def _block_keys(distinct: np.ndarray, places: np.ndarray, bounds: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """The distinct trigrams, bigrams and words a block needs, each sorted, and where uvw, uv, vw, v and w
+    of each word are among them.  uv and v are the vw and w of the word before, or begin a document."""
+    words = distinct[places]
+    u, v = _before(words, bounds)
+    begin = np.array([_BEGIN])
+    three, _, uvw, _ = _distinct(_key(u, v, words))
+    two, _, vw, _ = _distinct(np.concatenate([_key(begin, begin), _key(v, words)]))
+    one, _, w, _ = _distinct(np.concatenate([_key(begin), _key(distinct)]))
+    opens = bounds[:-1][bounds[:-1] < bounds[1:]]
+    opening, uv, vw = vw[0], vw[:-1].copy(), vw[1:]
+    uv[opens] = opening
+    first, w = w[0], w[1:][places]
+    v = np.concatenate([[first], w[:-1]])[: len(w)]
+    v[opens] = first
+    return [three, two, one], [uvw, uv, vw, v, w]
+
+
+def _ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    names = {"block": pa.int64(), "shard": pa.int32(), **{f"k{n}": pa.binary() for n in _ASKED}}
+    for batch in batches:
+        for i in range(len(batch)):
+            row = pa.Table.from_batches([batch.slice(i, 1)])
+            keys, _ = _block_keys(*_opened(row))
+            edges, block = [_shards(k) for k in keys], row.column("block")[0].as_py()
+            rows = [(block, s, *[_from_keys(k[e[s] : e[s + 1]]) for k, e in zip(keys, edges, strict=True)]) for s in range(1 << SHARD_BITS) if any(e[s] < e[s + 1] for e in edges)]
+            yield from _rows(names, rows).to_batches()
+
+
+def _answer(model: pa.Table, asked: pa.Table) -> pa.Table:
+    """For each block that asks, the values of its n-grams in their order."""
+    own = {r["length"]: r for r in model.to_pylist()}
+    answers = []
+    for length, wanted in _ASKED.items():
+        lists = [_to_keys(x) for x in asked.column(f"k{length}").to_pylist()]
+        ends = np.cumsum([0, *map(len, lists)])
+        keys = _joined(lists, np.uint64)
+        have = _to_keys(own[length]["keys"]) if length in own else keys[:0]
+        at = np.searchsorted(have, keys)
+        hit = np.flatnonzero(at < len(have))
+        hit = hit[have[at[hit]] == keys[hit]]
+        for value in wanted:
+            known = _to_counts(own[length][value]) if len(hit) else np.empty(0, np.uint8)
+            got = np.zeros(len(keys), known.dtype)
+            got[hit] = known[at[hit]]
+            answers.append([_from_counts(got[i:j]) for i, j in zip(ends, ends[1:], strict=False)])
+    lists = pa.array([list(a) for a in zip(*answers, strict=True)], pa.list_(pa.binary()))
+    return pa.table({"block": asked.column("block"), "shard": asked.column("shard"), "answers": lists})
+
+
+def perplexity(docs: DataFrame, model: QualityModel, *carry: str) -> DataFrame:
+    """The ``carry`` columns, n_words and perplexity (null without words) of every whole text."""
+    spark = docs.sparkSession
+    bounded_batches(spark)
+    # rows of blocks are large: they are read one by one
+    spark.conf.set("spark.sql.parquet.enableNestedColumnVectorizedReader", "false")
+    rows = docs.select(F.col("text"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(carry)])
+    turns = max(1, min(SCORING_TURNS, _bytes(rows) // TURN_BYTES))
     (d1, d2, d3), seen, unknown = model.discounts, max(model.seen, 1), model.unknown
 
-    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(len(batch)):
-                words, bounds = arrays(batch, i)
-                _, at = _block_keys(words, bounds)
-                got = batch.column("answers")[i].as_py() or []
-                count, total, weight = (np.frombuffer(b"".join(g[v] for g in got), np.float32).astype(np.float64) for v in VALUES)
-                weight, total = np.where(total > 0, weight, 1.0), np.maximum(total, 1.0)
-                p = _discounted(count[at[4]], d1) / seen + unknown
-                p = _discounted(count[at[2]], d2) / total[at[3]] + weight[at[3]] * p
-                p = _discounted(count[at[0]], d3) / total[at[1]] + weight[at[1]] * p
-                sums, n = np.concatenate([[0.0], np.cumsum(np.log(p))]), np.diff(bounds)
-                with np.errstate(divide="ignore", invalid="ignore"):
-                    value = np.exp(-(sums[bounds[1:]] - sums[bounds[:-1]]) / n)
-                yield pa.RecordBatch.from_arrays([*[batch.column(f"c{k}")[i].values for k in range(len(carry))], pa.array(n), pa.array(value, mask=n == 0)], names=[*carry, "n_words", "perplexity"])
-
-    answers = _answers(blocks.select("block", "bounds", "words").mapInArrow(ask, "block long, shard int, keys binary"), model)
-    answers = answers.groupBy("block").agg(F.array_sort(F.collect_list(F.struct("shard", *VALUES))).alias("answers"))
-    kept = ", ".join(f"`{c}` {k}" for c, k in zip(carry, kinds, strict=True))
-    return blocks.join(answers, "block", "left").mapInArrow(score, f"{kept}, n_words long, perplexity double")
+    def score(block: pa.Table, said: pa.Table) -> pa.Table:
+        distinct, places, bounds = _opened(block)
+        _, (uvw, uv, vw, v, w) = _block_keys(distinct, places, bounds)
+        got = said.sort_by("shard").column("answers").to_pylist()
+        (c3, *two), (c2, *one) = ([_joined([_to_counts(g[i]) for g in got], np.float64) for i in at] for at in ((0, 2, 3, 4, 5), (1, 7, 8, 9, 10)))
+        c1 = _joined([_to_counts(g[6]) for g in got], np.float64)
+
+        def step(count, context, at, d, p):
+            total, n1, n2, n3 = (x[at] for x in context)
+            weight = np.where(total > 0, d[0] * n1 + d[1] * n2 + d[2] * n3, 1.0)
+            return (_discounted(count, d) + weight * p) / np.maximum(total, 1.0)
+
+        p = _discounted(c1[w], d1) / seen + unknown
+        p = step(c2[vw], one, v, d2, p)
+        p = step(c3[uvw], two, uv, d3, p)
+        sums, n = np.concatenate([[0.0], np.cumsum(np.log(p))]), np.diff(bounds)
+        with np.errstate(divide="ignore", invalid="ignore"):
+            value = np.exp(-(sums[bounds[1:]] - sums[bounds[:-1]]) / n)
+        carried = [block.column(f"c{i}").combine_chunks().flatten() for i in range(len(carry))]
+        return pa.Table.from_arrays([*carried, pa.array(n), pa.array(value, mask=n == 0)], names=[*carry, "n_words", "perplexity"])
+
+    kept = "".join(f"`{c}` {docs.schema[c].dataType.simpleString()}, " for c in carry)
+    own = spark.table(model.table).where("block is null").select("shard", "length", "keys", *VALUES)
+    out = []
+    with freed_shuffles(spark):
+        for turn in range(turns):
+            some = rows.where(F.pmod(F.xxhash64(*rows.columns), F.lit(turns)) == turn) if turns > 1 else rows
+            name = _blocks(some, model.parts)
+            blocks = spark.table(name)
+            asked = blocks.select("block", "sizes", "distinct", "places").mapInArrow(_ask, "block long, shard int, " + ", ".join(f"k{n} binary" for n in _ASKED))
+            answers = own.groupBy("shard").cogroup(asked.repartition(model.parts, "shard").groupBy("shard")).applyInArrow(_answer, "block long, shard int, answers array<binary>")
+            scored = blocks.groupBy("block").cogroup(answers.repartition(model.parts, "block").groupBy("block")).applyInArrow(score, f"{kept}n_words long, perplexity double")
+            out.append(materialize(scored, "perplexity"))
+            drop(spark, name)
+    return spark.read.schema(out[0].schema).parquet(*[p for o in out for p in o.inputFiles()]) if any(o.inputFiles() for o in out) else out[0]
 
 
 def classify(docs: DataFrame, labels: DataFrame, *, quantile: float = QUANTILE, slack: float = SLACK) -> DataFrame:
@@ -290,7 +401,10 @@ def classify(docs: DataFrame, labels: DataFrame, *, quantile: float = QUANTILE,
     trusted = narrow.join(good, "doc_id", "left_semi")
     aside = F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(CALIBRATION_FOLD)) == 0, F.lit(False))
     model = train(trusted.where(~aside))
-    scored = materialize(perplexity(narrow, model, "doc_id", "lang"), "perplexity")
+    try:
+        scored = perplexity(narrow, model, "doc_id", "lang")
+    finally:
+        model.drop(docs.sparkSession)
     held = scored.where(aside & F.col("perplexity").isNotNull()).join(good, "doc_id", "left_semi")
     of_lang = held.where("lang is not null").groupBy("lang").agg(F.count("*").alias("n"), (F.percentile_approx("perplexity", F.lit(quantile), F.lit(10_000)) * slack).alias("own")).where(F.col("n") >= LEAST_CALIBRATION).select("lang", "own")
     overall = held.agg(F.percentile_approx("perplexity", F.lit(quantile), F.lit(10_000))).first()[0]

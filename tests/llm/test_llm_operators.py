@@ -376,6 +376,29 @@ def test_quality_verdicts_by_brute_force(spark):
     assert 0 < sum(r.kept for r in got.values()) < len(data)
 
 
+def test_quality_in_turns_leaves_only_results(spark, sample, monkeypatch):
+    """In turns the verdicts are those of one turn; n-grams, blocks and questions are gone afterwards."""
+    from eventrules.llm import common
+
+    labels = spark.read.parquet(f"{SF_TINY}/labels.parquet")
+    verdicts = lambda: {r.doc_id: r for r in quality.classify(sample, labels).collect()}
+    want, before, tables = verdicts(), set(os.listdir(common.shared_dir(spark))), spark.catalog.listTables()
+    monkeypatch.setattr(quality, "TURN_BYTES", 100_000, raising=False)
+    got, left = verdicts(), set(os.listdir(common.shared_dir(spark))) - before
+    assert got.keys() == want.keys() and len(left) > 1
+    assert all(name.startswith("perplexity-") for name in left) and spark.catalog.listTables() == tables
+    for i, r in got.items():
+        assert r.kept == want[i].kept and r.n_words == want[i].n_words and r.perplexity == pytest.approx(want[i].perplexity, rel=1e-9)
+
+
+def test_packed_numbers_come_back():
+    rng = np.random.default_rng(3)
+    for keys in (np.unique(rng.integers(0, 1 << 64, 1000, dtype=np.uint64)), np.array([0, (1 << 64) - 1], np.uint64), np.empty(0, np.uint64)):
+        assert (quality._to_keys(quality._from_keys(keys)) == keys).all()
+    for counts in ([], [0, 3], [255], [256, 1], [70_000], [1 << 40, 2]):
+        assert quality._to_counts(quality._from_counts(quality._narrow(np.array(counts, np.int64)))).tolist() == counts
+
+
 # -- 4: exact duplicates -------------------------------------------------------------------------------
 def test_exact_duplicates(spark):
     texts = ["a b", "ab", "a  b", "c", None, "", " ", "A b", "x" * 50 + " y", "x" * 50 + "y"] + ["many"] * 300
