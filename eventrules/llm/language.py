@@ -2,9 +2,9 @@
 
 Training counts n-grams per language on the cluster; the table of log-probabilities has one row
 per hash bucket and one column per language, a size that does not grow with the data, and is
-broadcast.  Scoring works on whole batches: the n-grams of all their documents are the column
-indices of one sparse matrix in row order, whose product with the table is a gather of table rows
-and a sum over each document's run of them.
+broadcast.  Scoring works on runs of documents: the n-grams of all of them are, order by order, the
+column indices of a sparse matrix in row order, whose product with the table is a gather of table
+rows and a sum over each document's run of them.
 """
 
 from __future__ import annotations
@@ -25,8 +25,8 @@ SMOOTHING = 0.5
 #: Labelled documents that training reads at most, chosen by a hash of their doc_id.
 TRAINING_DOCUMENTS = 20_000
 UNKNOWN = "und"
-_CHARS = 1 << 19  # characters looked at in one go
-_GATHERED = 1 << 21  # table cells that a product holds at once
+_CHARS = 1 << 16  # characters looked at in one go
+_GATHERED = 1 << 19  # table cells that a product holds at once
 #: Languages of one broadcast table (64 MB); a model with more is several tables.
 COLUMNS = 256
 
@@ -49,10 +49,10 @@ class _Alphabet:
         return cls.table
 
 
-def _grams(letters: np.ndarray, owner: np.ndarray, fresh: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets of all n-grams of the letters that end in a ``fresh`` one, and whose they are.  A gram
-    lies within one document and spans blanks only at its ends (word borders)."""
-    found, owners = [], []
+def _grams(letters: np.ndarray, owner: np.ndarray, fresh: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
+    """By order, the buckets of the n-grams of the letters that end in a ``fresh`` one, and whose they are,
+    in rising order.  A gram lies within one document and spans blanks only at its ends (word borders)."""
+    found = []
     for n in ORDERS:
         if len(letters) < n:
             continue
@@ -65,28 +65,23 @@ def _grams(letters: np.ndarray, owner: np.ndarray, fresh: np.ndarray) -> tuple[n
             h ^= h >> np.uint32(13)
             blanks += part == 32
         keep = (blanks == 0 if n == 1 else blanks < 2) & (owner[:size] == owner[n - 1 :]) & fresh[n - 1 :]
-        found.append((h[keep] * np.uint32(0xC2B2AE35)) >> np.uint32(16))
-        owners.append(owner[:size][keep])
-    if not found:
-        return np.empty(0, np.uint32), np.empty(0, np.int64)
-    buckets, owners = np.concatenate(found), np.concatenate(owners)
-    order = np.argsort(owners, kind="stable")
-    return buckets[order], owners[order]
-
-
-def _runs(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """(buckets, their documents in rising order, documents with a letter) of runs of the texts; a long
-    text comes in pieces that overlap by the longest gram less one."""
+        found.append(((h[keep] * np.uint32(0xC2B2AE35)) >> np.uint32(16), owner[:size][keep]))
+    return found
+
+
+def _runs(texts: list[str | None]) -> Iterator[tuple[list[tuple[np.ndarray, np.ndarray]], np.ndarray]]:
+    """(``_grams``, documents with a letter) of runs of the texts; a long text comes in pieces that
+    overlap by the longest gram less one."""
     held: list[tuple[int, str, int]] = []  # document, piece, characters of it that the last piece had
     waiting = 0
 
-    def run() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    def run() -> tuple[list[tuple[np.ndarray, np.ndarray]], np.ndarray]:
         points = np.frombuffer("".join(t for _, t, _ in held).encode("utf-32-le", "replace"), np.uint32)
         sizes = np.array([len(t) for _, t, _ in held])
-        owner = np.repeat(np.array([i for i, _, _ in held]), sizes)
+        owner = np.repeat(np.array([i for i, _, _ in held], np.int32), sizes)
         inside = np.arange(len(points)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
         letters = _Alphabet.get()[points]
-        return *_grams(letters, owner, inside >= np.repeat([o for _, _, o in held], sizes)), np.unique(owner[letters != 32])
+        return _grams(letters, owner, inside >= np.repeat([o for _, _, o in held], sizes)), np.unique(owner[letters != 32])
 
     for i, text in enumerate(texts):
         for at in range(0, len(text or ""), _CHARS):
@@ -119,18 +114,16 @@ class LanguageModel:
         n, width = len(texts), len(self.languages)
         lettered = np.zeros(n, bool)
         logit = np.tile(self.log_prior.astype(np.float64), (n, 1))
-        runs = []
-        for buckets, owners, seen in _runs(texts) if width else ():
+        for grams, seen in _runs(texts) if width else ():
             lettered[seen] = True
-            runs.append((buckets, owners))
-        for i in range(0, width, self.columns):
-            part = (table or self.tables.__getitem__)(i // self.columns)
-            step = max(1, _GATHERED // part.shape[1])
-            for buckets, owners in runs:
-                for at in range(0, len(buckets), step):
-                    own = owners[at : at + step]
-                    first = np.flatnonzero(np.append(True, own[1:] != own[:-1]))
-                    logit[own[first], i : i + self.columns] += np.add.reduceat(part[buckets[at : at + step]], first, axis=0, dtype=np.float64)
+            for i in range(0, width, self.columns):
+                part = (table or self.tables.__getitem__)(i // self.columns)
+                step = max(1, _GATHERED // part.shape[1])
+                for buckets, owners in grams:
+                    for at in range(0, len(buckets), step):
+                        own = owners[at : at + step]
+                        first = np.flatnonzero(np.append(True, own[1:] != own[:-1]))
+                        logit[own[first], i : i + self.columns] += np.add.reduceat(part[buckets[at : at + step]], first, axis=0, dtype=np.float64)
         if not width:
             return np.full(n, -1), np.zeros(n)
         best = logit.argmax(axis=1)
@@ -160,14 +153,16 @@ def train(labelled: DataFrame, max_documents: int = TRAINING_DOCUMENTS) -> Langu
         for batch in batches:
             texts, langs = batch.column(1).to_pylist(), batch.column(2).to_pylist()
             told: set[int] = set()
-            for buckets, owners, lettered in _runs(texts):
+            for grams, lettered in _runs(texts):
                 for i in lettered.tolist():
                     if langs[i] not in tables and len(tables) >= COLUMNS:
                         yield from counted()
                         tables, seen = {}, {}
-                    lo, hi = np.searchsorted(owners, [i, i + 1])
-                    table = tables.setdefault(langs[i], np.zeros(BUCKETS, np.int64))
-                    table += np.bincount(buckets[lo:hi], minlength=BUCKETS)
+                    if langs[i] not in tables:
+                        tables[langs[i]] = np.zeros(BUCKETS, np.int64)
+                    for buckets, owners in grams:
+                        lo, hi = np.searchsorted(owners, [i, i + 1])
+                        np.add.at(tables[langs[i]], buckets[lo:hi], 1)
                     seen[langs[i]] = seen.get(langs[i], 0) + (i not in told)
                     told.add(i)
         yield from counted()

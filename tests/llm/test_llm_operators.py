@@ -6,6 +6,7 @@ import os
 import random
 import re
 import sys
+import tracemalloc
 import zlib
 from collections import Counter, defaultdict
 
@@ -520,6 +521,20 @@ def test_language_by_brute_force(spark, monkeypatch):
     assert (whole[0] == cut[0]).all() and whole[1] == pytest.approx(cut[1], abs=1e-6)
 
 
+def test_language_scores_hold_one_run():
+    """What a worker holds beside the texts is that of a run, not of a whole batch."""
+    table = np.zeros((language.BUCKETS, 8), np.float32)
+    model = language.LanguageModel(tuple("abcdefgh"), (table,), np.zeros(8, np.float32), language.COLUMNS)
+    texts = ["some words and more " * 200] * 500
+    model.scores(texts[:1])
+    tracemalloc.start()
+    try:
+        model.scores(texts)
+        assert tracemalloc.get_traced_memory()[1] < 20 << 20
+    finally:
+        tracemalloc.stop()
+
+
 def test_language_without_letters(spark):
     train = docs_of(spark, ["the cat and the dog"] * 8)
     model = language.train(train)
