@@ -73,9 +73,19 @@ def _shards(keys: np.ndarray) -> np.ndarray:
     return np.searchsorted(keys >> np.uint64(64 - SHARD_BITS), np.arange((1 << SHARD_BITS) + 1, dtype=np.uint64))
 
 
+def _order(keys: np.ndarray) -> np.ndarray:
+    """Places of the keys in rising order.  Leading bits with the place behind them are sorted as plain
+    numbers, much faster than places by keys; keys that only differ in the bits behind may lie in a wrong
+    order then, and are sorted in full."""
+    place = np.uint64((1 << max(len(keys) - 1, 0).bit_length()) - 1)
+    order = (np.sort(keys & ~place | np.arange(len(keys), dtype=np.uint64)) & place).astype(np.int64)
+    ordered = keys[order]
+    return order if (ordered[1:] >= ordered[:-1]).all() else np.argsort(keys)
+
+
 def _distinct(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """The distinct keys, sorted; a place of each, the place of every key among them, and their counts."""
-    order = np.argsort(keys)
+    order = _order(keys)
     ordered = keys[order]
     new = np.ones(len(keys), bool)
     new[1:] = ordered[1:] != ordered[:-1]
@@ -94,15 +104,34 @@ def _numbers(data: bytes, width: int) -> np.ndarray:
     return np.ascontiguousarray(data.reshape(width, -1).T).view(f"u{width}").ravel() if width > 1 else data
 
 
-def _from_keys(keys: np.ndarray) -> bytes:
-    """Sorted keys as steps, in planes."""
+def _from_lists(keys: np.ndarray, ends: np.ndarray) -> list[bytes]:
+    """Sorted keys of each list, which lies between two of the ``ends``, as steps, in planes."""
     steps = keys.copy()
     steps[1:] -= keys[:-1]
-    return _planes(steps)
+    first = ends[:-1][ends[:-1] < ends[1:]]
+    steps[first] = keys[first]
+    planes = np.empty((8, len(keys)), np.uint8)
+    for i in range(8):
+        planes[i] = steps >> np.uint64(8 * i)
+    return [planes[:, i:j].tobytes() for i, j in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
+
+
+def _to_lists(data: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """The keys of all lists one after the other, and their ends."""
+    ends = np.cumsum([0, *[len(x) // 8 for x in data]])
+    steps = np.zeros(ends[-1], np.uint64)
+    for i, plane in enumerate(np.concatenate([np.empty((8, 0), np.uint8), *[np.frombuffer(x, np.uint8).reshape(8, -1) for x in data]], axis=1)):
+        steps |= plane.astype(np.uint64) << np.uint64(8 * i)
+    sums = np.cumsum(np.append(np.uint64(0), steps), dtype=np.uint64)
+    return sums[1:] - np.repeat(sums[ends[:-1]], np.diff(ends)), ends
+
+
+def _from_keys(keys: np.ndarray) -> bytes:
+    return _from_lists(keys, np.array([0, len(keys)]))[0]
 
 
 def _to_keys(data: bytes) -> np.ndarray:
-    return np.cumsum(_numbers(data, 8), dtype=np.uint64)
+    return _to_lists([data])[0]
 
 
 def _narrow(counts: np.ndarray) -> np.ndarray:
@@ -225,8 +254,8 @@ def _merged(length: int):
     def run(told: pa.Table) -> pa.Table:
         told = told.sort_by("block")
         shard, blocks = told.column("shard")[0].as_py(), told.column("block").to_pylist()
-        lists = [_to_keys(x) for x in told.column("keys").to_pylist()]
-        keys, _, at, _ = _distinct(_joined(lists, np.uint64))
+        lists, ends = _to_lists(told.column("keys").to_pylist())
+        keys, _, at, _ = _distinct(lists)
         parts = [_joined([_to_counts(x) for x in told.column(v).to_pylist() if x], np.int64) for v in VALUES]
         values = [np.bincount(at, p, len(keys)).astype(np.int64) if len(p) else np.zeros(len(keys), np.int64) for p in parts]
         count = values[0]
@@ -239,7 +268,6 @@ def _merged(length: int):
             gram = np.flatnonzero(first >= 0)
             own = np.zeros(len(at), np.uint8)
             own[first[gram]] = np.minimum(count[gram], 3)
-            ends = np.cumsum([0, *map(len, lists)])
             rows += [(length, shard, b, None, _from_counts(own[i:j]), None, None, None, None, None) for b, i, j in zip(blocks, ends, ends[1:], strict=False)]
         return _rows(_MODEL, rows)
 
@@ -263,7 +291,8 @@ def train(trusted: DataFrame) -> QualityModel:
             values = [_narrow(x) for x in values]
             edges, name = _shards(keys), block.column("block")[0].as_py()
             spare = [None] * (len(VALUES) - len(values))
-            rows = [(name, s, _from_keys(keys[edges[s] : edges[s + 1]]), *[_from_counts(x[edges[s] : edges[s + 1]]) for x in values], *spare) for s in range(turn, 1 << SHARD_BITS, turns) if edges[s] < edges[s + 1]]
+            lists = _from_lists(keys, edges)
+            rows = [(name, s, lists[s], *[_from_counts(x[edges[s] : edges[s + 1]]) for x in values], *spare) for s in range(turn, 1 << SHARD_BITS, turns) if edges[s] < edges[s + 1]]
             return _rows(_TOLD, rows)
 
         return run if length < 3 else lambda block: run(block, None)
@@ -316,7 +345,8 @@ def _ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             row = pa.Table.from_batches([batch.slice(i, 1)])
             keys, _ = _block_keys(*_opened(row))
             edges, block = [_shards(k) for k in keys], row.column("block")[0].as_py()
-            rows = [(block, s, *[_from_keys(k[e[s] : e[s + 1]]) for k, e in zip(keys, edges, strict=True)]) for s in range(1 << SHARD_BITS) if any(e[s] < e[s + 1] for e in edges)]
+            lists = [_from_lists(k, e) for k, e in zip(keys, edges, strict=True)]
+            rows = [(block, s, *x) for s, x in enumerate(zip(*lists, strict=True)) if any(x)]
             yield from _rows(names, rows).to_batches()
 
 
@@ -325,9 +355,7 @@ def _answer(model: pa.Table, asked: pa.Table) -> pa.Table:
     own = {r["length"]: r for r in model.to_pylist()}
     answers = []
     for length, wanted in _ASKED.items():
-        lists = [_to_keys(x) for x in asked.column(f"k{length}").to_pylist()]
-        ends = np.cumsum([0, *map(len, lists)])
-        keys = _joined(lists, np.uint64)
+        keys, ends = _to_lists(asked.column(f"k{length}").to_pylist())
         have = _to_keys(own[length]["keys"]) if length in own else keys[:0]
         at = np.searchsorted(have, keys)
         hit = np.flatnonzero(at < len(have))
@@ -358,14 +386,14 @@ def perplexity(docs: DataFrame, model: QualityModel, *carry: str) -> DataFrame:
         (c3, *two), (c2, *one) = ([_joined([_to_counts(g[i]) for g in got], np.float64) for i in at] for at in ((0, 2, 3, 4, 5), (1, 7, 8, 9, 10)))
         c1 = _joined([_to_counts(g[6]) for g in got], np.float64)
 
-        def step(count, context, at, d, p):
-            total, n1, n2, n3 = (x[at] for x in context)
+        def step(count, gram, context, at, d, p):
+            total, n1, n2, n3 = context
             weight = np.where(total > 0, d[0] * n1 + d[1] * n2 + d[2] * n3, 1.0)
-            return (_discounted(count, d) + weight * p) / np.maximum(total, 1.0)
+            return (_discounted(count, d)[gram] + weight[at] * p) / np.maximum(total, 1.0)[at]
 
-        p = _discounted(c1[w], d1) / seen + unknown
-        p = step(c2[vw], one, v, d2, p)
-        p = step(c3[uvw], two, uv, d3, p)
+        p = (_discounted(c1, d1) / seen + unknown)[w]
+        p = step(c2, vw, one, v, d2, p)
+        p = step(c3, uvw, two, uv, d3, p)
         sums, n = np.concatenate([[0.0], np.cumsum(np.log(p))]), np.diff(bounds)
         with np.errstate(divide="ignore", invalid="ignore"):
             value = np.exp(-(sums[bounds[1:]] - sums[bounds[:-1]]) / n)

@@ -400,6 +400,29 @@ def test_packed_numbers_come_back():
         assert quality._to_counts(quality._from_counts(quality._narrow(np.array(counts, np.int64)))).tolist() == counts
 
 
+def test_lists_of_keys_come_back():
+    rng = np.random.default_rng(4)
+    for n, top in ((0, 9), (1, 9), (2, 1 << 63), (5000, 1 << 63), (5000, 100)):
+        keys = np.unique(rng.integers(0, top, n, dtype=np.uint64)) << np.uint64(1)
+        ends = quality._shards(keys)
+        lists = quality._from_lists(keys, ends)
+        assert lists == [quality._from_keys(keys[i:j]) for i, j in zip(ends, ends[1:], strict=False)]
+        got, at = quality._to_lists(lists)
+        assert (got == keys).all() and (at == ends).all() and got.dtype == np.uint64
+    assert len(quality._to_lists([])[0]) == 0
+
+
+def test_keys_are_ordered_as_plain_numbers(monkeypatch):
+    rng = np.random.default_rng(5)
+    few, hashed = rng.integers(0, 60, 3000, dtype=np.uint64), rng.integers(0, 1 << 64, 3000, dtype=np.uint64)
+    for keys in (few, hashed, np.append(hashed, hashed + np.uint64(1)), hashed[:0], hashed[:1]):  # close keys tie in the leading bits
+        distinct, places, at, count = quality._distinct(keys)
+        want = np.unique(keys, return_counts=True)
+        assert (distinct == want[0]).all() and (count == want[1]).all() and (keys[places] == distinct).all() and (distinct[at] == keys).all()
+    monkeypatch.setattr(np, "argsort", None)  # hashes never need the slower sort
+    assert (quality._distinct(np.repeat(hashed, 2))[0] == np.unique(hashed)).all()
+
+
 # -- 4: exact duplicates -------------------------------------------------------------------------------
 def test_exact_duplicates(spark):
     texts = ["a b", "ab", "a  b", "c", None, "", " ", "A b", "x" * 50 + " y", "x" * 50 + "y"] + ["many"] * 300
